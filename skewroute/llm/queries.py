@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from skewroute.llm import arc, mixing
+from skewroute.llm import arc, mixing, pii
 from skewroute.llm.common import table
 
 
@@ -12,9 +12,13 @@ def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_table(table(spark, sf_dir, "documents"))
 
 
+def op4_pii_offsets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find_personal_data(table(spark, sf_dir, "documents"))
+
+
 def op9_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return arc.archive_pages(spark, table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op3_source_mix, op9_arc_to_warc)}
+QUERIES = {f.__name__: f for f in (op3_source_mix, op4_pii_offsets, op9_arc_to_warc)}
 ORACLE_SQL = {"op3_source_mix": mixing.MIX_SQL, "op9_arc_to_warc": arc.ARCHIVE_SQL}
