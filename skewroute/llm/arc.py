@@ -44,6 +44,8 @@ from pyspark.sql import functions as F
 from skewroute.llm.common import fresh_path, materialize
 
 ARCHIVE_BYTES = 32_000_000
+#: Name of the gzip level in Hadoop's terms; most of the work is compression.
+ZLIB_LEVEL = "THREE"
 ARC_FIELDS = {1: "URL IP-address Archive-date Content-type Archive-length", 2: "URL IP-address Archive-date Content-type Result-code Checksum Location Offset Filename Archive-length"}
 WARC_END = "\r\n\r\n"
 UNKNOWN_DATE, UNKNOWN_IP = "19700101000000", "0.0.0.0"
@@ -230,7 +232,7 @@ def write_arc(pages: DataFrame, path: str, *, id_col="page_id", url_col="url", p
                 n += 1
 
     out = rows.mapInArrow(lambda it: _in_parts(records(it), text, weigh=lambda r: len(r["value"])), "value string")
-    out.write.option("lineSep", "\n").option("maxRecordsPerFile", each).option("compression", "gzip").text(path)
+    out.write.option("lineSep", "\n").option("maxRecordsPerFile", each).option("compression", "gzip").option("zlib.compress.level", ZLIB_LEVEL).text(path)
 
 
 def read_arc(spark: SparkSession, path: str, payload: bool = True) -> DataFrame:
@@ -272,7 +274,7 @@ def arc_to_warc(spark: SparkSession, arc: str, warc: str, least_bytes: int = 0)
     out = joined.mapInArrow(build, "value binary").select(F.col("value").cast("string"))
     mean = ids.agg(F.avg("payload_bytes")).first()[0] or 0
     each = max(1, min(20_000, int(ARCHIVE_BYTES / (mean + 600))))
-    out.write.option("lineSep", WARC_END).option("maxRecordsPerFile", each).option("compression", "gzip").text(warc)
+    out.write.option("lineSep", WARC_END).option("maxRecordsPerFile", each).option("compression", "gzip").option("zlib.compress.level", ZLIB_LEVEL).text(warc)
 
 
 def read_warc(spark: SparkSession, path: str) -> DataFrame:
