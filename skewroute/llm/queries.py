@@ -3,11 +3,17 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from skewroute.llm import arc, mixing, pii
+from skewroute.llm import arc, knn, mixing, pii
 from skewroute.llm.common import table
 
 
+def op2_voronoi_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = table(spark, sf_dir, "embeddings")
+    return knn.voronoi_top_k(vectors, vectors.where(F.col("vec_id") % 50 == 0))
+
+
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_table(table(spark, sf_dir, "documents"))
 
@@ -20,5 +26,5 @@ def op9_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return arc.archive_pages(spark, table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op3_source_mix, op4_pii_offsets, op9_arc_to_warc)}
-ORACLE_SQL = {"op3_source_mix": mixing.MIX_SQL, "op9_arc_to_warc": arc.ARCHIVE_SQL}
+QUERIES = {f.__name__: f for f in (op2_voronoi_knn, op3_source_mix, op4_pii_offsets, op9_arc_to_warc)}
+ORACLE_SQL = {"op2_voronoi_knn": knn.KNN_SQL, "op3_source_mix": mixing.MIX_SQL, "op9_arc_to_warc": arc.ARCHIVE_SQL}
