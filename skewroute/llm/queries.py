@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skewroute.llm import arc, knn, mixing, pii
+from skewroute.llm import arc, jaccard, knn, mixing, pii
 from skewroute.llm.common import table
 
 
@@ -22,9 +22,13 @@ def op4_pii_offsets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find_personal_data(table(spark, sf_dir, "documents"))
 
 
+def op5_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.jaccard_classes(table(spark, sf_dir, "documents"), words=4, percent=85)
+
+
 def op9_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return arc.archive_pages(spark, table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op2_voronoi_knn, op3_source_mix, op4_pii_offsets, op9_arc_to_warc)}
+QUERIES = {f.__name__: f for f in (op2_voronoi_knn, op3_source_mix, op4_pii_offsets, op5_ngram_jaccard, op9_arc_to_warc)}
 ORACLE_SQL = {"op2_voronoi_knn": knn.KNN_SQL, "op3_source_mix": mixing.MIX_SQL, "op9_arc_to_warc": arc.ARCHIVE_SQL}
