@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skewroute.llm import arc, jaccard, knn, mixing, pii
+from skewroute.llm import arc, iblt, jaccard, knn, mixing, pii
 from skewroute.llm.common import table
 
 
@@ -30,5 +30,9 @@ def op9_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return arc.archive_pages(spark, table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op2_voronoi_knn, op3_source_mix, op4_pii_offsets, op5_ngram_jaccard, op9_arc_to_warc)}
+def op10_iblt_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return iblt.edited_fingerprints(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op2_voronoi_knn, op3_source_mix, op4_pii_offsets, op5_ngram_jaccard, op9_arc_to_warc, op10_iblt_fingerprint)}
 ORACLE_SQL = {"op2_voronoi_knn": knn.KNN_SQL, "op3_source_mix": mixing.MIX_SQL, "op9_arc_to_warc": arc.ARCHIVE_SQL}
