@@ -51,6 +51,7 @@ from skewroute.llm.textkernels import mix64, shingles, text_blocks, words
 
 SKETCH_BITS = 20
 BITMAP_BITS = 24
+NO_ID = -(2**62)  # stands for a null id in the bitmap
 CHUNK = 2048
 MAX_SIGNATURE_BITS = 1 << 16
 
@@ -180,18 +181,19 @@ def describe(texts: DataFrame, sketch: np.ndarray, n: int, percent: int) -> Data
 
 
 def listed_sets(texts: DataFrame, bitmap: np.ndarray, n: int) -> DataFrame:
-    """(cls, n, sig, members) of the classes whose bit is set, each once."""
+    """(cls, n, sig, members) of the texts whose id's bit is set, each class once."""
     wanted = texts.sparkSession.sparkContext.broadcast(np.packbits(bitmap, bitorder="little"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bits, seen = np.unpackbits(wanted.value, bitorder="little"), set()
         for b in batches:
             for part in text_blocks(b, 1):
+                mine = bits[bitmap_slot(np.asarray(pa.compute.fill_null(part.column(0), NO_ID)))] > 0
                 out: list[tuple] = []
-                for _, size, sets in shingle_sets(part.column(1), n):
+                for _, size, sets in shingle_sets(part.column(1).filter(pa.array(mine)), n):
                     d = digests(size, sets)
                     end = np.cumsum(size)
-                    for i in np.flatnonzero(bits[bitmap_slot(d)] & (size > 0)):
+                    for i in np.flatnonzero(size > 0):
                         if (c := int(d[i])) not in seen:
                             seen.add(c)
                             s = sets[end[i] - size[i] : end[i]]
@@ -204,20 +206,20 @@ def listed_sets(texts: DataFrame, bitmap: np.ndarray, n: int) -> DataFrame:
     return rows.groupBy("cls").agg(F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("members").alias("members"))
 
 
-def bitmap_slot(cls: np.ndarray) -> np.ndarray:
-    return (cls.astype(np.uint64) >> np.uint64(64 - BITMAP_BITS)).astype(np.int64)
+def bitmap_slot(key: np.ndarray) -> np.ndarray:
+    return (mix64(key.view(np.uint64)) >> np.uint64(64 - BITMAP_BITS)).astype(np.int64)
 
 
-def class_bitmap(listed: DataFrame) -> np.ndarray:
-    """Bits of the classes in a table; of fixed size, so large tables fill it."""
+def key_bitmap(keys: DataFrame) -> np.ndarray:
+    """Bits of the numbers in a one-column table; of fixed size, so large tables fill it."""
 
     def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bits = np.zeros(1 << BITMAP_BITS, bool)
         for b in batches:
-            bits[bitmap_slot(np.asarray(b.column(0)).view(np.uint64))] = True
+            bits[bitmap_slot(np.asarray(pa.compute.fill_null(b.column(0), NO_ID)))] = True
         yield _blocks(np.packbits(bits, bitorder="little"), 16)
 
-    packed = _merged(listed.select("cls").mapInArrow(mark, "block int, v binary"), np.uint8, np.uint8, np.bitwise_or, 16)
+    packed = _merged(keys.mapInArrow(mark, "block int, v binary"), np.uint8, np.uint8, np.bitwise_or, 16)
     if not len(packed):
         packed = np.zeros(1 << (BITMAP_BITS - 3), np.uint8)
     return np.unpackbits(packed, bitorder="little")
@@ -389,7 +391,17 @@ def candidate_pairs(members: DataFrame, percent: int, by_component: bool) -> Dat
 
 
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Those pairs (u, v) whose sets really link."""
+    """Those pairs (u, v) whose sets really link. A bitmap keeps other sets out of the shuffle."""
+    pairs = materialize(pairs, "jaccard-pairs")
+    bitmap = key_bitmap(pairs.select("a").union(pairs.select("b")))
+    wanted = pairs.sparkSession.sparkContext.broadcast(np.packbits(bitmap, bitorder="little"))
+
+    def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = np.unpackbits(wanted.value, bitorder="little")
+        for b in batches:
+            yield b.filter(pa.array(bits[bitmap_slot(np.asarray(b.column(0)))] > 0))
+
+    sets = sets.select("cls", "members").mapInArrow(listed, "cls bigint, members binary")
     left = sets.select(F.col("cls").alias("a"), F.col("members").alias("x"))
     right = sets.select(F.col("cls").alias("b"), F.col("members").alias("y"))
 
@@ -415,7 +427,9 @@ def jaccard_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     entries = told.select("cls", "n", F.posexplode("prefix").alias("pos", "tok")).select("tok", "cls", "n", "pos")
     entries = entries.repartition("tok").sortWithinPartitions("tok", "cls")
     lists = materialize(lists_of(entries, percent), "jaccard-lists")
-    sets = materialize(listed_sets(texts, class_bitmap(lists), words), "jaccard-sets")
+    # One row of each listed class gives its set.
+    owners = light.join(lists.select("cls").distinct(), "cls").groupBy("cls").agg(F.min("id").alias("id"))
+    sets = materialize(listed_sets(texts, key_bitmap(owners.select("id")), words), "jaccard-sets")
     members = lists.join(sets.select("cls", "n", "sig"), "cls")
 
     def sorted_members(df: DataFrame) -> DataFrame:
