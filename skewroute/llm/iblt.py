@@ -6,10 +6,11 @@ added to one cell of each: cells count digests, and xor digests and digests of
 digests. Sketches of two versions subtract cell by cell, which leaves only the
 paragraphs that differ, and peeling recovers these: a cell that holds one digest
 (its second hash agrees) gives it away, and it is taken out of its other cells.
-If cells remain, the sketches are made larger: the digests are divided among
-four times as many sketches, and so on up to ``LEVELS``; past that (never met)
-the digest sets are compared. With what only one side has, the likeness is the
-Jaccard index of the paragraph sets.
+If cells remain, the sketches are made larger: the digests are divided among as
+many sketches as suit the worst case, all digests differing, then ``LEVELS - 1``
+times among four times as many; past that (never met) the digest sets are
+compared. With what only one side has, the likeness is the Jaccard index of the
+paragraph sets.
 
 Everything is built from higher-order functions over arrays inside one
 projection; a larger try is only evaluated where the smaller one failed.
@@ -40,11 +41,12 @@ from pyspark.sql import functions as F
 
 from skewroute.llm.common import materialize
 
-PIECE = 256
+PIECE = 384
 SLOTS = 8  # a power of two
 TABLES = 3
-ROUNDS = 10
-LEVELS = 7
+ROUNDS = 4
+LEVELS = 6
+LOAD = 5  # digests a sketch can surely give back
 BUCKETS = 65_536
 BUCKET_ROWS = 1024
 
@@ -61,38 +63,35 @@ def paragraph_digests(text: Column) -> Column:
 
 
 def _places() -> Column:
-    """(shift, slot) of each cell, table after table."""
-    bits = (SLOTS - 1).bit_length()
-    return F.array(*[F.struct(F.lit(t * bits).alias("by"), F.lit(s).cast("long").alias("slot")) for t in range(TABLES) for s in range(SLOTS)])
+    """(mask, bits) of each cell, table after table: a digest is in the cell if its bits under the mask are these."""
+    width = (SLOTS - 1).bit_length()
+    pairs = [((SLOTS - 1) << t * width, s << t * width) for t in range(TABLES) for s in range(SLOTS)]
+    return F.array(*[F.struct(F.lit(m).cast("long").alias("mask"), F.lit(v).cast("long").alias("bits")) for m, v in pairs])
 
 
-def _slot(x: Column, by: Column) -> Column:
-    return F.call_function("shiftrightunsigned", x, by).bitwiseAND(F.lit(SLOTS - 1).cast("long"))
+def _in(x: Column, place: Column) -> Column:
+    return x.bitwiseAND(place["mask"]) == place["bits"]
 
 
 def _xor(a: Column, b: Column) -> Column:
     return a.bitwiseXOR(b)
 
 
-def cells(plus: Column, minus: Column) -> Column:
-    """Cells of the sketch of ``plus`` less that of ``minus`` (arrays of digests)."""
+def cells(digests: Column) -> Column:
+    """Cells of the sketch of an array of digests."""
     zero = F.lit(0).cast("long")
+    return F.transform(
+        _places(),
+        lambda place: _let(
+            F.filter(digests, lambda x: _in(x, place)),
+            lambda here: F.struct(F.size(here).alias("c"), F.aggregate(here, zero, _xor).alias("k"), F.aggregate(here, zero, lambda a, x: _xor(a, F.xxhash64(x))).alias("h")),
+        ),
+    )
 
-    def cell(place: Column) -> Column:
-        here = lambda xs: F.filter(xs, lambda x: _slot(x, place["by"]) == place["slot"])
-        return _let(
-            F.struct(here(plus).alias("p"), here(minus).alias("m")),
-            lambda s: _let(
-                F.concat(s["p"], s["m"]),
-                lambda both: F.struct(
-                    (F.size(s["p"]) - F.size(s["m"])).alias("c"),
-                    F.aggregate(both, zero, _xor).alias("k"),
-                    F.aggregate(both, zero, lambda a, x: _xor(a, F.xxhash64(x))).alias("h"),
-                ),
-            ),
-        )
 
-    return F.transform(_places(), cell)
+def less(a: Column, b: Column) -> Column:
+    """Cells of one sketch less those of another."""
+    return F.zip_with(a, b, lambda x, y: F.struct((x["c"] - y["c"]).alias("c"), _xor(x["k"], y["k"]).alias("k"), _xor(x["h"], y["h"]).alias("h")))
 
 
 def peel(start: Column) -> Column:
@@ -106,9 +105,9 @@ def peel(start: Column) -> Column:
         def without(found: Column) -> Column:
             def cell(c: Column, i: Column) -> Column:
                 place = F.get(places, i)
-                mine = F.filter(found, lambda f: _slot(f["k"], place["by"]) == place["slot"])
+                mine = F.filter(found, lambda f: _in(f["k"], place))
                 take = lambda a, f: F.struct((a["c"] - f["c"]).alias("c"), _xor(a["k"], f["k"]).alias("k"), _xor(a["h"], F.xxhash64(f["k"])).alias("h"))
-                return F.aggregate(mine, c, take)
+                return F.when((c["c"] == 0) & (c["k"] == 0), c).otherwise(F.aggregate(mine, c, take))
 
             more = F.size(F.filter(found, lambda f: f["c"] == 1))
             return F.when(F.size(found) == 0, state).otherwise(
@@ -122,32 +121,38 @@ def peel(start: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), F.lit(ROUNDS)), first, a_round, lambda s: F.struct(s["plus"].alias("plus"), s["minus"].alias("minus"), empty(s).alias("clean")))
 
 
-def difference(a: Column, b: Column, parts: int) -> Column:
-    """(plus, minus) of two arrays of digests by ``parts`` sketches; null if any can't be peeled."""
+def _known(tried: Column) -> Column:
+    """(plus, minus), or null where cells remained."""
+    return _let(tried, lambda t: F.when(t["clean"], F.struct(t["plus"].alias("plus"), t["minus"].alias("minus"))))
+
+
+def difference(a: Column, b: Column, parts: Column) -> Column:
+    """(plus, minus) of two arrays of digests by a number of sketches; null if any can't be peeled."""
 
     def part(acc: Column, g: Column) -> Column:
-        own = (lambda xs: xs) if parts == 1 else lambda xs: F.filter(xs, lambda x: F.call_function("shiftrightunsigned", x, F.lit(32)).bitwiseAND(F.lit(parts - 1).cast("long")) == g)
-        tried = _let(F.struct(own(a).alias("a"), own(b).alias("b")), lambda s: peel(cells(s["a"], s["b"])))
+        own = lambda xs: F.filter(xs, lambda x: F.pmod(F.call_function("shiftrightunsigned", x, F.lit(16)), parts) == g)
+        tried = peel(less(cells_of(own(a)), cells_of(own(b))))
         added = _let(tried, lambda t: F.struct((acc["plus"] + t["plus"]).alias("plus"), (acc["minus"] + t["minus"]).alias("minus"), t["clean"].alias("clean")))
         return F.when(acc["clean"], added).otherwise(acc)
 
+    cells_of = lambda xs: _let(xs, cells)
     zero = F.struct(F.lit(0).alias("plus"), F.lit(0).alias("minus"), F.lit(True).alias("clean"))
-    groups = F.sequence(F.lit(0).cast("long"), F.lit(parts - 1).cast("long"))
-    return F.aggregate(groups, zero, part, lambda s: F.when(s["clean"], F.struct(s["plus"].alias("plus"), s["minus"].alias("minus"))))
+    return _known(F.aggregate(F.sequence(F.lit(0).cast("long"), parts - 1), zero, part))
 
 
-def likeness(a: Column, b: Column) -> Column:
-    """Jaccard index of two arrays of digests, from what peeling recovers."""
+def likeness(a: Column, b: Column, cells_a: Column, cells_b: Column) -> Column:
+    """Jaccard index of two arrays of digests with these sketches, from what peeling recovers."""
     exact = F.struct((F.size(a) - F.size(F.array_intersect(a, b))).alias("plus"), (F.size(b) - F.size(F.array_intersect(a, b))).alias("minus"))
-    apart = F.coalesce(*[difference(a, b, 4**i) for i in range(LEVELS)], exact)
+    enough = F.ceil((F.size(a) + F.size(b) + 1) / F.lit(LOAD))
+    tries = [difference(a, b, (enough * 4**i).cast("long")) for i in range(LEVELS)]
+    apart = F.coalesce(_known(peel(less(cells_a, cells_b))), *tries, exact)
     of_all = lambda d: F.when(F.size(a) + d["minus"] == 0, F.lit(1.0)).otherwise((F.size(a) - d["plus"]) / (F.size(a) + d["minus"]))
     return _let(apart, of_all)
 
 
-def fingerprint(digests: Column) -> Column:
-    """The smallest sketch as text: count, digests and second digests of its cells in hex."""
-    none = F.array().cast("array<bigint>")
-    return F.array_join(F.transform(cells(digests, none), lambda c: F.lower(F.concat(F.hex(c["c"]), F.lit("-"), F.hex(c["k"]), F.lit("-"), F.hex(c["h"])))), ".")
+def fingerprint(sketch: Column) -> Column:
+    """A sketch as text: count, digests and second digests of its cells in hex."""
+    return F.array_join(F.transform(sketch, lambda c: F.concat_ws("-", c["c"].cast("string"), F.hex(c["k"]), F.hex(c["h"]))), ".")
 
 
 def with_next(docs: DataFrame, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
@@ -176,13 +181,19 @@ def edited_fingerprints(docs: DataFrame, bucket_rows: int = BUCKET_ROWS) -> Data
     """One row a document: n_chars, edited_sha256, both fingerprints and both likenesses."""
     rows = with_next(docs, bucket_rows)
     order = W.partitionBy("bucket").orderBy("guest", F.col("id").desc_nulls_last(), F.shiftright("tie", 1), "tie")
-    rows = rows.withColumn("next_text", F.lead("text").over(order)).where("guest = 0")
+    rows = rows.withColumn("own", paragraph_digests(F.col("text")))
+    # Sketched once, before the shuffle, for the document and for the one before it.
+    rows = rows.withColumn("own_cells", cells(F.col("own")))
+    rows = rows.withColumn("after", F.lead(F.struct("text", "own", "own_cells")).over(order)).where("guest = 0")
     n = F.char_length("text")
     half = F.floor(n / 2).cast("int")
-    edited = F.concat(F.substring(F.col("text"), F.lit(1), n - half), F.substring(F.col("next_text"), F.lit(1), half))
-    rows = rows.select("id", n.cast("long").alias("n_chars"), paragraph_digests(F.col("text")).alias("own"), paragraph_digests(F.col("next_text")).alias("after"), edited.alias("edited"))
-    rows = rows.select("id", "n_chars", "own", "after", F.sha2("edited", 256).alias("edited_sha256"), paragraph_digests(F.col("edited")).alias("changed"))
+    edited = F.concat(F.substring(F.col("text"), F.lit(1), n - half), F.substring(F.col("after.text"), F.lit(1), half))
+    rows = rows.select("id", n.cast("long").alias("n_chars"), "own", "own_cells", F.col("after.own").alias("next"), F.col("after.own_cells").alias("next_cells"), edited.alias("edited"))
+    rows = rows.withColumn("changed", paragraph_digests(F.col("edited")))
+    rows = rows.withColumn("changed_cells", cells(F.col("changed")))
     return rows.select(
-        F.col("id").alias("doc_id"), "n_chars", "edited_sha256", fingerprint(F.col("own")).alias("fingerprint"), fingerprint(F.col("changed")).alias("edited_fingerprint"),
-        likeness(F.col("own"), F.col("changed")).alias("near_edited"), likeness(F.col("own"), F.col("after")).alias("near_next"),
+        F.col("id").alias("doc_id"), "n_chars", F.sha2("edited", 256).alias("edited_sha256"),
+        fingerprint(F.col("own_cells")).alias("fingerprint"), fingerprint(F.col("changed_cells")).alias("edited_fingerprint"),
+        likeness(F.col("own"), F.col("changed"), F.col("own_cells"), F.col("changed_cells")).alias("near_edited"),
+        likeness(F.col("own"), F.col("next"), F.col("own_cells"), F.col("next_cells")).alias("near_next"),
     )
