@@ -45,13 +45,12 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from skewroute.llm.bitmaps import NO_ID, Bitmap, blocks, key_bitmap, merged
 from skewroute.llm.common import fresh, materialize
 from skewroute.llm.components import components
 from skewroute.llm.textkernels import mix64, shingles, text_blocks, words
 
 SKETCH_BITS = 20
-BITMAP_BITS = 24
-NO_ID = -(2**62)  # stands for a null id in the bitmap
 CHUNK = 2048
 MAX_SIGNATURE_BITS = 1 << 16
 
@@ -108,26 +107,6 @@ def folded(sig: bytes, size: int) -> np.ndarray:
 
 # ---------------------------------------------------------------- passes over texts
 
-def _merged(parts: DataFrame, dtype, into, combine, blocks: int) -> np.ndarray:
-    """One array from partial ones in blocks (block, v), combined a block a group as they come."""
-
-    def merge(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = None
-        for b in batches:
-            for v in b.column("v"):
-                x = np.frombuffer(v.as_py(), dtype=dtype).astype(into)
-                total = x if total is None else combine(total, x)
-        yield pa.RecordBatch.from_arrays([pa.array([key[0].as_py()], pa.int32()), pa.array([total.tobytes()], pa.binary())], ["block", "v"])
-
-    rows = {r["block"]: np.frombuffer(r["v"], dtype=into) for r in parts.groupBy("block").applyInArrow(merge, "block int, v binary").collect()}
-    return np.concatenate([rows[i] for i in range(blocks)]) if rows else np.zeros(0, into)
-
-
-def _blocks(x: np.ndarray, n: int = 64) -> pa.RecordBatch:
-    size = len(x) // n
-    return pa.RecordBatch.from_arrays([pa.array(np.arange(n, dtype=np.int32)), pa.array([x[i * size : (i + 1) * size].tobytes() for i in range(n)], pa.binary())], ["block", "v"])
-
-
 def count_sketch(texts: DataFrame, n: int) -> np.ndarray:
     """Shingle occurrences by the hash's top bits, over all texts."""
 
@@ -137,10 +116,10 @@ def count_sketch(texts: DataFrame, n: int) -> np.ndarray:
             for _, c, h in words(b.column(1), lower=True):
                 s, _ = shingles(h, c, n)
                 total += np.bincount((s >> np.uint64(64 - SKETCH_BITS)).astype(np.int64), minlength=len(total))
-        yield _blocks(np.minimum(total, 2**32 - 1).astype(np.uint32))
+        yield blocks(np.minimum(total, 2**32 - 1).astype(np.uint32))
 
     parts = texts.mapInArrow(count, "block int, v binary")
-    found = _merged(parts, np.uint32, np.int64, np.add, 64)
+    found = merged(parts, np.uint32, np.int64, np.add, 64)
     return found if len(found) else np.zeros(1 << SKETCH_BITS, np.int64)
 
 
@@ -180,15 +159,15 @@ def describe(texts: DataFrame, sketch: np.ndarray, n: int, percent: int) -> Data
     return texts.mapInArrow(run, "id bigint, cls bigint, n bigint, prefix array<bigint>")
 
 
-def listed_sets(texts: DataFrame, bitmap: np.ndarray, n: int) -> DataFrame:
+def listed_sets(texts: DataFrame, bitmap: Bitmap, n: int) -> DataFrame:
     """(cls, n, sig, members) of the texts whose id's bit is set, each class once."""
-    wanted = texts.sparkSession.sparkContext.broadcast(np.packbits(bitmap, bitorder="little"))
+    wanted = texts.sparkSession.sparkContext.broadcast(bitmap)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits, seen = np.unpackbits(wanted.value, bitorder="little"), set()
+        seen: set[int] = set()
         for b in batches:
             for part in text_blocks(b, 1):
-                mine = bits[bitmap_slot(np.asarray(pa.compute.fill_null(part.column(0), NO_ID)))] > 0
+                mine = wanted.value.has(np.asarray(pa.compute.fill_null(part.column(0), NO_ID)))
                 out: list[tuple] = []
                 for _, size, sets in shingle_sets(part.column(1).filter(pa.array(mine)), n):
                     d = digests(size, sets)
@@ -206,25 +185,6 @@ def listed_sets(texts: DataFrame, bitmap: np.ndarray, n: int) -> DataFrame:
     return rows.groupBy("cls").agg(F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("members").alias("members"))
 
 
-def bitmap_slot(key: np.ndarray) -> np.ndarray:
-    return (mix64(key.view(np.uint64)) >> np.uint64(64 - BITMAP_BITS)).astype(np.int64)
-
-
-def key_bitmap(keys: DataFrame) -> np.ndarray:
-    """Bits of the numbers in a one-column table; of fixed size, so large tables fill it."""
-
-    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = np.zeros(1 << BITMAP_BITS, bool)
-        for b in batches:
-            bits[bitmap_slot(np.asarray(pa.compute.fill_null(b.column(0), NO_ID)))] = True
-        yield _blocks(np.packbits(bits, bitorder="little"), 16)
-
-    packed = _merged(keys.mapInArrow(mark, "block int, v binary"), np.uint8, np.uint8, np.bitwise_or, 16)
-    if not len(packed):
-        packed = np.zeros(1 << (BITMAP_BITS - 3), np.uint8)
-    return np.unpackbits(packed, bitorder="little")
-
-
 # ---------------------------------------------------------------- lists
 
 def useful(n: np.ndarray, pos: np.ndarray, percent: int) -> np.ndarray:
@@ -393,13 +353,11 @@ def candidate_pairs(members: DataFrame, percent: int, by_component: bool) -> Dat
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Those pairs (u, v) whose sets really link. A bitmap keeps other sets out of the shuffle."""
     pairs = materialize(pairs, "jaccard-pairs")
-    bitmap = key_bitmap(pairs.select("a").union(pairs.select("b")))
-    wanted = pairs.sparkSession.sparkContext.broadcast(np.packbits(bitmap, bitorder="little"))
+    wanted = pairs.sparkSession.sparkContext.broadcast(key_bitmap(pairs.select("a").union(pairs.select("b"))))
 
     def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = np.unpackbits(wanted.value, bitorder="little")
         for b in batches:
-            yield b.filter(pa.array(bits[bitmap_slot(np.asarray(b.column(0)))] > 0))
+            yield b.filter(pa.array(wanted.value.has(np.asarray(b.column(0)))))
 
     sets = sets.select("cls", "members").mapInArrow(listed, "cls bigint, members binary")
     left = sets.select(F.col("cls").alias("a"), F.col("members").alias("x"))
