@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skewroute.llm import arc, iblt, jaccard, knn, mixing, passages, pieces, pii
+from skewroute.llm import arc, cotrain, iblt, jaccard, knn, mixing, passages, pieces, pii
 from skewroute.llm.common import table
 
 
@@ -30,6 +30,11 @@ def op6_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pieces.encode_documents(table(spark, sf_dir, "documents"))
 
 
+def op7_cotraining(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return cotrain.score_documents(docs, cotrain.fit_model(docs, table(spark, sf_dir, "labels")))
+
+
 def op8_rlindex_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return passages.remove_repeats(table(spark, sf_dir, "documents"))
 
@@ -42,5 +47,5 @@ def op10_iblt_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     return iblt.edited_fingerprints(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_voronoi_knn, op3_source_mix, op4_pii_offsets, op5_ngram_jaccard, op6_sentencepiece, op8_rlindex_dedup, op9_arc_to_warc, op10_iblt_fingerprint)}
+QUERIES = {f.__name__: f for f in (op2_voronoi_knn, op3_source_mix, op4_pii_offsets, op5_ngram_jaccard, op6_sentencepiece, op7_cotraining, op8_rlindex_dedup, op9_arc_to_warc, op10_iblt_fingerprint)}
 ORACLE_SQL = {"op2_voronoi_knn": knn.KNN_SQL, "op3_source_mix": mixing.MIX_SQL, "op9_arc_to_warc": arc.ARCHIVE_SQL}
