@@ -41,7 +41,7 @@ from pyspark.sql import functions as F
 
 from skewroute.llm.common import materialize
 
-CHUNK = 32_768
+CHUNK = 65_536
 REMEMBERED = 250_000
 NEVER = -(1 << 60)
 _WORDS = re.compile(r" +[^ ]*|[^ ]+")
@@ -57,10 +57,11 @@ class Pieces:
     """A vocabulary with integer scores; pieces hold blanks where the model has U+2581."""
 
     def __init__(self, model: str):
+        import ahocorasick
         from sentencepiece import SentencePieceProcessor
 
         m = SentencePieceProcessor(model_file=model)
-        self.text_of: list[bytes | None] = []
+        self.text_of: list[bytes] = []
         self.byte: dict[int, int] = {}
         own: list[tuple[str, int]] = []
         for i in range(m.get_piece_size()):
@@ -69,7 +70,7 @@ class Pieces:
                 self.byte[int(p[3:5], 16)] = i
                 self.text_of.append(bytes([int(p[3:5], 16)]))
             elif m.is_control(i) or m.is_unknown(i):
-                self.text_of.append(None)
+                self.text_of.append(b"")
             else:
                 own.append((p.replace("▁", " "), i))
                 self.text_of.append(own[-1][0].encode())
@@ -80,6 +81,11 @@ class Pieces:
         self.unknown = min(self.score.values()) - 100_000
         #: The score of every piece, and None for what only begins one.
         self.table: dict[str, int | None] = {p[:n]: None for p in self.id for n in range(1, len(p))} | self.score
+        self.characters = {p for p in self.id if len(p) == 1}
+        self.matcher = ahocorasick.Automaton()
+        for p, v in self.score.items():
+            self.matcher.add_word(p, (len(p), v))
+        self.matcher.make_automaton()
         self.memory: dict[str, tuple[bytes, int]] = {}
         self.older: dict[str, tuple[bytes, int]] = {}
 
@@ -105,6 +111,20 @@ class Pieces:
         n = len(s)
         value, back = [NEVER] * (n + 1), [0] * (n + 1)
         value[0] = 0
+        if self.characters.issuperset(s):
+            # All pieces that end at a place come together, longest first, places in order.
+            for last, (size, v) in self.matcher.iter(s):
+                v += value[last + 1 - size]
+                if v > value[last + 1]:
+                    value[last + 1] = v
+                    back[last + 1] = last + 1 - size
+            ids: list[int] = []
+            k, own = n, self.id
+            while k:
+                ids.append(own[s[back[k] : k]])
+                k = back[k]
+            ids.reverse()
+            return array("i", ids).tobytes(), value[n]
         table, longest = self.table.get, self.longest
         for i in range(n):
             here = value[i]
@@ -120,7 +140,7 @@ class Pieces:
             if s[i] not in self.id and here + self.unknown > value[i + 1]:
                 value[i + 1] = here + self.unknown
                 back[i + 1] = i
-        ids: list[int] = []
+        ids = []
         k = n
         while k:
             piece = self.id.get(s[back[k] : k])
@@ -147,12 +167,12 @@ class Pieces:
         """Ids of a whole text."""
         if not text:
             return np.zeros(0, np.int32)
-        word = self.word
-        return np.frombuffer(b"".join([word(w)[0] for w in _WORDS.findall(" " + text)]), dtype=np.int32)
+        get, word = self.memory.get, self.word
+        return np.frombuffer(b"".join([(get(w) or word(w))[0] for w in _WORDS.findall(" " + text)]), dtype=np.int32)
 
     def decode(self, ids) -> str:
         """The text of a sequence of ids; without the blank that encoding adds in front."""
-        out = b"".join([self.text_of[i] or b"" for i in ids]).decode("utf-8", "surrogatepass")
+        out = b"".join(map(self.text_of.__getitem__, ids)).decode("utf-8", "surrogatepass")
         return out[1:] if out.startswith(" ") else out
 
     # ------------------------------------------------------------ chunks
