@@ -28,6 +28,7 @@ import unicodedata
 from collections.abc import Iterator
 from functools import cache
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -295,7 +296,6 @@ def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 def redact_documents(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """``docs`` with personal data in the text replaced by the name of its kind."""
-    import pandas as pd
 
     @F.pandas_udf("string")
     def clean(texts: pd.Series) -> pd.Series:
