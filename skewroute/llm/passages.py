@@ -305,12 +305,17 @@ def marked(rows: DataFrame, length: int, chunk: int = CHUNK) -> DataFrame:
     return rows.mapInArrow(run, "id bigint, sub bigint, start int, stop int")
 
 
-def numbered(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(doc_id, id, sub, text): id orders null last; sub tells rows of one id apart."""
+def numbered(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, id, sub, text) of the rows, and of the documents, each once.
+
+    id orders null last; sub tells the documents of one id apart. Where ids are
+    unique, both are the same scan.
+    """
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     rows = rows.withColumn("id", F.coalesce("doc_id", F.lit(2**63 - 1).cast("long")))
     repeated = rows.groupBy("id").count().where("count > 1").limit(1).count() > 0
-    return rows.select("doc_id", "id", (F.xxhash64("text") if repeated else F.lit(0).cast("long")).alias("sub"), "text")
+    rows = rows.select("doc_id", "id", (F.xxhash64("text") if repeated else F.lit(0).cast("long")).alias("sub"), "text")
+    return rows, rows.dropDuplicates(["id", "sub"]) if repeated else rows
 
 
 def repeated_spans(texts: DataFrame, length: int = 100, hot: int = HOT, chunk: int = CHUNK) -> DataFrame:
@@ -343,8 +348,8 @@ def kept_bytes(data: bytes, spans) -> tuple[int, int, bytes]:
 
 def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 100, hot: int = HOT, chunk: int = CHUNK, texts_too: bool = False) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept]) of each document."""
-    rows = numbered(docs, id_col, text_col)
-    spans = repeated_spans(rows.select("id", "sub", "text"), length, hot, chunk)
+    rows, once = numbered(docs, id_col, text_col)
+    spans = repeated_spans(once.select("id", "sub", "text"), length, hot, chunk)
     per = spans.groupBy("id", "sub").agg(F.collect_list(F.struct("start", "stop")).alias("spans"))
     joined = rows.join(per, ["id", "sub"], "left").select("doc_id", "text", "spans")
 
