@@ -7,7 +7,7 @@ any size of the table. A full bitmap prunes nothing, but loses nothing either.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -54,19 +54,21 @@ class Bitmap:
         return (self.packed[s >> 3] >> (s & 7).astype(np.uint8)) & 1 > 0
 
 
-def key_bitmap(keys: DataFrame, bits: int = BITS) -> Bitmap:
-    """The slots of the numbers in a one-column table."""
+def key_bitmap(rows: DataFrame, bits: int = BITS, key: Callable[[pa.RecordBatch], np.ndarray] | None = None) -> Bitmap:
+    """The slots of the numbers in a one-column table, or of what ``key`` makes of a batch."""
     empty = Bitmap(np.zeros(1 << (bits - 3), np.uint8), bits)
+    key = key or (lambda b: np.asarray(pa.compute.fill_null(b.column(0), NO_ID)))
 
     def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        on = np.zeros(1 << bits, bool)
+        on = np.zeros(1 << (bits - 3), np.uint8)
         any_ = False
         for b in batches:
             if b.num_rows:
                 any_ = True
-                on[empty.slots(np.asarray(pa.compute.fill_null(b.column(0), NO_ID)))] = True
+                s = empty.slots(key(b))
+                np.bitwise_or.at(on, s >> 3, (1 << (s & 7)).astype(np.uint8))
         if any_:
-            yield blocks(np.packbits(on, bitorder="little"), 16)
+            yield blocks(on, 16)
 
-    packed = merged(keys.mapInArrow(mark, "block int, v binary"), np.uint8, np.uint8, np.bitwise_or, 16)
+    packed = merged(rows.mapInArrow(mark, "block int, v binary"), np.uint8, np.uint8, np.bitwise_or, 16)
     return Bitmap(packed, bits) if len(packed) else empty

@@ -43,7 +43,7 @@ from skewroute.llm.rindex import RunLengthIndex
 from skewroute.llm.textkernels import BLOCK, _pieces, buffers, byte_codes, mix64, powers
 
 K = 32
-CHUNK = 900_000
+CHUNK = 400_000
 HOT = 20_000
 PLACE_BITS = 26
 _POSITION = 21
@@ -211,28 +211,25 @@ def needed_bytes(texts: DataFrame, places: Bitmap, hot: Bitmap, length: int) ->
                 text, start, count, anchor, _ = found
                 local = start - (part - part[0])[text] + skipped
                 mine = wanted.value.has(_places(ids[first + text], sub[first + text], local))
-                text, start, count, key, local = text[mine], start[mine], count[mine], _short(anchor[mine]), local[mine]
-                single = split.value.has(key)
-                if single.any():  # one row a window, keyed by its content
-                    rep = np.where(single, count, 1)
-                    idx = np.repeat(np.arange(len(rep)), rep)
-                    step = np.arange(len(idx)) - np.repeat(np.cumsum(rep) - rep, rep)
-                    text, start, local, single = text[idx], start[idx] + step, local[idx] + step, single[idx]
-                    count = np.where(single, 1, count[idx])
-                    key = key[idx]
-                size = count - 1 + length
-                cut = np.concatenate([[0], np.cumsum(size)])
-                buf = data[part[0] : part[-1]]
-                flat = buf[np.repeat(start - cut[:-1], size) + np.arange(cut[-1])] if len(size) else np.zeros(0, np.uint8)
-                for i in np.flatnonzero(single):
-                    key[i] = int.from_bytes(hashlib.blake2b(flat[cut[i] : cut[i + 1]].tobytes(), digest_size=8).digest(), "little", signed=True)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array(key), pa.array(single), pa.array(ids[first + text]), pa.array(sub[first + text]), pa.array(local.astype(np.int32)),
-                        pa.Array.from_buffers(pa.binary(), len(size), [None, pa.py_buffer(cut.astype(np.int32)), pa.py_buffer(flat)]),
-                    ],
-                    ["key", "one", "id", "sub", "start", "bytes"],
-                )
+                whole = text[mine], start[mine], count[mine], _short(anchor[mine]), local[mine]
+                for lo in range(0, len(whole[0]), 2000):
+                    yield sent(data[part[0] : part[-1]], ids, sub, first, *(x[lo : lo + 2000] for x in whole))
+
+    def sent(buf, ids, sub, first, text, start, count, key, local) -> pa.RecordBatch:
+        single = split.value.has(key)
+        if single.any():  # one row a window, keyed by its content
+            rep = np.where(single, count, 1)
+            idx = np.repeat(np.arange(len(rep)), rep)
+            step = np.arange(len(idx)) - np.repeat(np.cumsum(rep) - rep, rep)
+            text, start, local, single = text[idx], start[idx] + step, local[idx] + step, single[idx]
+            count, key = np.where(single, 1, count[idx]), key[idx]
+        size = count - 1 + length
+        cut = np.concatenate([[0], np.cumsum(size)])
+        flat = buf[np.repeat(start - cut[:-1], size) + np.arange(cut[-1])]
+        for i in np.flatnonzero(single):
+            key[i] = int.from_bytes(hashlib.blake2b(flat[cut[i] : cut[i + 1]].tobytes(), digest_size=8).digest(), "little", signed=True)
+        strings = pa.Array.from_buffers(pa.binary(), len(size), [None, pa.py_buffer(cut.astype(np.int32)), pa.py_buffer(flat)])
+        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(single), pa.array(ids[first + text]), pa.array(sub[first + text]), pa.array(local.astype(np.int32)), strings], ["key", "one", "id", "sub", "start", "bytes"])
 
     return texts.mapInArrow(run, "key bigint, one boolean, id bigint, sub bigint, start int, bytes binary")
 
@@ -323,12 +320,9 @@ def repeated_spans(texts: DataFrame, length: int = 100, hot: int = HOT, chunk: i
     rows = extent_rows(texts, length).repartition("a").sortWithinPartitions("a", "e", "id", "sub", "start")
     told = materialize(repeats_and_needs(rows, length, hot), "passages-told")
 
-    def places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            yield pa.RecordBatch.from_arrays([pa.array(_places(*(np.asarray(c) for c in b.columns)))], ["p"])
-
-    need = told.where(F.col("kind") == NEEDED).select("id", "sub", "start").mapInArrow(places, "p bigint")
-    at, split = key_bitmap(need, PLACE_BITS), key_bitmap(told.where(F.col("kind") == HOT_ANCHOR).select("a"), 20)
+    need = told.where(F.col("kind") == NEEDED).select("id", "sub", "start")
+    at = key_bitmap(need, PLACE_BITS, lambda b: _places(*(np.asarray(c) for c in b.columns)))
+    split = key_bitmap(told.where(F.col("kind") == HOT_ANCHOR).select("a"), 20)
     sent = needed_bytes(texts, at, split, length).repartition("key").sortWithinPartitions("one", "key", "id", "sub", "start")
     return told.where(F.col("kind") == MARK).select("id", "sub", "start", "stop").union(marked(sent, length, chunk))
 
