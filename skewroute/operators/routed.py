@@ -20,8 +20,12 @@ from skewroute.operators.router import RoutingModel
 
 
 def place(df: DataFrame, model: RoutingModel, key: str = "key", instance: str = "instance") -> DataFrame:
-    """Rows on the partition of their key's instance."""
-    return model.transform(df, key, instance).repartitionById(model.k, F.col(instance).cast("int"))
+    """Rows on the partition of their key's instance.
+
+    The instance is an INT column here: only where the exchange is by the bare
+    column do later operators recognise it as their own partitioning.
+    """
+    return model.transform(df, key, instance).withColumn(instance, F.col(instance).cast("int")).repartitionById(model.k, F.col(instance))
 
 
 def group_agg(df: DataFrame, model: RoutingModel, by: list[str], aggs: list[Column], key: str = "key") -> DataFrame:
