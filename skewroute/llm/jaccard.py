@@ -350,16 +350,17 @@ def candidate_pairs(members: DataFrame, percent: int, by_component: bool) -> Dat
     return members.mapInArrow(run, "a bigint, b bigint").distinct()
 
 
-def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Those pairs (u, v) whose sets really link. A bitmap keeps other sets out of the shuffle."""
-    pairs = materialize(pairs, "jaccard-pairs")
-    wanted = pairs.sparkSession.sparkContext.broadcast(key_bitmap(pairs.select("a").union(pairs.select("b"))))
+def verified(pairs: DataFrame, sets: DataFrame, percent: int, few: bool = False) -> DataFrame:
+    """Those pairs (u, v) whose sets really link. With ``few`` pairs, a bitmap first drops the sets of other classes."""
+    if few:
+        pairs = materialize(pairs, "jaccard-pairs")
+        wanted = pairs.sparkSession.sparkContext.broadcast(key_bitmap(pairs.select("a").union(pairs.select("b"))))
 
-    def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            yield b.filter(pa.array(wanted.value.has(np.asarray(b.column(0)))))
+        def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                yield b.filter(pa.array(wanted.value.has(np.asarray(b.column(0)))))
 
-    sets = sets.select("cls", "members").mapInArrow(listed, "cls bigint, members binary")
+        sets = materialize(sets.select("cls", "members").mapInArrow(listed, "cls bigint, members binary"), "jaccard-few")
     left = sets.select(F.col("cls").alias("a"), F.col("members").alias("x"))
     right = sets.select(F.col("cls").alias("b"), F.col("members").alias("y"))
 
@@ -398,7 +399,7 @@ def jaccard_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     roots = materialize(components(links), "jaccard-roots")
     labelled = members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
     second = candidate_pairs(sorted_members(labelled.select("list", "cls", "n", "sig", "root")), percent, by_component=True)
-    more = materialize(verified(second, sets, percent), "jaccard-links")
+    more = materialize(verified(second, sets, percent, few=True), "jaccard-links")
     if more.limit(1).count():
         roots = materialize(components(links.union(more)), "jaccard-roots")
     named = light.join(roots.withColumnRenamed("node", "cls"), "cls", "left")
