@@ -42,7 +42,7 @@ from pyspark.sql import functions as F
 from skewroute.llm.common import materialize
 
 CHUNK = 65_536
-REMEMBERED = 250_000
+REMEMBERED = 200_000
 NEVER = -(1 << 60)
 _WORDS = re.compile(r" +[^ ]*|[^ ]+")
 
@@ -86,8 +86,9 @@ class Pieces:
         for p, v in self.score.items():
             self.matcher.add_word(p, (len(p), v))
         self.matcher.make_automaton()
-        self.memory: dict[str, tuple[bytes, int]] = {}
-        self.older: dict[str, tuple[bytes, int]] = {}
+        self.memory: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
+        self.worths: dict[str, int] = {}
 
     def arcs(self, s: str, i: int, end: int) -> Iterator[tuple[int, int]]:
         """(where it ends, score) of the pieces that begin at ``i``; a character without piece has one arc."""
@@ -152,23 +153,33 @@ class Pieces:
         ids.reverse()
         return array("i", ids).tobytes(), value[n]
 
-    def word(self, w: str) -> tuple[bytes, int]:
-        """Ids and score of a word, remembered in two generations: what is used again stays."""
+    def word(self, w: str) -> bytes:
+        """Ids of a word, remembered in two generations: what is used again stays."""
         found = self.memory.get(w)
         if found is None:
-            found = self.older.get(w) or self.best(w, 0, len(w))
+            found = self.older.get(w) or self.best(w, 0, len(w))[0]
             if len(w) <= 64:
                 if len(self.memory) >= REMEMBERED:
                     self.older, self.memory = self.memory, {}
                 self.memory[w] = found
         return found
 
+    def worth(self, w: str) -> int:
+        """The score of a word's best path (chunks of giant texts ask for it)."""
+        found = self.worths.get(w)
+        if found is None:
+            found = self.best(w, 0, len(w))[1]
+            if len(self.worths) >= REMEMBERED:
+                self.worths.clear()
+            self.worths[w] = found
+        return found
+
     def encode(self, text: str | None) -> np.ndarray:
         """Ids of a whole text."""
         if not text:
             return np.zeros(0, np.int32)
         get, word = self.memory.get, self.word
-        return np.frombuffer(b"".join([(get(w) or word(w))[0] for w in _WORDS.findall(" " + text)]), dtype=np.int32)
+        return np.frombuffer(b"".join([get(w) or word(w) for w in _WORDS.findall(" " + text)]), dtype=np.int32)
 
     def decode(self, ids) -> str:
         """The text of a sequence of ids; without the blank that encoding adds in front."""
@@ -212,7 +223,7 @@ class Pieces:
                 out[:, 1:] = NEVER
         else:
             first, last = cuts
-            middle = sum(self.word(w)[1] for w in _WORDS.findall(s[first:last]))
+            middle = sum(self.worth(w) for w in _WORDS.findall(s[first:last]))
             tail = [NEVER] * (n - last + 1)
             tail[0] = 0
             for i in range(last, size):
@@ -233,7 +244,7 @@ class Pieces:
         if not head:
             return np.frombuffer(self.best(s, start, stop)[0], dtype=np.int32)
         parts.append(self.best(s, start, head.start())[0])
-        parts += [self.word(w)[0] for w in _WORDS.findall(s[head.start() : stop])]
+        parts += [self.word(w) for w in _WORDS.findall(s[head.start() : stop])]
         return np.frombuffer(b"".join(parts), dtype=np.int32)
 
 
