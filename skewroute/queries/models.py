@@ -4,10 +4,12 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from skewroute.functions import metrics, theory
+from skewroute.functions import metrics, stats, theory, udfs
+from skewroute.operators import routed
 from skewroute.operators.heavy import learn, native_topk
 from skewroute.operators.router import RouterParams, SkewRouter, learn_prefix
 from skewroute.operators.scheduling import schedule_sql
+from skewroute.plans import instrument
 from skewroute.plans.balance import FIXED, KEYSETS, Config, _source_sql, _split, evaluate, evaluate_sql, learned_models
 
 QUERIES: dict = {}
@@ -271,3 +273,43 @@ def excess_over_best(s, d):
 
 _C = [Config(k, 1 / k, 2 * k) for k in (2, 4, 5)]
 QUERIES["excess_over_best"] = (excess_over_best, f"SELECT k, round((max(CASE WHEN algo = 'router' THEN \"lambda\" END) - max(CASE WHEN algo = 'full_information' THEN \"lambda\" END)) / 100, 6) AS delta, TRUE AS within_bound FROM ({evaluate_sql('grid', _C, ('router', 'full_information'))}) GROUP BY k")
+
+
+def udaf_bounds(s, d):
+    """Summaries by an aggregate function over groups of rows, merged by another."""
+    frame = KEYSETS["grid"].frame(s, d)
+    parts = frame.groupBy((F.col("pos") % 8).alias("part")).agg(udfs.space_saving_agg(0.05)("key").alias("s"))
+    one = parts.groupBy(F.lit(1).alias("x")).agg(udfs.merge_summaries(0.05)("s").alias("s")).select(F.explode("s").alias("e")).select("e.key", "e.est", "e.err")
+    m = frame.count()
+    hist = frame.groupBy("key").agg(F.count(F.lit(1)).alias("f")).where(F.col("f") > F.lit(0.05 * m))
+    return hist.join(F.broadcast(one), "key", "left").select("key", "f", F.coalesce(metrics.within_summary_bound(F.col("est"), F.col("f"), 0.05, m), F.lit(False)).alias("within_bound"))
+
+
+QUERIES["udaf_summary_bounds"] = (udaf_bounds, QUERIES["merged_summary_bounds_grid"][1])
+
+
+def udtf_schedule(s, d):
+    """The schedule by a table function in SQL."""
+    udfs.register(s)
+    m = _model(s, d, "grid", GRID4[0])
+    s.createDataFrame([(r["kind"], r["id"], r["load"]) for r in m.table], "kind string, id long, load long").createOrReplaceTempView("skew_items")
+    return s.sql("SELECT kind, id, load, instance FROM greedy_schedule(TABLE(skew_items) WITH SINGLE PARTITION, 4)")
+
+
+QUERIES["udtf_schedule"] = (udtf_schedule, QUERIES["schedule_table"][1])
+QUERIES["stream_moment"] = (
+    lambda s, d: stats.moment(KEYSETS["grid"].frame(s, d).groupBy("key").agg(F.count(F.lit(1)).alias("f")), 1.5).select(F.round("moment", 4).alias("moment")),
+    f"SELECT round(sum(pow(f::DOUBLE, 1.5)), 4) AS moment FROM (SELECT count(*) AS f FROM ({KEYSETS['grid'].sql}) GROUP BY key)",
+)
+QUERIES["stream_reservoir"] = (lambda s, d: stats.reservoir(KEYSETS["user"].frame(s, d), 50, "pos").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("pos").alias("d")), "SELECT CAST(50 AS BIGINT) AS n, CAST(50 AS BIGINT) AS d")
+
+
+def cpu_profile_grid(s, d):
+    """Measured CPU of four instances by day behind the router (values are the machine's)."""
+    frame = KEYSETS["grid"].frame(s, d)
+    (m,) = learned_models(frame, GRID4, _split(frame))
+    rows = frame.withColumn("period", F.floor(F.col("pos") / 1000).cast("long"))
+    return instrument.profile_summary(instrument.cpu_profile(routed.place(rows, m), lambda pdf: [hash(k) for k in pdf["key"].tolist()], ["period"]), ["period"])
+
+
+QUERIES["cpu_profile_grid"] = (cpu_profile_grid, None)

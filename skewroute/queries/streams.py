@@ -120,3 +120,44 @@ def stream_dwell(s, d):
 
 
 QUERIES["stream_dwell"] = (stream_dwell, "SELECT user_id, round((epoch_us(max(ts)) - epoch_us(min(ts))) / 1e6, 3) AS seconds, count(*) - 1 AS n FROM events GROUP BY user_id HAVING count(*) > 1")
+
+
+def stream_monitor(s, d):
+    """Loads of the instances by day, from a routed stream."""
+    ev = table(s, d, "events").select(F.col("event_id").cast("long").alias("pos"), F.col("ts").cast("timestamp").alias("ts"), key_of("user_id").alias("key"))
+    (m,) = learned_models(ev.select("pos", "key"), [Config(3)], 10**12, FIXED)
+    stream = m.transform(io.replay(s, ev, "pos", 3, _folder(s)))
+    got = _drained(s, windows.monitor(stream, "ts", 3, "1 day", late="2 days"), "update", None)
+    last = got.groupBy("window.start", "instance").agg(F.max("n").alias("n"))
+    return last.groupBy(F.unix_seconds("start").alias("start")).agg(F.sum("n").alias("n"))
+
+
+QUERIES["stream_monitor"] = (stream_monitor, "SELECT CAST(floor(epoch(ts) / 86400) * 86400 AS BIGINT) AS start, CAST(count(*) AS BIGINT) AS n FROM events GROUP BY ALL")
+
+
+def stream_sessions(s, d):
+    ev = table(s, d, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id")
+    stream = io.replay(s, ev, "event_id", 3, _folder(s))
+    got = _drained(s, windows.sessions(stream, "ts", ["user_id"], "6 hours", late="90 days").select(F.unix_micros("session_window.start").alias("start"), "user_id", "n"), "complete", None)
+    last = got.groupBy("start", "user_id").agg(F.max_by("n", "batch").alias("n"), F.max("batch").alias("batch"))
+    top = last.agg(F.max("batch")).first()[0]
+    return last.where(F.col("batch") == F.lit(top)).select("start", "user_id", "n")
+
+
+QUERIES["stream_sessions"] = (
+    stream_sessions,
+    """SELECT epoch_us(min(ts)) AS start, user_id, count(*) AS n FROM (
+      SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS g FROM (
+        SELECT *, CASE WHEN epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)) < 21600000000 THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, g""",
+)
+
+
+def stream_join(s, d):
+    """Clicks and purchases of a user within six hours, both sides streams."""
+    ev = table(s, d, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type")
+    a = io.replay(s, ev.where("event_type = 'click'"), "event_id", 2, _folder(s)).withWatermark("ts", "60 days").select(F.col("event_id").alias("a"), F.col("ts").alias("ta"), F.col("user_id").alias("ua"))
+    b = io.replay(s, ev.where("event_type = 'purchase'"), "event_id", 2, _folder(s)).withWatermark("ts", "60 days").select(F.col("event_id").alias("b"), F.col("ts").alias("tb"), F.col("user_id").alias("ub"))
+    return _drained(s, a.join(b, F.expr("ua = ub AND tb > ta AND tb <= ta + INTERVAL 6 HOURS")).select("a", "b"), "append", None)
+
+
+QUERIES["stream_stream_join"] = (stream_join, "SELECT x.event_id AS a, y.event_id AS b FROM events x JOIN events y ON x.user_id = y.user_id AND y.ts > x.ts AND y.ts <= x.ts + INTERVAL 6 HOUR WHERE x.event_type = 'click' AND y.event_type = 'purchase'")
