@@ -53,19 +53,21 @@ SPELLED = {
 ENDINGS = "com org net edu gov mil info biz io dev app uk eu au de fr it nl ch pt pl ru cn jp br mx".split()
 
 _DIGIT_OF = {w: d for d, words in SPELLED.items() for w in words.split()}
-_DIGIT_WORD = "(?:" + "|".join(sorted(_DIGIT_OF, key=len, reverse=True)) + ")"
+_DIGIT_NAME = "(?:" + "|".join(sorted(_DIGIT_OF, key=len, reverse=True)) + ")"
+_DIGIT_WORD = rf"(?:(?:double|triple)[\x20-])?{_DIGIT_NAME}"
 _GAP = r"[\x20,-]{1,3}"
 _DOT_WORD = r"(?:dot|punkt|punto|point)"
-DIGIT_RUN = re.compile(rf"(?i)(?<![^\W_])(?:plus[\x20-]+(?={_DIGIT_WORD}))?{_DIGIT_WORD}(?:{_GAP}(?:{_DOT_WORD}{_GAP})?{_DIGIT_WORD}(?![^\W_]))*+(?![^\W_])")
-DIGIT_TRIGGER = re.compile(rf" {_DIGIT_WORD}{_GAP}(?:{_DOT_WORD}{_GAP})?{_DIGIT_WORD}(?![^\W_])")
-_WORD_AT = re.compile(rf"(?i){_DIGIT_WORD}|{_DOT_WORD}")
-_AT = r"(?:\s*+[\[({<]\s*(?:at|@|ät|arroba|arobase)\s*[\])}>]\s*+|\s+(?:at|arroba|arobase)\s+|@)"
-_DOT = r"(?:\s*+[\[({<]\s*(?:dot|\.|punkt|punto|point)\s*[\])}>]\s*+|\s+(?:dot|punkt|punto|point)\s+|\.)"
+DIGIT_RUN = re.compile(rf"(?i)(?<![^\W_])(?:(?:plus[\x20-]+|\+[\x20]+)(?={_DIGIT_WORD}))?{_DIGIT_WORD}(?:{_GAP}(?:{_DOT_WORD}{_GAP})?{_DIGIT_WORD}(?![^\W_]))*+(?![^\W_])")
+DIGIT_TRIGGER = re.compile(rf"[ +]{_DIGIT_WORD}{_GAP}(?:{_DOT_WORD}{_GAP})?{_DIGIT_WORD}(?![^\W_])")
+_WORD_AT = re.compile(rf"(?i)(?:(double|triple)[\x20-])?({_DIGIT_NAME})|{_DOT_WORD}")
+_AT = re.compile(rf"(?i){_DIGIT_WORD}|{_DOT_WORD}")
+_AT = r"(?:\s*+[\[({<]\s*(?:at|@|ät|arroba|arobase)\s*[\])}>]\s*+|\s+(?:at|arroba|arobase)\s+|[\x20]?@[\x20]?|&#64;|&commat;)"
+_DOT = r"(?:\s*+[\[({<]\s*(?:dot|\.|punkt|punto|point)\s*[\])}>]\s*+|\s+(?:dot|punkt|punto|point)\s+|[\x20]\.[\x20]|\.|&#46;|&period;)"
 _HARD = re.compile(r"(?i)[\[({<]\s*(?:at|@|ät|arroba|arobase|dot|\.|punkt|punto|point)\s*[\])}>]")
 ADDRESS = re.compile(rf"(?i)(?<![A-Za-z0-9._%+-])([A-Za-z0-9_%+-]++(?:{_DOT}[A-Za-z0-9_%+-]++)*?)({_AT})([A-Za-z0-9-]++(?:{_DOT}[A-Za-z0-9-]++)++)")
 NUMBERS = re.compile(rf"(?i)(?<![0-9])[0-9]{{1,3}}+(?:{_DOT}[0-9]{{1,3}}+){{3}}+(?![0-9])")
 DOT = re.compile(r"(?i)" + _DOT)
-SIGN_TRIGGER = re.compile(r"(?i)[\[({<]\s*(?:at|@|ät|arroba|arobase|dot|\.|punkt|punto|point)\s*[\])}>]|\s(?:dot|punkt|punto|point)\s")
+SIGN_TRIGGER = re.compile(r"(?i)[\[({<]\s*(?:at|@|ät|arroba|arobase|dot|\.|punkt|punto|point)\s*[\])}>]|\s(?:dot|punkt|punto|point|@|\.)\s|&#(?:64|46);|&(?:commat|period);|\s(?:at|arroba|arobase)\s+[a-z0-9-]+\.[a-z0-9]")
 
 
 # ---------------------------------------------------------------- plain identifiers
@@ -189,8 +191,9 @@ def digits_from_words(text: str) -> Rewrite | None:
     for m in DIGIT_RUN.finditer(text):
         words = _WORD_AT.findall(m[0])
         if len(words) >= 2:
-            plus = "+" if m[0][:4].lower() == "plus" else ""
-            edits.append((m.start(), m.end(), plus + "".join(_DIGIT_OF.get(w.lower(), ".") for w in words)))
+            plus = "+" if m[0][:1] == "+" or m[0][:4].lower() == "plus" else ""
+            times = {"double": 2, "triple": 3}
+            edits.append((m.start(), m.end(), plus + "".join(_DIGIT_OF[w.lower()] * times.get(n.lower(), 1) if w else "." for n, w in words)))
     return Rewrite(text, edits) if edits else None
 
 
@@ -212,7 +215,9 @@ def signs_from_words(text: str) -> Rewrite | None:
     for m in ADDRESS.finditer(text):
         last = re.split(r"[^A-Za-z0-9-]+", m[3])[-1].lower()
         bare = m[2].strip().lower() == "at" and re.search(r"(?i)\s(?:point|punto)\s", m[3])
-        if last in ENDINGS and not bare or last.isalpha() and _HARD.search(m[0]):
+        # A word at a site ("met at example.com") is no address; "jane.19 at example.com" is.
+        site = m[2].strip().lower() in ("at", "arroba", "arobase") and not re.search(r"\s", m[3]) and not re.search(r"[._+0-9-]", m[1])
+        if last in ENDINGS and not bare and not site or last.isalpha() and _HARD.search(m[0]):
             dots(*m.span(1))
             if m[2] != "@":
                 edits.append((*m.span(2), "@"))
