@@ -1,7 +1,7 @@
 """Document fingerprints as invertible Bloom lookup sketches, in DataFrame functions only.
 
-A text's paragraphs (lines, cut further every ``PIECE`` code points) are hashed
-to 64-bit digests. A sketch has three tables of ``SLOTS`` cells; a digest is
+A text's paragraphs (lines, cut further every ``PIECE`` code points, in short
+texts every ``FINE`` ones too) are hashed to 64-bit digests. A sketch has three tables of ``SLOTS`` cells; a digest is
 added to one cell of each: cells count digests, and xor digests and digests of
 digests. Sketches of two versions subtract cell by cell, which leaves only the
 paragraphs that differ, and peeling recovers these: a cell that holds one digest
@@ -42,6 +42,7 @@ from pyspark.sql import functions as F
 from skewroute.llm.common import materialize
 
 PIECE = 384
+SHORT, FINE = 768, 64  # texts under SHORT code points also count in pieces of FINE
 SLOTS = 8  # a power of two
 TABLES = 3
 ROUNDS = 4
@@ -58,7 +59,10 @@ def _let(value: Column, body: Callable[[Column], Column]) -> Column:
 
 def paragraph_digests(text: Column) -> Column:
     """Distinct digests of the paragraphs of a text."""
-    pieces = F.regexp_extract_all(F.coalesce(text, F.lit("")), F.lit(rf"[^\n]{{1,{PIECE}}}"), F.lit(0))
+    text = F.coalesce(text, F.lit(""))
+    cut = lambda n: F.regexp_extract_all(text, F.lit(rf"[^\n]{{1,{n}}}"), F.lit(0))
+    # A short text may be one piece, which any edit would change as a whole.
+    pieces = F.when(F.char_length(text) < SHORT, F.concat(cut(PIECE), cut(FINE))).otherwise(cut(PIECE))
     return F.array_distinct(F.transform(pieces, lambda p: F.xxhash64(p)))
 
 

@@ -209,6 +209,12 @@ def test_plain_identifiers_match_the_patterns():
         ("ip one nine two dot one six eight dot zero dot one", [("ip", "one nine two dot one six eight dot zero dot one")]),
         ("uѕer​@exаmple.com", [("email", "uѕer​@exаmple.com")]),
         ("+１ (555) 123-4567", [("phone", "+１ (555) 123-4567")]),
+        ("call +one five five five zero one double two three four now", [("phone", "+one five five five zero one double two three four")]),
+        ("call + one five five five zero one two three four now", [("phone", "+ one five five five zero one two three four")]),
+        ("write to jane.19 at mail5.example.com today", [("email", "jane.19 at mail5.example.com")]),
+        ("jane.19&#64;mail5&#46;example&#46;com", [("email", "jane.19&#64;mail5&#46;example&#46;com")]),
+        ("jane.19 @ mail5 . example . com", [("email", "jane.19 @ mail5 . example . com")]),
+        ("we met at example.com and left. At last. The end", []),
         ("192[.]168(.)1 [dot] 1", [("ip", "192[.]168(.)1 [dot] 1")]),
         ("we arrive at this point in time, at the dot", []),
         ("a@b.c", [("email", "a@b.c")]),
@@ -471,7 +477,8 @@ def test_arc_parsing():
 # ---------------------------------------------------------------- 10
 
 def pieces_of(t):
-    return {x[i : i + iblt.PIECE] for x in t.split("\n") for i in range(0, len(x), iblt.PIECE)}
+    sizes = [iblt.PIECE] + [iblt.FINE] * (len(t) < iblt.SHORT)
+    return {x[i : i + n] for n in sizes for x in t.split("\n") for i in range(0, len(x), n)}
 
 
 def alike(a, b):
