@@ -43,10 +43,11 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from skewroute.llm.bitmaps import NO_ID, Bitmap, blocks, key_bitmap, merged
-from skewroute.llm.common import fresh, materialize
+from skewroute.llm.common import WORD, fresh, materialize
 from skewroute.llm.components import components
 from skewroute.llm.textkernels import mix64, shingles, text_blocks, words
 
@@ -124,7 +125,7 @@ def count_sketch(texts: DataFrame, n: int) -> np.ndarray:
 
 
 def describe(texts: DataFrame, sketch: np.ndarray, n: int, percent: int) -> DataFrame:
-    """(id, cls, n, prefix): the prefix is given once a task for each class."""
+    """(id, tag, cls, n, prefix) of rows (id, text, tag): the prefix is given once a task for each class."""
     counts = texts.sparkSession.sparkContext.broadcast(np.minimum(sketch, 2**32 - 1).astype(np.uint32))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -152,11 +153,11 @@ def describe(texts: DataFrame, sketch: np.ndarray, n: int, percent: int) -> Data
                 cut = np.concatenate([[0], np.cumsum(np.concatenate(lengths))]) if lengths else np.zeros(1)
                 flat = np.concatenate(prefix).view(np.int64) if prefix else np.zeros(0, np.int64)
                 yield pa.RecordBatch.from_arrays([
-                    part.column(0), pa.array(np.concatenate(cls).view(np.int64)), pa.array(np.concatenate(sizes)),
+                    part.column(0), part.column(2), pa.array(np.concatenate(cls).view(np.int64)), pa.array(np.concatenate(sizes)),
                     pa.ListArray.from_arrays(pa.array(cut.astype(np.int32)), pa.array(flat)),
-                ], ["id", "cls", "n", "prefix"])
+                ], ["id", "tag", "cls", "n", "prefix"])
 
-    return texts.mapInArrow(run, "id bigint, cls bigint, n bigint, prefix array<bigint>")
+    return texts.mapInArrow(run, "id bigint, tag bigint, cls bigint, n bigint, prefix array<bigint>")
 
 
 def listed_sets(texts: DataFrame, bitmap: Bitmap, n: int) -> DataFrame:
@@ -377,18 +378,20 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int, few: bool = False)
     return pairs.join(right, "b").join(left, "a").select("a", "b", "x", "y").mapInArrow(run, "u bigint, v bigint")
 
 
-def jaccard_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85) -> DataFrame:
-    """(doc_id, n_shingles, component_id, class_id) of every row of ``docs``."""
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    sketch = count_sketch(texts, words)
+def _classified(docs: DataFrame, id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
+    """(id, tag, cls, n, root, class_id, component_id) of each row; root names its component, tag its text."""
+    text = F.col(text_col).cast("string")
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), text.alias("text"), F.xxhash64(text).alias("tag"))
+    plain = texts.select("id", "text")
+    sketch = count_sketch(plain, words)
     told = materialize(describe(texts, sketch, words, percent), "jaccard-docs")
-    light = told.select("id", "cls", "n")
+    light = told.select("id", "tag", "cls", "n")
     entries = told.select("cls", "n", F.posexplode("prefix").alias("pos", "tok")).select("tok", "cls", "n", "pos")
     entries = entries.repartition("tok").sortWithinPartitions("tok", "cls")
     lists = materialize(lists_of(entries, percent), "jaccard-lists")
     # One row of each listed class gives its set.
     owners = light.join(lists.select("cls").distinct(), "cls").groupBy("cls").agg(F.min("id").alias("id"))
-    sets = materialize(listed_sets(texts, key_bitmap(owners.select("id")), words), "jaccard-sets")
+    sets = materialize(listed_sets(plain, key_bitmap(owners.select("id")), words), "jaccard-sets")
     members = lists.join(sets.select("cls", "n", "sig"), "cls")
 
     def sorted_members(df: DataFrame) -> DataFrame:
@@ -404,22 +407,34 @@ def jaccard_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
         roots = materialize(components(links.union(more)), "jaccard-roots")
     named = light.join(roots.withColumnRenamed("node", "cls"), "cls", "left")
     named = named.withColumn("root", F.when(F.col("n") > 0, F.coalesce("root", "cls")))
-    per = named.where("n > 0").groupBy("root", "cls").agg(F.min("id").alias("class_id"))
-    per = materialize(per, "jaccard-classes")
+    per = materialize(named.where("n > 0").groupBy("root", "cls").agg(F.min("id").alias("class_id")), "jaccard-classes")
     whole = per.groupBy("root").agg(F.min("class_id").alias("component_id"))
-    label = per.join(whole, "root").select("cls", "class_id", "component_id")
-    own = light.join(label, "cls", "left")
+    label = per.join(whole, "root").select("cls", "root", "class_id", "component_id")
+    return light.join(label, "cls", "left")
+
+
+def jaccard_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85) -> DataFrame:
+    """(doc_id, n_shingles, component_id, class_id) of every row of ``docs``."""
+    own = _classified(docs, id_col, text_col, words, percent)
     pick = lambda c: F.when(F.col("n") > 0, F.col(c)).otherwise(F.col("id"))
     return own.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), pick("component_id").alias("component_id"), pick("class_id").alias("class_id"))
 
 
 def keep_one(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = 5, percent: int = 80) -> DataFrame:
-    """``docs`` with one row of each component: that of its smallest id (ties: the smallest text hash)."""
-    classes = jaccard_classes(docs, id_col=id_col, text_col=text_col, words=words, percent=percent)
-    keep = classes.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("kept")).distinct()
-    (kept, order) = fresh(docs, "kept", "order")
-    found = docs.join(keep.withColumnRenamed("kept", kept), F.col(id_col).eqNullSafe(F.col(kept)), "left_semi")
-    from pyspark.sql import Window as W
-
-    again = W.partitionBy(id_col).orderBy(F.xxhash64(text_col))
-    return found.withColumn(order, F.row_number().over(again)).where(F.col(order) == 1).select(*docs.columns)
+    """``docs`` with one row of each component: that of its smallest id (null last), ties by the text's hash.
+
+    Rows without words are in no group and all stay. Rows that repeat id and text
+    are one group.
+    """
+    rows = materialize(_classified(docs, id_col, text_col, words, percent), "jaccard-rows").where("n > 0")
+    best = F.min(F.struct(F.col("id").isNull().alias("none"), "id", "tag")).alias("b")
+    chosen = rows.groupBy("root").agg(best).select("b.id", "b.tag")
+    id_, tag, hit, order = fresh(docs, "kept_id", "kept_tag", "kept_hit", "kept_order")
+    chosen = chosen.select(F.col("id").alias(id_), F.col("tag").alias(tag), F.lit(True).alias(hit))
+    text = F.col(text_col).cast("string")
+    found = docs.join(chosen, F.col(id_col).cast("long").eqNullSafe(F.col(id_)) & (F.xxhash64(text) == F.col(tag)), "left")
+    found = found.where(F.col(hit) | ~F.coalesce(text, F.lit("")).rlike(WORD))
+    if rows.groupBy("id", "tag").count().where("count > 1").limit(1).count():
+        again = F.row_number().over(W.partitionBy(id_, tag, hit).orderBy(F.lit(0)))
+        found = found.withColumn(order, F.when(F.col(hit), again).otherwise(1)).where(F.col(order) == 1)
+    return found.select(*docs.columns)

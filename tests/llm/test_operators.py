@@ -281,10 +281,19 @@ def test_jaccard_chains_and_clouds(spark, seed):
     assert got == brute_components(rows, 4, 85)
 
 
+def test_keep_one_of_rows_without_ids(spark):
+    rng = random.Random(8)
+    texts = [prose(rng, 30) for _ in range(3)]
+    rows = [(None, texts[0]), (None, texts[1]), (None, texts[1]), (3, texts[2]), (3, texts[0] + " x"), (None, texts[2]), (None, ""), (None, None), (4, " ")]
+    got = Counter(tuple(r) for r in jaccard.keep_one(spark.createDataFrame(rows, "doc_id long, text string"), words=5, percent=80).collect())
+    assert got == Counter([(None, texts[1]), (3, texts[2]), (3, texts[0] + " x"), (None, ""), (None, None), (4, " ")])
+    assert jaccard.keep_one(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
 def test_keep_one(docs):
     kept = jaccard.keep_one(clash(docs), words=5, percent=80)
     ids = Counter(r["doc_id"] for r in kept.collect())
-    assert max(ids.values()) == 1 and 5 not in ids and 6 not in ids and 4 in ids and 0 in ids
+    assert max(n for i, n in ids.items() if i is not None) == 1 and 5 not in ids and 6 not in ids and 4 in ids and 0 in ids
     assert kept.columns == clash(docs).columns
 
 
