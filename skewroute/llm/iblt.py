@@ -42,7 +42,7 @@ from pyspark.sql import functions as F
 from skewroute.llm.common import materialize
 
 PIECE = 384
-SHORT, FINE = 768, 64  # texts under SHORT code points also count in pieces of FINE
+SHORT, FINE = 768, 96  # texts under SHORT code points also count in pieces of FINE
 SLOTS = 8  # a power of two
 TABLES = 3
 ROUNDS = 4
