@@ -18,7 +18,8 @@ connected component of each document; no similar pair is lost.
    of a list that pass, first a spanning forest is verified; what it connects
    needs no further look. Then every passing pair between different components
    is verified, once, whatever the number of lists it is in. A group of n near
-   copies thus costs about n verifications instead of n^2.
+   copies thus costs about n verifications instead of n^2. Long lists are split
+   into squares of colours, so that no task gets one whole.
 
 Shingles are 64-bit hashes and a class is known by the 64-bit digest of its
 set: a collision among them is the only way to a wrong answer.
@@ -53,6 +54,7 @@ from skewroute.llm.textkernels import mix64, shingles, text_blocks, words
 
 SKETCH_BITS = 20
 CHUNK = 2048
+SPLIT = 1024  # members of a list that one task compares with as many others
 MAX_SIGNATURE_BITS = 1 << 16
 
 
@@ -247,6 +249,18 @@ def lists_of(sorted_rows: DataFrame, percent: int) -> DataFrame:
     return sorted_rows.mapInArrow(run, "list bigint, cls bigint").distinct()
 
 
+def spread(lists: DataFrame, split: int = SPLIT) -> DataFrame:
+    """(list, lo, hi, color, cls): long lists as squares of colours, so that no task gets a whole one.
+
+    A list of m members has c = ceil(m / split) colours; a member goes to the c
+    squares of its colour, and each pair of members meets in one square.
+    """
+    size = lists.groupBy("list").agg(F.ceil(F.count(F.lit(1)) / split).alias("c"))
+    rows = lists.join(size, "list").withColumn("color", F.pmod(F.xxhash64("cls"), F.col("c")))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("c") - 1)))
+    return rows.select("list", F.least("color", "other").alias("lo"), F.greatest("color", "other").alias("hi"), "color", "cls")
+
+
 def passing(n1, s1, n2, s2, percent: int) -> np.ndarray:
     """Which pairs may link by length and by the parity bitmaps, as a matrix."""
     a, b = n1[:, None], n2[None]
@@ -280,14 +294,15 @@ def _matrix_of(sigs: list[bytes]) -> np.ndarray:
 
 
 def candidate_pairs(members: DataFrame, percent: int, by_component: bool) -> DataFrame:
-    """(a, b) to verify, from rows (list, cls, n, sig[, root]) sorted by list and size.
+    """(a, b) to verify, from rows (list, lo, hi, color, cls, n, sig[, root]) sorted by square and size.
 
     Without components, a spanning forest of each list's passing pairs; with
     them, all passing pairs between different components. Long lists are
     compared in square chunks.
     """
 
-    def pairs(cls, n, sigs, root) -> Iterator[tuple[int, int]]:
+    def pairs(cls, n, sigs, root, color) -> Iterator[tuple[int, int]]:
+        mixed = color.min() != color.max()  # a square of two colours: only pairs across belong to it
         for i in range(0, len(cls), CHUNK):
             for j in range(i, len(cls), CHUNK):
                 x, y = slice(i, i + CHUNK), slice(j, j + CHUNK)
@@ -299,6 +314,8 @@ def candidate_pairs(members: DataFrame, percent: int, by_component: bool) -> Dat
                 k = len(n[x])
                 s1, s2 = both[:k], both[k:] if j > i else both
                 ok = passing(n[x], s1, n[y], s2, percent)
+                if mixed:
+                    ok &= color[x][:, None] != color[y][None]
                 if root is not None:
                     ok &= root[x][:, None] != root[y][None]
                     if j == i:
@@ -315,19 +332,27 @@ def candidate_pairs(members: DataFrame, percent: int, by_component: bool) -> Dat
                     here = np.concatenate([cls[x], cls[y]])
                     yield from ((int(here[u]), int(here[v])) for u, v in forest(square))
 
+    def squares(t: pa.Table) -> np.ndarray:
+        k = [np.asarray(t.column(c)) for c in ("list", "lo", "hi")]
+        new = np.zeros(len(k[0]), np.int64)
+        for x in k:
+            new[1:] |= x[1:] != x[:-1]
+        return np.cumsum(new)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         done: set[tuple[int, int]] = set()
         held: list[pa.RecordBatch] = []
 
         def work(t: pa.Table) -> Iterator[pa.RecordBatch]:
-            key = np.asarray(t.column("list"))
+            key = squares(t)
+            color = np.asarray(t.column("color"))
             cls, n = np.asarray(t.column("cls")), np.asarray(t.column("n"))
             sigs = t.column("sig").to_pylist()
             root = np.asarray(t.column("root")) if by_component else None
             found: list[tuple[int, int]] = []
             cut = _group_edges(key)
             for lo, hi in zip(cut[:-1], cut[1:], strict=True):
-                for a, b in pairs(cls[lo:hi], n[lo:hi], sigs[lo:hi], None if root is None else root[lo:hi]):
+                for a, b in pairs(cls[lo:hi], n[lo:hi], sigs[lo:hi], None if root is None else root[lo:hi], color[lo:hi]):
                     p = (a, b) if a < b else (b, a)
                     if p not in done:
                         done.add(p)
@@ -340,8 +365,7 @@ def candidate_pairs(members: DataFrame, percent: int, by_component: bool) -> Dat
                 continue
             held.append(b)
             t = pa.Table.from_batches(held)
-            key = np.asarray(t.column("list"))
-            last = int(np.searchsorted(key, key[-1]))
+            last = int(_group_edges(squares(t))[-2])  # the last square may go on
             if last:
                 yield from work(t.slice(0, last))
                 held = t.slice(last).combine_chunks().to_batches()
@@ -392,16 +416,16 @@ def _classified(docs: DataFrame, id_col: str, text_col: str, words: int, percent
     # One row of each listed class gives its set.
     owners = light.join(lists.select("cls").distinct(), "cls").groupBy("cls").agg(F.min("id").alias("id"))
     sets = materialize(listed_sets(plain, key_bitmap(owners.select("id")), words), "jaccard-sets")
-    members = lists.join(sets.select("cls", "n", "sig"), "cls")
+    members = spread(lists).join(sets.select("cls", "n", "sig"), "cls")
 
     def sorted_members(df: DataFrame) -> DataFrame:
-        return df.repartition("list").sortWithinPartitions("list", "n", "cls")
+        return df.repartition("list", "lo", "hi").sortWithinPartitions("list", "lo", "hi", "n", "cls")
 
-    first = candidate_pairs(sorted_members(members.select("list", "cls", "n", "sig")), percent, by_component=False)
+    first = candidate_pairs(sorted_members(members.select("list", "lo", "hi", "color", "cls", "n", "sig")), percent, by_component=False)
     links = materialize(verified(first, sets, percent), "jaccard-links")
     roots = materialize(components(links), "jaccard-roots")
     labelled = members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
-    second = candidate_pairs(sorted_members(labelled.select("list", "cls", "n", "sig", "root")), percent, by_component=True)
+    second = candidate_pairs(sorted_members(labelled.select("list", "lo", "hi", "color", "cls", "n", "sig", "root")), percent, by_component=True)
     more = materialize(verified(second, sets, percent, few=True), "jaccard-links")
     if more.limit(1).count():
         roots = materialize(components(links.union(more)), "jaccard-roots")

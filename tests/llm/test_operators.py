@@ -265,8 +265,9 @@ def test_jaccard_classes(docs, none):
     assert jaccard.jaccard_classes(none).count() == 0
 
 
-@pytest.mark.parametrize("seed", [1, 2])
-def test_jaccard_chains_and_clouds(spark, seed):
+@pytest.mark.parametrize(("seed", "split"), [(1, 1024), (2, 1024), (3, 7)])
+def test_jaccard_chains_and_clouds(spark, monkeypatch, seed, split):
+    monkeypatch.setattr(jaccard.spread, "__defaults__", (split,))
     rng = random.Random(seed)
     base = prose(rng, 90).split()
     rows = []
