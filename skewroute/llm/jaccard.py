@@ -21,8 +21,9 @@ connected component of each document; no similar pair is lost.
    copies thus costs about n verifications instead of n^2. Long lists are split
    into squares of colours, so that no task gets one whole.
 
-Shingles are 64-bit hashes and a class is known by the 64-bit digest of its
-set: a collision among them is the only way to a wrong answer.
+Shingles are 64-bit hashes (48 bits of them are compared when a pair of sets is
+verified) and a class is known by the 64-bit digest of its set: a collision
+among them is the only way to a wrong answer.
 
 Defined results: a document without words (or with null text) has no shingles,
 a null class and component of its own (its doc_id); one with fewer words than
@@ -52,7 +53,7 @@ from skewroute.llm.common import WORD, fresh, materialize
 from skewroute.llm.components import components
 from skewroute.llm.textkernels import mix64, shingles, text_blocks, words
 
-SKETCH_BITS = 20
+SKETCH_BITS = 19
 CHUNK = 2048
 SPLIT = 1024  # members of a list that one task compares with as many others
 MAX_SIGNATURE_BITS = 1 << 16
@@ -100,6 +101,26 @@ def signature(s: np.ndarray) -> bytes:
     return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
 
 
+def packed_set(s: np.ndarray) -> bytes:
+    """The low 48 bits of each hash; a pair of sets rarely has two that agree in them by chance."""
+    return np.ascontiguousarray(s.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6]).tobytes()
+
+
+def unpacked_set(b) -> np.ndarray:
+    """A packed set as numbers."""
+    raw = np.frombuffer(b, dtype=np.uint8).reshape(-1, 6)
+    wide = np.zeros((len(raw), 8), np.uint8)
+    wide[:, :6] = raw
+    return wide.view("<u8").ravel()
+
+
+def shared_size(a: np.ndarray, b: np.ndarray) -> int:
+    """Numbers that two sets have in common."""
+    both = np.concatenate([a, b])
+    both.sort()
+    return int((both[1:] == both[:-1]).sum())
+
+
 def folded(sig: bytes, size: int) -> np.ndarray:
     """A signature at a smaller size: halves of a parity bitmap add up."""
     x = np.frombuffer(sig, dtype=np.uint64)
@@ -179,7 +200,7 @@ def listed_sets(texts: DataFrame, bitmap: Bitmap, n: int) -> DataFrame:
                         if (c := int(d[i])) not in seen:
                             seen.add(c)
                             s = sets[end[i] - size[i] : end[i]]
-                            out.append((d[i : i + 1].view(np.int64)[0], size[i], signature(s), s.tobytes()))
+                            out.append((d[i : i + 1].view(np.int64)[0], size[i], signature(s), packed_set(s)))
                 if out:
                     c, m, g, s = zip(*out, strict=True)
                     yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()), pa.array(m, pa.int64()), pa.array(g, pa.binary()), pa.array(s, pa.binary())], ["cls", "n", "sig", "members"])
@@ -393,8 +414,8 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int, few: bool = False)
         for b in batches:
             keep = []
             for x, y in zip(b.column(2), b.column(3), strict=True):
-                p, q = (np.frombuffer(v.as_buffer(), dtype=np.uint64) for v in (x, y))
-                shared = len(p) + len(q) - len(np.union1d(p, q))
+                p, q = (unpacked_set(v.as_buffer()) for v in (x, y))
+                shared = shared_size(p, q)
                 keep.append(100 * shared >= percent * (len(p) + len(q) - shared))
             mask = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([b.column(0).filter(mask), b.column(1).filter(mask)], ["u", "v"])
