@@ -87,9 +87,29 @@ def word_counts(texts: DataFrame) -> DataFrame:
     return texts.select("text").mapInArrow(count, "h bigint, n bigint").groupBy("h").agg(F.sum("n").alias("n"))
 
 
+def most_frequent(counts: DataFrame, k: int, partitions: int) -> DataFrame:
+    """The k rows (h, n) with the largest n, ties by h: heads of partitions in a tree, so that few ever meet."""
+
+    def heads(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        h, n = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        for b in batches:
+            h, n = (np.concatenate([x, np.asarray(c)]) for x, c in zip((h, n), b.columns, strict=True))
+            if len(h) > 4 * k:
+                best = np.lexsort((h, -n))[:k]
+                h, n = h[best], n[best]
+        best = np.lexsort((h, -n))[:k]
+        yield pa.RecordBatch.from_arrays([pa.array(h[best]), pa.array(n[best])], ["h", "n"])
+
+    while partitions > 16:
+        partitions = max(16, partitions // 16)
+        counts = counts.mapInArrow(heads, "h bigint, n bigint").repartition(partitions)
+    return counts.orderBy(F.col("n").desc(), "h").limit(k)
+
+
 def vocabulary(texts: DataFrame) -> np.ndarray:
     """Sorted hashes of the most frequent words; at most TOKENS - RARE."""
-    top = word_counts(texts).orderBy(F.col("n").desc(), "h").limit(TOKENS - RARE).select("h").collect()
+    dealt = int(texts.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    top = most_frequent(word_counts(texts), TOKENS - RARE, dealt).select("h").collect()
     return np.sort(np.array([r[0] for r in top], dtype=np.int64).view(np.uint64))
 
 

@@ -91,6 +91,15 @@ def test_masked_training_beats_chance(spark, small):
     assert trained > fresh
 
 
+def test_most_frequent_in_a_tree(spark):
+    rng = random.Random(1)
+    rows = [(i, rng.randrange(40)) for i in range(3000)]
+    df = spark.createDataFrame(rows, "h long, n long").repartition(70)
+    got = [tuple(r) for r in maskedlm.most_frequent(df, 25, 70).collect()]
+    assert got == sorted(rows, key=lambda x: (-x[1], x[0]))[:25]
+    assert maskedlm.most_frequent(df.limit(0), 25, 70).count() == 0
+
+
 # ---------------------------------------------------------------- 2
 
 def brute_knn(rows, k=5):
