@@ -8,11 +8,10 @@ given both sides.
 
 Tokens are the most frequent words of the whole corpus, counted over all
 documents; rarer words fall into hashed classes of their own, so that every
-word is scored and probabilities sum to one. Training sees every document in
-full: of each, the positions that a hash picks (1 in ``MASK_EVERY``) are masked
-and predicted. Tasks run stochastic gradient steps over their part from common
-parameters, and the results are averaged by the number of positions, for
-``ROUNDS`` rounds; what is sent grows with the number of tasks, that is, with the
+word is scored and probabilities sum to one. Training predicts every position
+of every document once: a hash deals the positions to the ``ROUNDS`` rounds. In
+each, tasks run stochastic gradient steps over their part from common parameters,
+and the results are averaged by the number of positions; what is sent grows with the number of tasks, that is, with the
 corpus, but what the driver gets has the model's fixed size.
 
 Defined results: null and empty texts, and texts without words, have no tokens,
@@ -44,7 +43,6 @@ RARE = 256  # classes of rarer words
 PAD = TOKENS
 WIDTH = 12
 HIDDEN = 32
-MASK_EVERY = 32
 BATCH = 2048
 ROUNDS = 2
 RATE = 0.01
@@ -159,6 +157,17 @@ def shaped(x: np.ndarray) -> dict[str, np.ndarray]:
     return out
 
 
+def positions_of_round(h: np.ndarray, counts: np.ndarray, r: int, rounds: int) -> np.ndarray:
+    """The positions that round ``r`` predicts; each position is in one round, whatever block its text lies in."""
+    place = np.arange(len(h)) - np.repeat(np.cumsum(counts) - counts, counts)
+    return np.flatnonzero(mix64(place.astype(np.uint64) + h) % np.uint64(rounds) == r)
+
+
+def _softmax(z: np.ndarray) -> np.ndarray:
+    z = np.exp(z - z.max(1, keepdims=True))
+    return z / z.sum(1, keepdims=True)
+
+
 def _log_softmax(z: np.ndarray) -> np.ndarray:
     z = z - z.max(1, keepdims=True)
     return z - np.log(np.exp(z).sum(1, keepdims=True))
@@ -203,7 +212,7 @@ def distribution(p: dict, around: np.ndarray) -> np.ndarray:
 
 
 class Trainer:
-    """Adagrad on batches of masked positions."""
+    """Adagrad on batches of positions."""
 
     def __init__(self, p: dict[str, np.ndarray]):
         self.p = {k: v.copy() for k, v in p.items()}
@@ -219,19 +228,19 @@ class Trainer:
         x = p["vec"][around].reshape(n, -1)
         h = np.tanh(x @ p["w1"] + p["b1"])
         group, place, at = token // PARTS, token % PARTS, np.arange(n)
-        dg = np.exp(_log_softmax(h @ p["wg"] + p["bg"]))
+        dg = _softmax(h @ p["wg"] + p["bg"])
         dg[at, group] -= 1
-        dp = np.exp(_log_softmax(h @ p["wp"] + p["bp"][group]))
+        dp = _softmax(h @ p["wp"] + p["bp"][group])
         dp[at, place] -= 1
         dg /= n
         dp /= n
         dh = (dg @ p["wg"].T + dp @ p["wp"].T) * (1 - h * h)
         dx = (dh @ p["w1"].T).reshape(-1, WIDTH)
-        gbp = np.zeros_like(p["bp"])
-        np.add.at(gbp, group, dp)
-        rows, inv = np.unique(around, return_inverse=True)
-        gv = np.zeros((len(rows), WIDTH), np.float32)
-        np.add.at(gv, inv.ravel(), dx)
+        gbp = (np.arange(PARTS)[:, None] == group).astype(np.float32) @ dp
+        order = np.argsort(around.ravel(), kind="stable")
+        near = around.ravel()[order]
+        first = np.flatnonzero(np.append(True, near[1:] != near[:-1]))
+        rows, gv = near[first], np.add.reduceat(dx[order], first)
         self._step("wg", h.T @ dg)
         self._step("bg", dg.sum(0))
         self._step("wp", h.T @ dp)
@@ -267,15 +276,17 @@ def train(docs: DataFrame, text_col: str = "text", rounds: int = ROUNDS, seed: i
             for b in batches:
                 for _, counts, h in words(b.column(0), lower=True):
                     ids = token_ids(h, known)
-                    pick = np.flatnonzero(mix64(np.arange(len(h), dtype=np.uint64) + h + np.uint64(r)) % np.uint64(MASK_EVERY) == 0)
-                    held.append((windows(ids, counts, pick), ids[pick]))
-                    size += len(pick)
-                    if size >= 16 * BATCH:
-                        around, token = (np.concatenate(x) for x in zip(*held, strict=True))
-                        order = np.random.default_rng(size + r).permutation(len(token))
-                        for lo in range(0, len(order), BATCH):
-                            t.batch(around[order[lo : lo + BATCH]], token[order[lo : lo + BATCH]])
-                        held, size = [], 0
+                    every = positions_of_round(h, counts, r, rounds)
+                    for some in range(0, len(every), 1 << 20):
+                        pick = every[some : some + (1 << 20)]
+                        held.append((windows(ids, counts, pick), ids[pick]))
+                        size += len(pick)
+                        if size >= 16 * BATCH:
+                            around, token = (np.concatenate(x) for x in zip(*held, strict=True))
+                            order = np.random.default_rng(size + r).permutation(len(token))
+                            for lo in range(0, len(order), BATCH):
+                                t.batch(around[order[lo : lo + BATCH]], token[order[lo : lo + BATCH]])
+                            held, size = [], 0
             if size:
                 around, token = (np.concatenate(x) for x in zip(*held, strict=True))
                 for lo in range(0, len(token), BATCH):

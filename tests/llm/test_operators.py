@@ -91,6 +91,23 @@ def test_masked_training_beats_chance(spark, small):
     assert trained > fresh
 
 
+def test_masked_training_predicts_every_position(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    counts = np.array([1, 0, 7, 1, 30, 2])
+    h = rng.integers(0, 2**63, counts.sum()).astype(np.uint64)
+    for rounds in (1, 2, 3):
+        met = np.concatenate([maskedlm.positions_of_round(h, counts, r, rounds) for r in range(rounds)])
+        assert sorted(met) == list(range(len(h)))
+    # Whole training: with texts of one and two words, each word is a target once.
+    sizes = spark.createDataFrame([(i, f"w{i}" + f" v{i}" * (i % 2)) for i in range(40)], "doc_id long, text string")
+    kept = []
+    add = maskedlm.merged
+    monkeypatch.setattr(maskedlm, "merged", lambda *a: kept.append(add(*a)) or kept[-1])
+    maskedlm.train(sizes)
+    n = sum(int(np.prod(x)) for x in maskedlm._SHAPES.values())
+    assert sum(x[n] for x in kept if len(x)) == 60
+
+
 def test_most_frequent_in_a_tree(spark):
     rng = random.Random(1)
     rows = [(i, rng.randrange(40)) for i in range(3000)]
