@@ -108,6 +108,39 @@ def test_masked_training_predicts_every_position(spark, monkeypatch):
     assert sum(x[n] for x in kept if len(x)) == 60
 
 
+def test_masked_rare_words_have_shares_of_their_class(spark):
+    """Texts of unseen words, of words counted once and of rare real words, in this order of scores."""
+    common_words = [f"c{i}" for i in range(maskedlm.TOKENS - maskedlm.RARE)]
+    real = [f"real{i}" for i in range(400)]
+    junk = [f"junk{i}" for i in range(400)]
+    rows = [(i, " ".join(common_words)) for i in range(8)] + [(10 + i, " ".join(real)) for i in range(6)] + [(20, " ".join(junk))]
+    train = spark.createDataFrame(rows, "doc_id long, text string")
+    asked = spark.createDataFrame([(1, " ".join(real)), (2, " ".join(junk)), (3, " ".join(f"new{i}" for i in range(400))), (4, ""), (5, "c1 c2 real1 " + "new0 " * 3), (5, None)], "doc_id long, text string")
+    vocab, p = model = maskedlm.train(train)
+    got = {(r["doc_id"], r["n_tokens"]): r for r in maskedlm.score(asked, model).collect()}
+    mean = {k: r["mean_log_likelihood"] for k, r in got.items()}
+    assert mean[2, 400] < mean[1, 400] - 1 and mean[3, 400] < mean[2, 400] - 10
+    assert len(got) == 6 and mean[4, 0] is None and mean[5, 0] is None and mean[5, 6] is not None
+    # Against one pass over the counts; a class's words and its unseen rest make one.
+    assert vocab.words.sum() == 400 * 7 and vocab.different.sum() == 800
+    n = {r["h"]: r["n"] for r in vocab.counts.collect()}
+    left = {h: c for h, c in n.items() if h not in set(vocab.known.view(np.int64).tolist())}
+    shares = np.exp(maskedlm.log_in_class(np.array(list(left)), np.array(list(left.values())), vocab.words, vocab.different))
+    rest = np.exp(maskedlm.log_in_class(np.arange(maskedlm.RARE), np.zeros(maskedlm.RARE, np.int64), vocab.words, vocab.different)) * 2.0**56
+    per_class = np.bincount(np.array(list(left)) & (maskedlm.RARE - 1), weights=shares, minlength=maskedlm.RARE) + rest
+    assert np.allclose(per_class, 1)
+    import pyarrow as pa
+
+    for i, text in ((1, " ".join(real)), (5, "c1 c2 real1 " + "new0 " * 3)):
+        (_, counts, h), = maskedlm.words(pa.array([text]), True)
+        ids = maskedlm.token_ids(h, vocab)
+        total = maskedlm.log_probability(p, maskedlm.windows(ids, counts), ids).sum()
+        for x, t in zip(h.view(np.int64).tolist(), ids, strict=True):
+            if t >= maskedlm.TOKENS - maskedlm.RARE:
+                total += maskedlm.log_in_class(np.array([x]), np.array([n.get(x, 0)]), vocab.words, vocab.different)[0]
+        assert abs(total - got[i, len(ids)]["log_likelihood"]) < 1e-6 * abs(total)
+
+
 def test_most_frequent_in_a_tree(spark):
     rng = random.Random(1)
     rows = [(i, rng.randrange(40)) for i in range(3000)]
