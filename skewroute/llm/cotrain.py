@@ -3,14 +3,19 @@
 The text view sees what is written (square roots of the shares of hashed byte
 trigrams); the page view sees metadata and layout (language and source, hashed;
 length, shares of character classes, lines, words). Both are logistic models
-fitted in numpy. In each round each view fits its labelled set, and the pool
-documents it is surest of, in the proportion of the classes, join the labelled
-set of the *other* view. At the end, held-out labels calibrate each view and
-weigh the two together; the combined model scores every document.
-
-Fitting uses at most ``LABELLED`` labelled and ``POOL`` unlabelled documents, those
-with the smallest hashed ids: a documented bound that does not grow. Scoring is
-a map over all documents; nothing is shuffled but the ids of the two samples.
+fitted in numpy. In each round each view labels all documents outside the labelled
+sample, and those it is surest of teach the *other* view: of each language, source
+and class, a share of the documents it is sure of, which grows to all of them in
+the last round. At the end, held-out labels calibrate each view and weigh the two together; the combined model scores every
+document.
+
+Only the labelled sample is bounded: ``LABELLED`` documents, those with the smallest
+hashed ids. A round is two maps over all documents: the first counts how sure the
+views are (a bounded histogram, from which the quotas' limits follow), the second
+fits in each task, from common parameters and with the labelled sample beside
+the documents taken; the results are averaged by the number of these. Trained
+parameters depend on how the input is split; scores for given parameters do not.
+Nothing is shuffled but ids of labels, histograms and parameters.
 
 Defined results: without labels of both classes every score is 0.5 and every
 document is kept; a null text is empty, null metadata are values of their own;
@@ -29,13 +34,14 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from skewroute.llm.bitmaps import merged
 from skewroute.llm.textkernels import buffers, mix64, text_blocks
 
 LABELLED = 4000
-POOL = 3000
 ROUNDS = 4
-PER_ROUND = 200
 SURE = 0.95
+BINS = 32  # of how sure a view is, a quarter of a logit each
+TAKEN = 4096  # documents fitted together in a task
 DIM = 2048
 SLOTS = 32  # of hashed language and source
 LAYOUT = 14
@@ -106,13 +112,13 @@ def sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -50, 50)))
 
 
-def fit(x: np.ndarray, y: np.ndarray, steps: int = 150, rate: float = 0.1, penalty: float = 1e-4, balanced: bool = True) -> Logistic:
-    """Full-batch Adam on the (class-balanced) log loss."""
+def fit(x: np.ndarray, y: np.ndarray, steps: int = 150, rate: float = 0.1, penalty: float = 1e-4, balanced: bool = True, start: Logistic | None = None) -> Logistic:
+    """Full-batch Adam on the (class-balanced) log loss, from ``start`` or zeros."""
     x = x.astype(np.float64) if x.shape[1] < 8 else x
     share = np.array([max((y == 0).mean(), 1e-9), max((y == 1).mean(), 1e-9)])
     w = 0.5 / share[y] if balanced else np.ones(len(y))
     w = w / w.sum()
-    p = np.zeros(x.shape[1] + 1)
+    p = np.append(start.weight, start.bias).astype(np.float64) if start else np.zeros(x.shape[1] + 1)
     m, v = np.zeros_like(p), np.zeros_like(p)
     for t in range(1, steps + 1):
         r = (sigmoid(x @ p[:-1].astype(x.dtype) + p[-1]) - y) * w
@@ -141,32 +147,27 @@ def _calibrated(model: Logistic, x: np.ndarray, y: np.ndarray) -> Logistic:
     return Logistic(model.weight, model.bias, (max(float(line.weight[0]), 1e-3) / spread, line.bias))
 
 
-def co_train(text: np.ndarray, page: np.ndarray, y: np.ndarray, pool_text: np.ndarray, pool_page: np.ndarray, rounds: int = ROUNDS, per_round: int = PER_ROUND, sure: float = SURE) -> CoTrained:
-    """Both views from labelled rows (every fifth is held out) and a pool without labels."""
-    held = np.arange(len(y)) % 5 == 4
-    if len(np.unique(y[held])) < 2 or len(np.unique(y[~held])) < 2:
-        held[:] = False
-    views, pools = (text, page), (pool_text, pool_page)
-    own = [(v[~held], y[~held]) for v in views]
-    taken = [np.zeros(len(pool_text), bool), np.zeros(len(pool_text), bool)]
-    share = float(y.mean())
-    told = []
-    for r in range(rounds):
-        models = [fit(x, t) for x, t in own]
-        given = []
-        for teacher in (0, 1):
-            other = 1 - teacher
-            p = sigmoid(models[teacher].logit(pools[teacher]))
-            for label, conf, quota in ((1, p, round(per_round * share)), (0, 1 - p, round(per_round * (1 - share)))):
-                able = np.flatnonzero((conf >= sure) & ~taken[other])
-                best = able[np.argsort(-conf[able], kind="stable")[: max(quota, 1)]]
-                taken[other][best] = True
-                x, t = own[other]
-                own[other] = (np.concatenate([x, pools[other][best]]), np.concatenate([t, np.full(len(best), label)]))
-                given.append(len(best))
-        told.append({"round": r, "to_page": sum(given[:2]), "to_text": sum(given[2:])})
-    check = held if held.any() else np.ones(len(y), bool)
-    done = [_calibrated(fit(*own[i]), views[i][check], y[check]) for i in (0, 1)]
+def places(logit: np.ndarray, page: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Slot of each document among (class, language and source, bin), and whether the view is sure enough."""
+    beyond = np.abs(logit) - np.log(SURE / (1 - SURE))
+    level = np.clip((beyond * 4).astype(np.int64), 0, BINS - 1)
+    cell = page[:, :SLOTS].argmax(1) * SLOTS + page[:, SLOTS : 2 * SLOTS].argmax(1)
+    return ((logit > 0) * CELLS + cell) * BINS + level, beyond >= 0
+
+
+CELLS = SLOTS * SLOTS
+
+
+def shares_taken(counts: np.ndarray, part: float) -> np.ndarray:
+    """Share of each slot's documents to take: the surest bins first, up to ``part`` of each class and cell of (2, CELLS, BINS)."""
+    quota = np.ceil(part * counts.sum(2))
+    above = np.cumsum(counts[:, :, ::-1], axis=2)[:, :, ::-1] - counts
+    return np.clip((quota[:, :, None] - above) / np.maximum(counts, 1), 0, 1).astype(np.float32)
+
+
+def finish(views: tuple[np.ndarray, np.ndarray], y: np.ndarray, models: list[Logistic], check: np.ndarray, told: list[dict]) -> CoTrained:
+    """Calibrated on the rows ``check``, and weighed together."""
+    done = [_calibrated(models[i], views[i][check], y[check]) for i in (0, 1)]
     logits = np.column_stack([np.clip(m.logit(v[check]), -12, 12) for m, v in zip(done, views, strict=True)])
     mixed = fit(logits, y[check], steps=400, rate=0.05, penalty=1e-3, balanced=False)
     weight = np.maximum(mixed.weight, 0.02)
@@ -188,15 +189,14 @@ def _order(c: str):
     return [F.xxhash64(F.col(c), F.lit(11)), F.col(c)]
 
 
-def fit_model(docs: DataFrame, labels: DataFrame, label_col: str = "quality", labelled: int = LABELLED, pool: int = POOL, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source") -> CoTrained | None:
-    """A model from bounded samples; None without labels of both classes."""
+def fit_model(docs: DataFrame, labels: DataFrame, label_col: str = "quality", labelled: int = LABELLED, rounds: int = ROUNDS, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source") -> CoTrained | None:
+    """A model from a bounded sample of labels and all other documents; None without labels of both classes."""
     rows = _columns(docs, id_col, text_col, lang_col, source_col)
     known = labels.where(F.col("doc_id").isNotNull() & F.col(label_col).isNotNull()).groupBy("doc_id").agg((F.avg(label_col) >= 0.5).cast("int").alias("y"))
     have = rows.select("doc_id").where("doc_id is not null").distinct()
     first = known.join(have, "doc_id", "left_semi").orderBy(*_order("doc_id")).limit(labelled)
-    free = have.join(known, "doc_id", "left_anti").orderBy(*_order("doc_id")).limit(pool).select("doc_id", F.lit(-1).alias("y"))
-    # Both samples are bounded by their parameters, whatever the tables' size.
-    chosen = docs.sparkSession.createDataFrame([tuple(r) for r in [*first.collect(), *free.collect()]], "doc_id long, y int")
+    # Bounded by its parameter, whatever the tables' size.
+    chosen = docs.sparkSession.createDataFrame([tuple(r) for r in first.collect()], "doc_id long, y int")
 
     def describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -209,10 +209,97 @@ def fit_model(docs: DataFrame, labels: DataFrame, label_col: str = "quality", la
     y = np.array([r["y"] for r in sample], dtype=np.int64)
     t = np.array([np.frombuffer(r["t"], np.float16) for r in sample], dtype=np.float32).reshape(-1, DIM)
     p = np.array([np.frombuffer(r["p"], np.float32) for r in sample], dtype=np.float32).reshape(-1, 2 * SLOTS + LAYOUT)
-    on = y >= 0
-    if len(np.unique(y[on])) < 2:
+    if len(np.unique(y)) < 2:
         return None
-    return co_train(t[on], p[on], y[on], t[~on], p[~on])
+    held = np.arange(len(y)) % 5 == 4
+    if len(np.unique(y[held])) < 2 or len(np.unique(y[~held])) < 2:
+        held[:] = False
+    views, own = (t, p), ~held
+    models = [fit(v[own], y[own]) for v in views]
+    sample_ids = np.unique([r["doc_id"] for r in sample])
+    beside = docs.sparkSession.sparkContext.broadcast((sample_ids, t[own].astype(np.float16), p[own], y[own]))
+    told = []
+    for r in range(rounds):
+        models, news = _exchange(rows, beside, models, (r + 1) / rounds)
+        told.append({"round": r} | news)
+    return finish(views, y, models, held if held.any() else np.ones(len(y), bool), told)
+
+
+def _others(batches: Iterator[pa.RecordBatch], sample_ids: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(number for the draw, text view, page view) of the documents outside the sample."""
+    for b in batches:
+        for part in text_blocks(b, 1, 1 << 20):
+            null = np.asarray(part.column(0).is_null())
+            ids = np.asarray(pa.compute.fill_null(part.column(0), 0))
+            free = null | ~np.isin(ids, sample_ids)
+            if free.any():
+                part = part.filter(pa.array(free))
+                yield ids[free], *_views(part)
+
+
+def _exchange(rows: DataFrame, beside, models: list[Logistic], part: float) -> tuple[list[Logistic], dict]:
+    """One round: models after each view has learned from the other's surest labels, and how many these were."""
+    sc = rows.sparkSession.sparkContext
+    now = sc.broadcast(models)
+    size = 2 * CELLS * BINS
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        n = np.zeros(2 * size, np.int64)
+        for _, *views in _others(batches, beside.value[0]):
+            for teacher in (0, 1):
+                slot, sure = places(now.value[teacher].logit(views[teacher]), views[1])
+                np.add.at(n, teacher * size + slot[sure], 1)
+        slot = np.flatnonzero(n)
+        yield pa.RecordBatch.from_arrays([pa.array(slot), pa.array(n[slot])], ["slot", "n"])
+
+    n = np.zeros(2 * size, np.int64)
+    for slot, x in rows.mapInArrow(count, "slot bigint, n bigint").groupBy("slot").agg(F.sum("n")).collect():
+        n[slot] = x
+    counts = n.reshape(2, 2, CELLS, BINS)
+    limits = sc.broadcast([shares_taken(c, part).ravel() for c in counts])
+    cells = [int(c.any((0, 2)).sum()) for c in counts]
+    width, pieces = [len(m.weight) + 2 for m in models], 10
+
+    def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids, text, page, y = beside.value
+        known = [text, page]
+        mine, taken = list(now.value), [0, 0]
+        held: list[list[tuple[np.ndarray, np.ndarray]]] = [[], []]
+
+        def step(i: int) -> None:
+            x, label = (np.concatenate(v) for v in zip(*held[i], strict=True))
+            some = np.random.default_rng(taken[i]).permutation(len(y))[: max(len(label) // 2, 256)]
+            mine[i] = fit(np.concatenate([known[i][some].astype(np.float32), x.astype(np.float32)]), np.concatenate([y[some], label]), steps=20, rate=0.03, start=mine[i])
+            taken[i] += len(label)
+            held[i] = []
+
+        for number, *views in _others(batches, ids):
+            draw = mix64(mix64(number.view(np.uint64)) + np.uint64(17)) / 2.0**64
+            for teacher in (0, 1):
+                slot, sure = places(now.value[teacher].logit(views[teacher]), views[1])
+                best = np.flatnonzero(sure & (draw < limits.value[teacher][slot]))
+                other = 1 - teacher
+                if len(best):
+                    held[other].append((views[other][best].astype(np.float16 if other == 0 else np.float32), slot[best] // (CELLS * BINS)))
+                    if sum(len(x[1]) for x in held[other]) >= TAKEN:
+                        step(other)
+        for i in (0, 1):
+            if held[i]:
+                step(i)
+        if any(taken):
+            x = np.concatenate([np.append(np.append(m.weight.astype(np.float64), m.bias) * k, float(k)) for m, k in zip(mine, taken, strict=True)])
+            x = np.append(x, np.zeros(-len(x) % pieces)).reshape(pieces, -1)
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(pieces, dtype=np.int32)), pa.array([v.tobytes() for v in x], pa.binary())], ["block", "v"])
+
+    total = merged(rows.mapInArrow(learn, "block int, v binary"), np.float64, np.float64, np.add, pieces)
+    out, got, at = list(models), [0, 0], 0
+    for i in (0, 1):
+        mean = total[at : at + width[i]]
+        at += width[i]
+        if len(mean) and mean[-1]:
+            got[i] = int(mean[-1])
+            out[i] = Logistic((mean[:-2] / mean[-1]).astype(np.float32), float(mean[-2] / mean[-1]))
+    return out, {"to_text": got[0], "to_page": got[1], "cells": cells}
 
 
 def score_documents(docs: DataFrame, model: CoTrained | None, threshold: float = 0.5, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source") -> DataFrame:

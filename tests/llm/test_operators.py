@@ -425,6 +425,32 @@ def test_co_training_learns(spark, small):
     assert any(r["to_page"] + r["to_text"] for r in model.rounds)
 
 
+def test_co_training_uses_all_documents(spark):
+    """Pseudo-labels grow with the documents and reach a source of three rows."""
+    rng = random.Random(5)
+    rows = []
+    for i in range(9000):
+        words = rng.choices("the of and tree house river lamp stone".split() if i % 2 else "$$$ !!! 000 ### @@@ %%%".split(), k=30)
+        source = "tiny" if i in (5001, 5003, 5005) else f"s{i % 2}{i // 2 % 3}"
+        rows.append((i, " ".join(words), ("en", "de")[i // 4 % 2], source, 1))
+    d = spark.createDataFrame(rows, SCHEMA).repartition(4)
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(300)], "doc_id long, quality int, toxic int")
+    model = cotrain.fit_model(d, labels)
+    taken = [min(r["to_text"], r["to_page"]) for r in model.rounds]
+    assert taken == sorted(taken) and taken[-1] > 8000
+    assert set(model.rounds[-1]["cells"]) == {len({(r[2], r[3]) for r in rows[300:]})}
+    right = cotrain.score_documents(d, model).where("keep = (doc_id % 2 = 1)").count()
+    assert right > 8900
+
+
+def test_quotas_take_the_surest_first():
+    counts = np.zeros((2, cotrain.CELLS, cotrain.BINS), np.int64)
+    counts[1, 7, [3, 30, 31]] = 40, 10, 5
+    got = cotrain.shares_taken(counts, 0.4)[1, 7]  # 22 of 55
+    assert got[31] == 1 and got[30] == 1 and abs(got[3] - 7 / 40) < 1e-6
+    assert (cotrain.shares_taken(counts, 1.0)[counts > 0] == 1).all()
+
+
 def test_co_training_awkward(docs, none, spark):
     labels = spark.createDataFrame([(4, 1, 0), (10, 0, 0), (7, 1, None), (3, 0, 0), (8, 1, 0), (None, 1, 0), (9, None, 0), (4, 1, 0)], "doc_id long, quality int, toxic int")
     model = cotrain.fit_model(docs, labels)
