@@ -16,13 +16,17 @@ the matrix of best scores from entry to exit state; matrices combine
 associatively (max-plus products in a doubling scan), which fixes the states at
 all boundaries; then each chunk is segmented on its own between its states.
 
-Of equally good paths, one is taken by a fixed rule (last pieces as long as
-possible, boundary states as small as possible). Defined results: null and empty
-texts have no pieces; rows that repeat id and text have equal results; a null id
-stays null; other columns do not matter.
+Of equally good paths, the one is taken whose last piece is longest, then the
+last but one, and so on to the front. Which of two entry states that rule
+prefers is settled inside the chunk where their paths part, so a chunk also
+yields the order of its entry states for each exit, and a text has the same ids
+in chunks of any size as in one piece.
+
+Defined results: null and empty texts have no pieces; rows that repeat id and
+text have equal results; a null id stays null; other columns do not matter.
 
 Scale: ordinary texts are a map over rows. Chunks of giant texts are dealt out
-by (text, chunk); what meets per text is a matrix of 16 x 16 numbers a chunk.
+by (text, chunk); what meets per text are two matrices of 16 x 16 numbers a chunk.
 """
 
 from __future__ import annotations
@@ -199,28 +203,40 @@ class Pieces:
         return first.start(), last
 
     def transfer(self, s: str, size: int, final: bool) -> np.ndarray:
-        """Best scores from each entry to each exit state of a chunk.
+        """Best scores from each entry to each exit state of a chunk, and below them the order of the entries.
 
         ``s`` is the chunk, ``size`` long, and what follows, up to a piece's
-        length less one. The final chunk can only be left at its end.
+        length less one. The final chunk can only be left at its end. Entries of
+        equal total are told apart by the second matrix: the least goes first.
         """
         states = self.longest
         n = len(s)
-        out = np.full((states, states), NEVER, dtype=np.int64)
+        out = np.full((2, states, states), NEVER, dtype=np.int64)
+        out[1] = 0
         cuts = self._cuts(s, states, size) if size > states else None
         stop = cuts[0] if cuts else n
-        d = np.full((n + 1 if not cuts else stop + 1, states), NEVER, dtype=np.int64)
+        d = np.full((stop + 1, states), NEVER, dtype=np.int64)
+        back = np.full(d.shape, -1, dtype=np.int64)  # where the last piece begins; -1: before the chunk
+        order = np.zeros(d.shape, dtype=np.int64)
+        every = np.arange(states)
         for i in range(min(states, len(d))):
             d[i, i] = 0
-        for i in range(min(stop, size)):
-            for j, v in self.arcs(s, i, stop):
-                np.maximum(d[j], d[i] + v, out=d[j])
+        for i in range(stop + 1):
+            if (back[i] >= 0).any():
+                key = np.where(back[i] >= 0, back[i] * states + order[back[i], every], -1)
+                if (key != key[0]).any():
+                    order[i] = np.unique(key, return_inverse=True)[1]
+            if i < min(stop, size):
+                for j, v in self.arcs(s, i, stop):
+                    better = d[i] + v > np.maximum(d[j], NEVER // 2)  # ties stay with the longer piece
+                    d[j][better] = d[i][better] + v
+                    back[j][better] = i
         if not cuts:
             for j in range(states):
                 if size + j < len(d):
-                    out[:, j] = d[size + j]
+                    out[0, :, j], out[1, :, j] = d[size + j], order[size + j]
             if final:
-                out[:, 1:] = NEVER
+                out[0, :, 1:] = NEVER
         else:
             first, last = cuts
             middle = sum(self.worth(w) for w in _WORDS.findall(s[first:last]))
@@ -231,10 +247,11 @@ class Pieces:
                 if here > NEVER:
                     for j, v in self.arcs(s, i, n):
                         tail[j - last] = max(tail[j - last], here + v)
+            out[1] = order[stop][:, None]  # all paths meet at the first cut
             for j in range(min(states, n - size + 1)):
                 if not (final and j) and tail[size + j - last] > NEVER:
-                    out[:, j] = d[stop] + (middle + tail[size + j - last])
-        out[out < NEVER // 2] = NEVER
+                    out[0, :, j] = d[stop] + (middle + tail[size + j - last])
+        out[0][out[0] < NEVER // 2] = NEVER
         return out
 
     def between(self, s: str, start: int, stop: int) -> np.ndarray:
@@ -271,12 +288,14 @@ def prefixes(m: np.ndarray) -> np.ndarray:
 
 
 def boundary_states(m: np.ndarray) -> np.ndarray:
-    """The state at each of the len(m) + 1 boundaries of a best path."""
-    reach = prefixes(m)[:, 0, :]  # best score from the text's start to each state of each boundary
+    """The state at each of the chunks' boundaries on the text's path, from a stack of transfers."""
+    worth, order = m[:, 0], m[:, 1]
+    reach = prefixes(worth)[:, 0, :]  # best score from the text's start to each state of each boundary
     state = np.zeros(len(m) + 1, dtype=np.int64)
     for c in range(len(m) - 1, 0, -1):
-        total = reach[c - 1] + m[c][:, state[c + 1]]
-        state[c] = int(total.argmax())
+        total = reach[c - 1] + worth[c][:, state[c + 1]]
+        best = np.flatnonzero(total == total.max())
+        state[c] = int(best[order[c][best, state[c + 1]].argmin()])
     return state
 
 
@@ -341,8 +360,8 @@ def encode_documents(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
 
     def scan(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
         order = np.argsort(np.asarray(t.column("c")), kind="stable")
-        size = int(math.isqrt(len(t.column("m")[0].as_py()) // 8))
-        m = np.stack([np.frombuffer(t.column("m")[int(i)].as_py(), dtype=np.int64).reshape(size, size) for i in order])
+        size = int(math.isqrt(len(t.column("m")[0].as_py()) // 16))
+        m = np.stack([np.frombuffer(t.column("m")[int(i)].as_py(), dtype=np.int64).reshape(2, size, size) for i in order])
         state = boundary_states(m)
         n = len(order)
         return pa.table({"id": pa.array([key[0].as_py()] * n, pa.int64()), "h": pa.array([key[1].as_py()] * n, pa.int64()), "c": pa.array(np.arange(n, dtype=np.int64)), "enter": pa.array(state[:-1]), "leave": pa.array(state[1:])})

@@ -380,17 +380,14 @@ def test_components(spark):
 
 def test_pieces_round_trip_and_scan():
     p, rng = pieces.pieces(pieces.default_model()), random.Random(5)
-    worth = lambda s, ids: sum(p.score.get(p.text_of[i].decode("utf-8", "replace"), 0) for i in ids if i > 258)
     for _ in range(120):
         al = rng.choice(["ab c", "the on  ", "xé▁ \n😀", "   a", "qqqq"])
         text = "".join(rng.choice(al + "thein g") for _ in range(rng.randint(1, 300)))
         whole = p.encode(text)
         direct = np.frombuffer(p.best(" " + text, 0, len(text) + 1)[0], np.int32)
         assert whole.tolist() == direct.tolist() and p.decode(whole.tolist()) == text
-        for chunk in (40, 64, 100):
-            cut = pieces.encode_in_chunks(text, p, chunk)
-            assert p.decode(cut.tolist()) == text
-            assert worth(text, cut.tolist()) == worth(text, whole.tolist())
+        for chunk in (16, 17, 40, 100):  # ties, too, fall as in the whole text
+            assert pieces.encode_in_chunks(text, p, chunk).tolist() == whole.tolist()
 
 
 def test_max_plus_products_associate():
@@ -408,6 +405,7 @@ def test_encode_documents(docs, none):
     assert len(rows) == len(awkward()) and all(r["round_trip"] for r in rows)
     texts = Counter((i, t or "") for i, t, *_ in awkward())
     assert Counter((r["doc_id"], p.decode(r["ids"])) for r in rows) == texts
+    assert all(r["ids"] == p.encode(p.decode(r["ids"])).tolist() for r in rows)  # whatever the chunks
     assert pieces.encode_documents(none).count() == 0
     back = pieces.decode_documents(pieces.encode_documents(docs)).collect()
     assert Counter((r["doc_id"], r["text"]) for r in back) == texts
