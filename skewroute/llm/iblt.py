@@ -1,34 +1,38 @@
 """Document fingerprints as invertible Bloom lookup sketches, in DataFrame functions only.
 
-A text's paragraphs (lines, cut further every ``PIECE`` code points, in short
-texts every ``FINE`` ones too) are hashed to 64-bit digests. A sketch has three tables of ``SLOTS`` cells; a digest is
-added to one cell of each: cells count digests, and xor digests and digests of
-digests. Sketches of two versions subtract cell by cell, which leaves only the
-paragraphs that differ, and peeling recovers these: a cell that holds one digest
-(its second hash agrees) gives it away, and it is taken out of its other cells.
-If cells remain, the sketches are made larger: the digests are divided among as
-many sketches as suit the worst case, all digests differing, then ``LEVELS - 1``
-times among four times as many; past that (never met) the digest sets are
-compared. With what only one side has, the likeness is the Jaccard index of the
-paragraph sets.
+A text's lines are cut where their content says so (``PIECES``: at a blank
+between letters of certain kinds or after a stop, some letters after the last
+cut), by one rule for texts of every length, and the pieces are hashed to
+64-bit digests: an edit changes the pieces around it and no others. A sketch has
+three tables of ``SLOTS`` cells; a digest is added to one cell of each: cells
+count digests, and xor digests and digests of digests. Sketches of two versions
+subtract cell by cell, which leaves only the pieces that differ, and peeling
+recovers these: a cell that holds one digest (its second hash agrees) gives it
+away, and it is taken out of its other cells. If cells remain, the sketch is
+made larger: the digests are dealt to as many sketches as suit the worst case,
+all digests differing, and a sketch that still can't be peeled is dealt to four,
+``LEVELS`` times at most; past that (never met) the digest sets are compared.
+With what only one side has, the likeness is the Jaccard index of the sets.
 
 Everything is built from higher-order functions over arrays inside one
 projection; a larger try is only evaluated where the smaller one failed.
 
 ``edited_fingerprints`` also makes each document's edited text: its last half
 replaced by the beginning of the next document in descending doc_id. For the
-next row without a global sort, ids fall into at most ``BUCKETS`` equal ranges;
-rows are shuffled once by range, and each range gets a copy of the first row of
-the range after it.
+next row without a global sort, rows fall into ranges of about ``BUCKET_ROWS``
+rows by bounds from a sample of the ids, found by binary search. Rows are
+shuffled once by range, and each range gets a copy of the first row of the range
+after it. The sample only decides how even the ranges are.
 
 Defined results: a null text is empty; two empty texts are alike (1.0), an
 empty and another are not (0.0); equal texts have equal fingerprints; rows that
 repeat an id are ordered by their texts' hash; null ids come last; a table of
 one row is its own next. Other columns do not matter.
 
-Scale: one shuffle of texts; the table of ranges' first ids is bounded by
-``BUCKETS`` rows and is broadcast. Ids are taken to be spread over their range;
-where they cluster, a range is large, and its sort spills.
+Scale: one shuffle of texts; the sample holds about ``SAMPLED`` ids a range and
+at most ``MAX_RANGES`` ranges; the table of ranges' first ids is bounded by the
+same number of rows and is broadcast. Rows that repeat an id are told apart by
+their texts, so only rows equal in both must share a range.
 """
 
 from __future__ import annotations
@@ -41,15 +45,17 @@ from pyspark.sql import functions as F
 
 from skewroute.llm.common import materialize
 
-PIECE = 384
-SHORT, FINE = 768, 96  # texts under SHORT code points also count in pieces of FINE
+#: A piece ends after a stop, or where a word that ends in one half of the letters meets one that begins with the other; it holds 50 to 256 code points.
+PIECES = r"[^\n]{48,254}?(?:[.!?]|[BDFHJLNPRTVXZbdfhjlnprtvxz](?=[\x20][ACEGIKMOQSUWYacegikmoqsuwy]))[\x20]|[^\n]{1,256}"
 SLOTS = 8  # a power of two
 TABLES = 3
-ROUNDS = 4
-LEVELS = 6
-LOAD = 5  # digests a sketch can surely give back
-BUCKETS = 65_536
-BUCKET_ROWS = 1024
+ROUNDS = 5
+LEVELS = 3
+LOAD = 8  # digests a sketch of the second try holds on average
+BUCKET_ROWS = 256
+MAX_RANGES = 65_536
+SAMPLED = 16
+WIDTH = 33
 
 
 def _let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -58,11 +64,8 @@ def _let(value: Column, body: Callable[[Column], Column]) -> Column:
 
 
 def paragraph_digests(text: Column) -> Column:
-    """Distinct digests of the paragraphs of a text."""
-    text = F.coalesce(text, F.lit(""))
-    cut = lambda n: F.regexp_extract_all(text, F.lit(rf"[^\n]{{1,{n}}}"), F.lit(0))
-    # A short text may be one piece, which any edit would change as a whole.
-    pieces = F.when(F.char_length(text) < SHORT, F.concat(cut(PIECE), cut(FINE))).otherwise(cut(PIECE))
+    """Distinct digests of the pieces of a text."""
+    pieces = F.regexp_extract_all(F.coalesce(text, F.lit("")), F.lit(PIECES), F.lit(0))
     return F.array_distinct(F.transform(pieces, lambda p: F.xxhash64(p)))
 
 
@@ -125,31 +128,65 @@ def peel(start: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), F.lit(ROUNDS)), first, a_round, lambda s: F.struct(s["plus"].alias("plus"), s["minus"].alias("minus"), empty(s).alias("clean")))
 
 
-def _known(tried: Column) -> Column:
-    """(plus, minus), or null where cells remained."""
-    return _let(tried, lambda t: F.when(t["clean"], F.struct(t["plus"].alias("plus"), t["minus"].alias("minus"))))
+def _sum(x: Column, y: Column) -> Column:
+    return F.struct((x["plus"] + y["plus"]).alias("plus"), (x["minus"] + y["minus"]).alias("minus"))
+
+
+def _shifted(x: Column, bits: int) -> Column:
+    return F.call_function("shiftrightunsigned", x, F.lit(bits))
+
+
+_NONE = {"plus": 0, "minus": 0}
+
+
+def _zero() -> Column:
+    return F.struct(*[F.lit(v).alias(k) for k, v in _NONE.items()])
+
+
+def _exact(a: Column, b: Column) -> Column:
+    return F.struct(F.size(F.array_except(a, b)).alias("plus"), F.size(F.array_except(b, a)).alias("minus"))
+
+
+def _either(tried: Column, otherwise: Column) -> Column:
+    return _let(tried, lambda t: F.when(t["clean"], F.struct(t["plus"].alias("plus"), t["minus"].alias("minus"))).otherwise(otherwise))
+
+
+def _solve(a: Column, b: Column, level: int = 1) -> Column:
+    """(plus, minus) of two arrays of digests by one sketch, or by four where it can't be peeled."""
+    if level > LEVELS:
+        return _exact(a, b)
+
+    def quarter(acc: Column, g: Column) -> Column:
+        own = lambda xs: F.filter(xs, lambda x: _shifted(x, 62 - 2 * level).bitwiseAND(F.lit(3)) == g)
+        return _let(F.struct(own(a).alias("a"), own(b).alias("b")), lambda x: _sum(acc, _solve(x["a"], x["b"], level + 1)))
+
+    quarters = F.aggregate(F.sequence(F.lit(0), F.lit(3)), _zero(), quarter)
+    return _either(peel(less(_let(a, cells), _let(b, cells))), quarters)
 
 
 def difference(a: Column, b: Column, parts: Column) -> Column:
-    """(plus, minus) of two arrays of digests by a number of sketches; null if any can't be peeled."""
+    """(plus, minus) of two arrays of digests by about that number of sketches.
+
+    Digests are dealt in two steps, so that the work grows with n^1.5 at most.
+    """
 
-    def part(acc: Column, g: Column) -> Column:
-        own = lambda xs: F.filter(xs, lambda x: F.pmod(F.call_function("shiftrightunsigned", x, F.lit(16)), parts) == g)
-        tried = peel(less(cells_of(own(a)), cells_of(own(b))))
-        added = _let(tried, lambda t: F.struct((acc["plus"] + t["plus"]).alias("plus"), (acc["minus"] + t["minus"]).alias("minus"), t["clean"].alias("clean")))
-        return F.when(acc["clean"], added).otherwise(acc)
+    def dealt(x: Column, bits: int, n: Column, body: Callable[[Column, Column, Column], Column], start: Column) -> Column:
+        def one(acc: Column, g: Column) -> Column:
+            own = lambda xs: F.filter(xs, lambda y: F.pmod(_shifted(y, bits), n) == g)
+            return _let(F.struct(own(x["a"]).alias("a"), own(x["b"]).alias("b")), lambda s: body(acc, s["a"], s["b"]))
 
-    cells_of = lambda xs: _let(xs, cells)
-    zero = F.struct(F.lit(0).alias("plus"), F.lit(0).alias("minus"), F.lit(True).alias("clean"))
-    return _known(F.aggregate(F.sequence(F.lit(0).cast("long"), parts - 1), zero, part))
+        return F.aggregate(F.sequence(F.lit(0).cast("long"), n - 1), start, one)
+
+    side = F.ceil(F.sqrt(parts)).cast("long")
+    whole = F.struct(a.alias("a"), b.alias("b"))
+    inner = lambda acc, p, q: dealt(F.struct(p.alias("a"), q.alias("b")), 36, side, lambda acc2, r, t: _sum(acc2, _solve(r, t)), acc)
+    return _let(whole, lambda w: dealt(w, 12, side, inner, _zero()))
 
 
 def likeness(a: Column, b: Column, cells_a: Column, cells_b: Column) -> Column:
     """Jaccard index of two arrays of digests with these sketches, from what peeling recovers."""
-    exact = F.struct((F.size(a) - F.size(F.array_intersect(a, b))).alias("plus"), (F.size(b) - F.size(F.array_intersect(a, b))).alias("minus"))
     enough = F.ceil((F.size(a) + F.size(b) + 1) / F.lit(LOAD))
-    tries = [difference(a, b, (enough * 4**i).cast("long")) for i in range(LEVELS)]
-    apart = F.coalesce(_known(peel(less(cells_a, cells_b))), *tries, exact)
+    apart = _either(peel(less(cells_a, cells_b)), difference(a, b, enough))
     of_all = lambda d: F.when(F.size(a) + d["minus"] == 0, F.lit(1.0)).otherwise((F.size(a) - d["plus"]) / (F.size(a) + d["minus"]))
     return _let(apart, of_all)
 
@@ -159,42 +196,53 @@ def fingerprint(sketch: Column) -> Column:
     return F.array_join(F.transform(sketch, lambda c: F.concat_ws("-", c["c"].cast("string"), F.hex(c["k"]), F.hex(c["h"]))), ".")
 
 
+def _sort_key(null: Column, order: Column, tie: Column) -> Column:
+    """``WIDTH`` bytes that sort like (null, order, tie)."""
+    ranked = lambda x: F.lpad(F.hex(x.bitwiseXOR(F.lit(-(2**63)).cast("long"))), 16, "0")
+    return F.concat(null.cast("int").cast("string"), ranked(order), ranked(tie)).cast("binary")
+
+
+def _range_of(key: Column, bounds: list[bytes]) -> Column:
+    """How many of the sorted bounds are not above the key: a binary search in one literal of fixed-width entries."""
+    steps = [1 << i for i in reversed(range(len(bounds).bit_length()))] or [1]
+    padded = F.lit(b"".join(bounds) + b"~" * WIDTH * (2 * steps[0] - len(bounds)))
+    entry = lambda i: F.substring(padded, i * WIDTH + 1, F.lit(WIDTH))
+    return F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), lambda at, step: F.when(entry(at + step - 1) <= key, at + step).otherwise(at))
+
+
 def with_next(docs: DataFrame, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
-    """(bucket, id, tie, text, digests, guest) sorted so that the next row within a bucket is the next document."""
+    """(bucket, k, id, text, guest): sorted by (guest, k) within a bucket, the next row is the next document."""
     rows = docs.select(F.col("doc_id").cast("long").alias("id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    low, high, n = rows.agg(F.min("id"), F.max("id"), F.count(F.lit(1))).first()
-    buckets = max(1, min(BUCKETS, -(-n // bucket_rows)))
-    if low is None:
-        low = high = 0
-    width = -(-(high - low + 1) // buckets)
-    place = F.coalesce(F.floor((F.lit(high).cast("decimal(38,0)") - F.col("id")) / F.lit(width).cast("decimal(38,0)")).cast("long"), F.lit(buckets).cast("long"))
-    rows = rows.withColumn("bucket", place).withColumn("tie", F.xxhash64("text"))
-    # The first row of each bucket, and the bucket before it (cyclically) that it also visits.
-    by = F.struct(F.coalesce("id", F.lit(-(2**63)).cast("long")).alias("o"), (-F.shiftright("tie", 1)).alias("t"), F.col("id"), F.col("tie"))
-    firsts = rows.groupBy("bucket").agg(F.max(by).alias("f"))
+    # Ascending order of (null last, complement of the id, hash of the text) is descending order of ids.
+    key = _sort_key(F.col("id").isNull(), F.coalesce(F.bitwise_not("id"), F.lit(0).cast("long")), F.xxhash64("text"))
+    rows = rows.select(key.alias("k"), "id", "text")
+    n = docs.count()
+    ranges = max(1, min(MAX_RANGES, -(-n // bucket_rows)))
+    bounds: list[bytes] = []
+    if ranges > 1:
+        stride = max(1, n // (ranges * SAMPLED))
+        some = sorted(bytes(r[0]) for r in rows.where(F.pmod(F.xxhash64("k"), F.lit(stride)) == 0).select("k").collect())
+        bounds = sorted({some[i * len(some) // ranges] for i in range(1, ranges)} if some else [])
+    rows = rows.withColumn("bucket", _range_of(F.col("k"), bounds))
+    # The first row of each range, and the range before it (cyclically) that it also visits.
+    firsts = rows.groupBy("bucket").agg(F.min("k").alias("first"))
     order = W.orderBy("bucket")
     every = order.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
-    firsts = firsts.select(F.coalesce(F.lag("bucket").over(order), F.last("bucket").over(every)).alias("to"), F.col("f.id").alias("fid"), F.col("f.tie").alias("ftie"))
-    firsts = materialize(firsts, "iblt-firsts")
-    guests = rows.join(F.broadcast(firsts), F.col("id").eqNullSafe(F.col("fid")) & (F.col("tie") == F.col("ftie"))).select("id", "text", F.col("to").alias("bucket"), "tie", F.lit(1).alias("guest"))
-    both = rows.select("id", "text", "bucket", "tie", F.lit(0).alias("guest")).unionByName(guests)
-    return both
+    firsts = materialize(firsts.select(F.coalesce(F.lag("bucket").over(order), F.last("bucket").over(every)).alias("to"), "first"), "iblt-firsts")
+    guests = rows.join(F.broadcast(firsts), F.col("k") == F.col("first")).select("k", "id", "text", F.col("to").alias("bucket"), F.lit(1).alias("guest"))
+    return rows.select("k", "id", "text", "bucket", F.lit(0).alias("guest")).unionByName(guests)
 
 
 def edited_fingerprints(docs: DataFrame, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
     """One row a document: n_chars, edited_sha256, both fingerprints and both likenesses."""
-    rows = with_next(docs, bucket_rows)
-    order = W.partitionBy("bucket").orderBy("guest", F.col("id").desc_nulls_last(), F.shiftright("tie", 1), "tie")
-    rows = rows.withColumn("own", paragraph_digests(F.col("text")))
-    # Sketched once, before the shuffle, for the document and for the one before it.
-    rows = rows.withColumn("own_cells", cells(F.col("own")))
-    rows = rows.withColumn("after", F.lead(F.struct("text", "own", "own_cells")).over(order)).where("guest = 0")
+    order = W.partitionBy("bucket").orderBy("guest", "k")
+    rows = with_next(docs, bucket_rows).withColumn("after", F.lead("text").over(order)).where("guest = 0")
     n = F.char_length("text")
     half = F.floor(n / 2).cast("int")
-    edited = F.concat(F.substring(F.col("text"), F.lit(1), n - half), F.substring(F.col("after.text"), F.lit(1), half))
-    rows = rows.select("id", n.cast("long").alias("n_chars"), "own", "own_cells", F.col("after.own").alias("next"), F.col("after.own_cells").alias("next_cells"), edited.alias("edited"))
+    edited = F.concat(F.substring(F.col("text"), F.lit(1), n - half), F.substring(F.col("after"), F.lit(1), half))
+    rows = rows.select("id", n.cast("long").alias("n_chars"), paragraph_digests(F.col("text")).alias("own"), paragraph_digests(F.col("after")).alias("next"), edited.alias("edited"))
     rows = rows.withColumn("changed", paragraph_digests(F.col("edited")))
-    rows = rows.withColumn("changed_cells", cells(F.col("changed")))
+    rows = rows.withColumns({f"{c}_cells": cells(F.col(c)) for c in ("own", "next", "changed")})
     return rows.select(
         F.col("id").alias("doc_id"), "n_chars", F.sha2("edited", 256).alias("edited_sha256"),
         fingerprint(F.col("own_cells")).alias("fingerprint"), fingerprint(F.col("changed_cells")).alias("edited_fingerprint"),

@@ -155,9 +155,9 @@ def test_most_frequent_in_a_tree(spark):
 def brute_knn(rows, k=5):
     q = {}
     for i, v in rows:
-        if i is None or v is None or not v or any(x is None or not math.isfinite(x) for x in v):
+        if i is None or v is None or any(x is None or not math.isfinite(x) for x in v):
             continue
-        q.setdefault(i, set()).add(tuple(math.floor(256 * float(np.float32(x))) for x in v))
+        q.setdefault(i, set()).add(tuple(math.floor(256 * x) for x in v))
     out = set()
     for i in q:
         if i % 50 == 0:
@@ -166,7 +166,7 @@ def brute_knn(rows, k=5):
                 for j in q:
                     if j != i:
                         for b in q[j]:
-                            s = sum(x * y for x, y in zip(a, b))
+                            s = sum(x * y for x, y in zip(a, b))  # shorter ones count as padded with zeros
                             best[j] = max(best.get(j, s), s)
             for rank, (j, s) in enumerate(sorted(best.items(), key=lambda x: (-x[1], x[0]))[:k], 1):
                 out.add((i, rank, j, s))
@@ -179,11 +179,26 @@ def test_voronoi_top_k(spark, hot):
     rows = [(i, [float(x) for x in rng.normal(0, 0.3, 6)]) for i in range(220)]
     rows += [(1000 + i, [0.5, 0.25, 0.0, 0.0, 0.0, 0.1]) for i in range(hot)]
     rows += [(300, None), (350, [None, 1.0, 1.0, 1.0, 1.0, 1.0]), (351, [float("nan")] * 6), (None, [1.0] * 6), (400, []), (352, [float("inf")] * 6), (450, [0.0] * 6), rows[3]]
-    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
     got = knn.voronoi_top_k(df.withColumn("v", F.lit(1)), df.where("vec_id % 50 = 0"), queries_per_group=2, block_rows=40, pivots=12).collect()
     assert {tuple(r) for r in got} == brute_knn(rows)
 
 
+def test_voronoi_top_k_repeated_ids_and_large_numbers(spark):
+    """Ids with many different vectors take one place each; numbers past 2^53 are exact."""
+    rng = np.random.default_rng(4)
+    rows = [(0, [1.0, 0.0]), (8, [1.0, 0.0])] + [(7, [2.0 + i, 1.0]) for i in range(20)] + [(50, [float(x), 1.0]) for x in rng.normal(0, 1, 30)]
+    rows += [(100 + i % 9, [float(x) for x in rng.normal(0, 1, 2)]) for i in range(60)]
+    far = [(0, [1e7, 0.0]), (1, [1e7, 1.0]), (2, [2e7, 1.0]), (3, [2e7, 1.0 + 2.0**-8]), (4, [-3e7, 5.0]), (50, [1e7, 1.0]), (51, [2.0**40 + 1, 3.0]), (100, [0.5, 1.0])]
+    for each in (rows, far):
+        df = spark.createDataFrame(each, "vec_id long, embedding array<double>")
+        got = knn.voronoi_top_k(df, df.where("vec_id % 50 = 0"), queries_per_group=2, block_rows=10, pivots=5).collect()
+        fits = lambda s: max(-(2**63), min(2**63 - 1, s))
+        assert {tuple(r) for r in got} == {(q, r, i, fits(s)) for q, r, i, s in brute_knn(each)}
+    huge = spark.createDataFrame([(0, [1.5e300, 1.0]), (1, [-1.0e300, 0.0]), (2, [1e308, 1e308]), (3, [0.0, 2.0])], "vec_id long, embedding array<double>")
+    assert [tuple(r)[2:] for r in knn.voronoi_top_k(huge, huge.where("vec_id = 0")).orderBy("rank").collect()] == [(2, 2**63 - 1), (3, 2 * 256 * 256), (1, -(2**63))]
+
+
 def test_voronoi_top_k_small_and_empty(spark):
     df = spark.createDataFrame([(0, [1.0, 2.0]), (7, [1.0, 1.0])], "vec_id long, embedding array<float>")
     assert [tuple(r) for r in knn.voronoi_top_k(df, df.where("vec_id = 0")).collect()] == [(0, 1, 7, 256 * 256 * 3)]
@@ -570,8 +585,7 @@ def test_arc_parsing():
 # ---------------------------------------------------------------- 10
 
 def pieces_of(t):
-    sizes = [iblt.PIECE] + [iblt.FINE] * (len(t) < iblt.SHORT)
-    return {x[i : i + n] for n in sizes for x in t.split("\n") for i in range(0, len(x), n)}
+    return set(re.findall(iblt.PIECES, t))
 
 
 def alike(a, b):
@@ -600,10 +614,38 @@ def test_fingerprints(docs, none, spark):
     assert iblt.edited_fingerprints(docs).count() == len(awkward())
 
 
-def test_peeling_needs_no_set_comparison(spark):
+def test_peeling_needs_no_set_comparison(spark, monkeypatch):
     """Differences of all sizes are recovered by sketches alone."""
     df = spark.range(40).select(F.transform(F.sequence(F.lit(1), F.col("id") * 7 + 1), lambda x: F.xxhash64(x, F.lit(1))).alias("a"), F.transform(F.sequence(F.col("id") * 3, F.col("id") * 8), lambda x: F.xxhash64(x, F.lit(1))).alias("b"))
     n = F.ceil((F.size("a") + F.size("b") + 1) / iblt.LOAD)
-    tries = F.coalesce(*[iblt.difference(F.col("a"), F.col("b"), (n * 4**i).cast("long")) for i in range(3)])
-    for r in df.select("a", "b", tries.alias("d")).collect():
+    with monkeypatch.context() as m:
+        m.setattr(iblt, "_exact", lambda a, b: F.raise_error(F.lit("sets compared")).cast("struct<plus:int,minus:int>"))
+        tried = iblt.difference(F.col("a"), F.col("b"), n)
+    for r in df.select("a", "b", tried.alias("d")).collect():
         assert (r["d"]["plus"], r["d"]["minus"]) == (len(set(r["a"]) - set(r["b"])), len(set(r["b"]) - set(r["a"])))
+
+
+def test_ranges_of_clustered_ids(spark):
+    """One far id, one id on a third of the rows and ids in a cluster: ranges stay even, the next row is right."""
+    rng = random.Random(4)
+    ids = [2**62, None, -(2**63)] + [7] * 150 + rng.sample(range(10**6, 10**6 + 400), 300)
+    df = spark.createDataFrame([(i, f"text {j}") for j, i in enumerate(ids)], "doc_id long, text string")
+    told = iblt.with_next(df, 20).where("guest = 0").groupBy("bucket").count().collect()
+    assert max(r["count"] for r in told) <= 80
+    rows = iblt.with_next(df, 20).orderBy("bucket", "guest", "k").collect()
+    own = [(r["id"], r["text"]) for r in rows if not r["guest"]]
+    assert sorted(own, key=str) == sorted([(i, f"text {j}") for j, i in enumerate(ids)], key=str)
+    assert [i for i, _ in own] == sorted(ids, key=lambda i: (i is None, -(i or 0)))
+    for j, r in enumerate(rows):
+        if r["guest"]:  # the first row of the next range
+            after = rows[j + 1] if j + 1 < len(rows) else rows[0]
+            assert (r["id"], r["text"]) == (after["id"], after["text"])
+
+
+def test_likeness_does_not_jump_with_length(spark):
+    rng = random.Random(8)
+    base = prose(rng, 400)
+    texts = [base[:n] for n in range(200, 1000, 20)]
+    rows = spark.createDataFrame([(-i, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    near = {-r["doc_id"]: r["near_next"] for r in iblt.edited_fingerprints(rows).collect()}
+    assert min(near[i] for i in range(len(texts) - 1)) >= 0.5
