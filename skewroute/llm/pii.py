@@ -11,7 +11,8 @@ source offsets. Spans that meet a plain span of their kind are dropped, so the
 plain ones always stay.
 
 Offsets count code points; ends are exclusive. Matching is linear in the text:
-possessive groups, and no start inside a run of digits or of address characters.
+possessive groups, no start inside a run of digits or of address characters, and
+disguised addresses grow from their signs.
 
 Defined results: a null or empty text has no spans; repeated rows give repeated
 rows; a null id stays null; other columns of the input do not matter.
@@ -40,6 +41,7 @@ DOMAIN = re.compile(r"[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++")
 IP = re.compile(r"[0-9](?<![0-9][0-9])[0-9]*+\.([0-9]++)\.([0-9]++)\.([0-9]++)")
 CARD = re.compile(r"[0-9](?<![0-9][0-9])(?:[\x20-]?+[0-9])++")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
+_ATOM_CHARS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789_%+-")
 _LOCAL_CHARS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 
 # Letters of other scripts that look like Latin ones, in pairs.
@@ -50,24 +52,28 @@ SPELLED = {
     "0": "zero oh null zéro cero", "1": "one eins un uno", "2": "two zwei zwo deux dos", "3": "three drei trois tres", "4": "four vier quatre cuatro",
     "5": "five fünf cinq cinco", "6": "six sechs seis", "7": "seven sieben sept siete", "8": "eight acht huit ocho", "9": "nine neun neuf nueve",
 }
-ENDINGS = "com org net edu gov mil info biz io dev app uk eu au de fr it nl ch pt pl ru cn jp br mx".split()
+ENDINGS = "com org net edu gov mil int info biz name pro app dev online site shop store tech cloud blog wiki email".split()
 
 _DIGIT_OF = {w: d for d, words in SPELLED.items() for w in words.split()}
 _DIGIT_NAME = "(?:" + "|".join(sorted(_DIGIT_OF, key=len, reverse=True)) + ")"
 _DIGIT_WORD = rf"(?:(?:double|triple)[\x20-])?{_DIGIT_NAME}"
 _GAP = r"[\x20,-]{1,3}"
 _DOT_WORD = r"(?:dot|punkt|punto|point)"
-DIGIT_RUN = re.compile(rf"(?i)(?<![^\W_])(?:(?:plus[\x20-]+|\+[\x20]+)(?={_DIGIT_WORD}))?{_DIGIT_WORD}(?:{_GAP}(?:{_DOT_WORD}{_GAP})?{_DIGIT_WORD}(?![^\W_]))*+(?![^\W_])")
-DIGIT_TRIGGER = re.compile(rf"[ +]{_DIGIT_WORD}{_GAP}(?:{_DOT_WORD}{_GAP})?{_DIGIT_WORD}(?![^\W_])")
-_WORD_AT = re.compile(rf"(?i)(?:(double|triple)[\x20-])?({_DIGIT_NAME})|{_DOT_WORD}")
-_AT = re.compile(rf"(?i){_DIGIT_WORD}|{_DOT_WORD}")
-_AT = r"(?:\s*+[\[({<]\s*(?:at|@|ät|arroba|arobase)\s*[\])}>]\s*+|\s+(?:at|arroba|arobase)\s+|[\x20]?@[\x20]?|&#64;|&commat;)"
-_DOT = r"(?:\s*+[\[({<]\s*(?:dot|\.|punkt|punto|point)\s*[\])}>]\s*+|\s+(?:dot|punkt|punto|point)\s+|[\x20]\.[\x20]|\.|&#46;|&period;)"
-_HARD = re.compile(r"(?i)[\[({<]\s*(?:at|@|ät|arroba|arobase|dot|\.|punkt|punto|point)\s*[\])}>]")
-ADDRESS = re.compile(rf"(?i)(?<![A-Za-z0-9._%+-])([A-Za-z0-9_%+-]++(?:{_DOT}[A-Za-z0-9_%+-]++)*?)({_AT})([A-Za-z0-9-]++(?:{_DOT}[A-Za-z0-9-]++)++)")
-NUMBERS = re.compile(rf"(?i)(?<![0-9])[0-9]{{1,3}}+(?:{_DOT}[0-9]{{1,3}}+){{3}}+(?![0-9])")
-DOT = re.compile(r"(?i)" + _DOT)
-SIGN_TRIGGER = re.compile(r"(?i)[\[({<]\s*(?:at|@|ät|arroba|arobase|dot|\.|punkt|punto|point)\s*[\])}>]|\s(?:dot|punkt|punto|point|@|\.)\s|&#(?:64|46);|&(?:commat|period);|\s(?:at|arroba|arobase)\s+[a-z0-9-]+\.[a-z0-9]")
+_AT_WORD = r"(?:at|arroba|arobase)"
+_BETWEEN = rf"{_GAP}(?:{_DOT_WORD}{_GAP})?"
+_ITEM = rf"(?:{_DIGIT_WORD}|[0-9]++)(?![^\W_])"
+DIGIT_RUN = re.compile(rf"(?i)(?<![^\W_])(?:(?:plus[\x20-]+|\+[\x20]+)(?={_DIGIT_WORD}))?{_ITEM}(?:{_BETWEEN}{_ITEM})++")
+#: What any run with a spelled digit in it has (of a text in lower case).
+DIGIT_TRIGGER = re.compile(rf"(?<![^\W_]){_DIGIT_WORD}{_BETWEEN}(?:{_DIGIT_WORD}(?![^\W_])|[0-9])|[0-9]{_BETWEEN}{_DIGIT_WORD}(?![^\W_])")
+_DIGIT_ITEM = re.compile(rf"(?i)(?:(double|triple)[\x20-])?({_DIGIT_NAME})|([0-9]+)|{_DOT_WORD}")
+_OPEN, _CLOSE = r"[\[({<]\s*+", r"\s*+[\])}>]"
+#: Written signs without the white space around them; names: how they are written.
+AT_SIGN = re.compile(rf"(?i)(?P<hard>{_OPEN}(?:at|@|ät|arroba|arobase){_CLOSE})|(?P<bare>(?<=\s){_AT_WORD}(?=\s))|(?P<plain>@)|&#64;|&commat;")
+DOT_SIGN = re.compile(rf"(?i)(?P<hard>{_OPEN}(?:dot|\.|punkt|punto|point){_CLOSE})|(?P<bare>(?<=\s){_DOT_WORD}(?=\s))|(?P<plain>\.)|&#46;|&period;")
+SIGN_TRIGGER = re.compile(rf"(?i){_OPEN}(?:at|@|ät|arroba|arobase|dot|\.|punkt|punto|point){_CLOSE}|\s(?:dot|punkt|punto|point|@|\.)\s|&#(?:64|46);|&(?:commat|period);|\s{_AT_WORD}\s+[a-z0-9-]++\.[a-z0-9]")
+_LOCAL_ATOM = re.compile(r"[A-Za-z0-9_%+-]++")
+_DOMAIN_ATOM = re.compile(r"[A-Za-z0-9-]++")
+_SHORT_NUMBER = re.compile(r"(?<![0-9])[0-9]{1,3}+(?![0-9])")
 
 
 # ---------------------------------------------------------------- plain identifiers
@@ -181,49 +187,118 @@ def plain_characters(text: str) -> Rewrite | None:
 
 
 def digits_from_words(text: str) -> Rewrite | None:
-    """Runs of at least two spelled digits to digits without gaps.
+    """Runs of at least two digits, spelled ones and numerals mixed, to digits without gaps.
 
-    "plus" before a run becomes its sign, and a "dot" between digits a point.
+    Runs of numerals alone are left as they are. "plus" before a run becomes its
+    sign, and a "dot" between digits a point.
     """
-    if not DIGIT_TRIGGER.search(f" {text.lower().replace(chr(10), ' ')}"):
+    if not DIGIT_TRIGGER.search(text.lower()):
         return None
     edits = []
     for m in DIGIT_RUN.finditer(text):
-        words = _WORD_AT.findall(m[0])
-        if len(words) >= 2:
+        items = _DIGIT_ITEM.findall(m[0])
+        if any(word for _, word, _ in items):
             plus = "+" if m[0][:1] == "+" or m[0][:4].lower() == "plus" else ""
             times = {"double": 2, "triple": 3}
-            edits.append((m.start(), m.end(), plus + "".join(_DIGIT_OF[w.lower()] * times.get(n.lower(), 1) if w else "." for n, w in words)))
+            edits.append((m.start(), m.end(), plus + "".join(_DIGIT_OF[w.lower()] * times.get(n.lower(), 1) if w else number or "." for n, w, number in items)))
     return Rewrite(text, edits) if edits else None
 
 
+def _signs(pattern: re.Pattern, text: str) -> list[tuple[int, int, str]]:
+    """(start, end, how written) of each sign with the white space that belongs to it, in order."""
+    out = []
+    for m in pattern.finditer(text):
+        s, e, how = m.start(), m.end(), m.lastgroup or "code"
+        if how in ("hard", "bare"):
+            while s and text[s - 1].isspace():
+                s -= 1
+            while e < len(text) and text[e].isspace():
+                e += 1
+        elif how == "plain" and (m[0] == "@" or text[s - 1 : s] == text[e : e + 1] == " "):
+            s, e = s - (text[s - 1 : s] == " "), e + (text[e : e + 1] == " ")
+        out.append((s, e, how))
+    return out
+
+
+def _local_start(text: str, end: int, low: int, dot_to: dict[int, int]) -> int | None:
+    """Where the name that ends at ``end`` begins, over written points but not before ``low``."""
+    start = None
+    while True:
+        at = end
+        while at > low and text[at - 1] in _ATOM_CHARS:
+            at -= 1
+        if at == end:
+            return start
+        start = at
+        end = dot_to.get(at, -1)
+        if end < low:
+            return start
+
+
+def _domain_end(text: str, start: int, dot_from: dict[int, int]) -> tuple[int, int]:
+    """(end, points) of the domain that begins at ``start``."""
+    end, points = -1, -1
+    while m := _DOMAIN_ATOM.match(text, start):
+        end, points = m.end(), points + 1
+        if (start := dot_from.get(end, -1)) < 0:
+            break
+    return end, points
+
+
 def signs_from_words(text: str) -> Rewrite | None:
     """Written signs of addresses to "@" and "."; running text is left alone.
 
     A sign in brackets always counts. Bare words count only where the whole has
-    an address's form and ends in a known top-level name, and a bare "at" only
-    with "dot" or "punkt" after it: other languages' words for the point are
-    common words beside it.
+    an address's form and ends in a known generic name or in two letters (a
+    country's), and a bare "at" only with "dot" or "punkt" after it: other
+    languages' words for the point are common words beside it. A word of letters
+    alone before a bare "at" and a plainly written domain ("met at example.com")
+    is taken for running text.
+
+    Signs are found first, and addresses grow from them in both directions: no
+    stretch between two at-signs is looked at more than twice.
     """
     if not SIGN_TRIGGER.search(text):
         return None
+    dots = _signs(DOT_SIGN, text)
+    dot_to, dot_from = {e: s for s, e, _ in dots}, {s: e for s, e, _ in dots}
+    how_dot = {s: how for s, _, how in dots}
+    starts = [s for s, _, _ in dots]
     edits: list[tuple[int, int, str]] = []
 
-    def dots(lo: int, hi: int) -> None:
-        edits.extend((d.start(), d.end(), ".") for d in DOT.finditer(text, lo, hi) if d[0] != ".")
-
-    for m in ADDRESS.finditer(text):
-        last = re.split(r"[^A-Za-z0-9-]+", m[3])[-1].lower()
-        bare = m[2].strip().lower() == "at" and re.search(r"(?i)\s(?:point|punto)\s", m[3])
-        # A word at a site ("met at example.com") is no address; "jane.19 at example.com" is.
-        site = m[2].strip().lower() in ("at", "arroba", "arobase") and not re.search(r"\s", m[3]) and not re.search(r"[._+0-9-]", m[1])
-        if last in ENDINGS and not bare and not site or last.isalpha() and _HARD.search(m[0]):
-            dots(*m.span(1))
-            if m[2] != "@":
-                edits.append((*m.span(2), "@"))
-            dots(*m.span(3))
-    for m in NUMBERS.finditer(text):
-        dots(*m.span())
+    def within(lo: int, hi: int) -> list[int]:
+        return starts[bisect.bisect_left(starts, lo) : bisect.bisect_left(starts, hi)]
+
+    low = 0
+    for s, e, how in _signs(AT_SIGN, text):
+        if s < low or (start := _local_start(text, s, low, dot_to)) is None or text[start - 1 : start] == ".":
+            continue
+        end, points = _domain_end(text, e, dot_from)
+        if points < 1:
+            continue
+        inner = within(start, end)
+        last = re.split(r"[^A-Za-z0-9-]+", text[e:end])[-1].lower()
+        word = text[s:e].strip().lower()
+        romance = any(how_dot[d] == "bare" and text[d : dot_from[d]].strip().lower() in ("point", "punto") for d in within(e, end))
+        site = how == "bare" and not re.search(r"\s", text[e:end]) and not re.search(r"[._+0-9-]", text[start:s])
+        hard = how == "hard" or any(how_dot[d] == "hard" for d in inner)
+        known = last in ENDINGS or len(last) == 2 and last.isalpha()
+        low = end
+        if known and not (how == "bare" and word == "at" and romance) and not site or last.isalpha() and hard:
+            edits.extend((d, dot_from[d], ".") for d in inner if text[d : dot_from[d]] != ".")
+            if text[s:e] != "@":
+                edits.append((s, e, "@"))
+    chain: list[int] = []  # points between numbers of up to three digits, one after the other
+    for m in _SHORT_NUMBER.finditer(text):
+        if not chain or dot_from[chain[-1]] != m.start():
+            chain = []
+        if len(chain) == 3:
+            edits.extend((d, dot_from[d], ".") for d in chain if text[d : dot_from[d]] != ".")
+            chain = []
+        elif m.end() in dot_from:
+            chain.append(m.end())
+        else:
+            chain = []
     kept: list[tuple[int, int, str]] = []
     for x in sorted(set(edits)):
         if not kept or x[0] >= kept[-1][1]:

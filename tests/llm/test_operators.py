@@ -6,6 +6,7 @@ import hashlib
 import math
 import random
 import re
+import time
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -292,6 +293,17 @@ def test_plain_identifiers_match_the_patterns():
         ("192[.]168(.)1 [dot] 1", [("ip", "192[.]168(.)1 [dot] 1")]),
         ("we arrive at this point in time, at the dot", []),
         ("a@b.c", [("email", "a@b.c")]),
+        ("juan arroba correo punto es", [("email", "juan arroba correo punto es")]),
+        ("write to anna at mail dot ca, please", [("email", "anna at mail dot ca")]),
+        ("lee arobase courrier point be", [("email", "lee arobase courrier point be")]),
+        ("tel:five-five-five-one-two-three-four-five-six", []),
+        ("(plus-four-nine-five-five-one-two-three-four-five-six)", [("phone", "plus-four-nine-five-five-one-two-three-four-five-six")]),
+        ("\t+one,two,three,four,five,six,seven,eight,nine.", [("phone", "+one,two,three,four,five,six,seven,eight,nine")]),
+        ("+4 one 55 five 01 two 345 six 79", [("phone", "+4 one 55 five 01 two 345 six 79")]),
+        ("card four 111 1111 1111 111 one", [("card", "four 111 1111 1111 111 one")]),
+        ("host 10 dot one dot 0 dot 7 is up", [("ip", "10 dot one dot 0 dot 7")]),
+        ("chapter one 5 and 12 two of four", []),
+        ("maria at example.com", []),  # cannot be told from "met at example.com"
     ],
 )
 def test_disguises(text, found):
@@ -299,6 +311,55 @@ def test_disguises(text, found):
     assert [(k, text[s:e]) for k in pii.KINDS for s, e in every[k]] == found
 
 
+def disguised(rng):
+    """A random identifier behind a random disguise, and its kind."""
+    word = lambda: "".join(rng.choice("bcdfgklmnprst") + rng.choice("aeou") for _ in range(rng.randint(2, 4)))
+    names = ["zero", "one", "two", "three", "four", "five", "six", "seven", "eight", "nine"]
+    alike = str.maketrans("aeopcx", "аеорсх")
+    kind = rng.choice(["email", "ip", "phone"])
+    if kind == "email":
+        at, dot = rng.choice([(" [at] ", " [dot] "), ("(at)", "(dot)"), (" at ", " dot "), (" arroba ", " punto "), ("&#64;", "&#46;"), (" @ ", " . "), ("{at}", ".")])
+        t = f"{word()}.{word()}{at}{word()}{dot}{rng.choice(['com', 'org', 'net', 'es', 'de', 'ca', 'us'])}"
+        return kind, t if rng.random() < 0.7 else f"{word()}.{word()}@{word()}.com".translate(alike)
+    if kind == "ip":
+        dot = rng.choice(["[.]", " dot ", "(dot)", " [dot] "])
+        return kind, dot.join(str(rng.randint(0, 255)) for _ in range(4))
+    digits = [rng.randint(1, 9) for _ in range(rng.randint(9, 13))]
+    return kind, rng.choice(["+", "plus "]) + rng.choice([" ", "-", ", "]).join(names[d] for d in digits)
+
+
+def test_planted_disguises_in_whole_texts(spark, small):
+    """Disguised identifiers in the given texts are found with their spans; the texts alone have none."""
+    rng = random.Random(12)
+    caught = planted = false = clean = 0
+    for (text,) in spark.read.parquet(small + "/documents.parquet").select("text").collect():
+        base, every = pii.all_spans(text)
+        before = sum(map(len, every.values()))
+        clean += 1
+        false += before > sum(map(len, base.values()))
+        kind, d = disguised(rng)
+        at = rng.choice([m.end() for m in re.finditer(r"[^\d\W]+[.,]?\n|^|[.,]?$", text)])
+        lead = text[:at] + ("\n" if at else "") + "see "
+        found = pii.all_spans(lead + d + " now\n" + text[at:])[1][kind]
+        planted += 1
+        caught += (len(lead), len(lead) + len(d)) in found
+    assert caught >= 0.97 * planted and false <= 0.03 * clean
+
+
+@pytest.mark.parametrize("unit", ["ab dot ", "a at b ", " ", "[ ", "one ", "a.", "@ ", "1 dot ", "at dot ", "a[dot]", "one-1-", "\u0430"])
+def test_disguises_in_linear_time(unit):
+    took = []
+    for n in (20_000, 160_000):
+        text = unit * (n // len(unit)) + "x [at] y [dot] com one two +"
+        best = math.inf
+        for _ in range(2):
+            t = time.process_time()
+            pii.all_spans(text)
+            best = min(best, time.process_time() - t)
+        took.append(best)
+    assert took[1] < 2 and took[1] < 24 * took[0] + 0.1
+
+
 def test_personal_data_rows(docs, none, spark):
     rows = pii.find_personal_data(clash(docs)).collect()
     assert len(rows) == docs.count() and all(r["base_sha256"] == hashlib.sha256(b"").hexdigest() for r in rows)
