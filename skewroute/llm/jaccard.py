@@ -2,39 +2,47 @@
 
 A document's set is its distinct shingles of ``words`` words (ASCII lower case).
 Two documents link when 100 |A n B| >= percent |A u B|. The result is the
-connected component of each document; no similar pair is lost.
+connected component of each document and the number of its links; no similar
+pair is lost.
 
-1. A count sketch of fixed size over all shingles of all documents orders them
+1. A count sketch of bounded size over all shingles of all documents orders them
    rare first (sketch count, then hash: one order for all).
 2. A document keeps the first n - ceil(percent n / 100) + 1 shingles of that
    order: similar documents share one of them. Documents with equal sets are
    one class, which is listed once.
 3. The lists of classes that share a prefix shingle are formed by one shuffle
    of (shingle, class, size, position); lists of one are dropped. Length and
-   positional filters drop members that cannot have a partner in the list, and
-   lists with the same members become one.
+   positional filters drop members that cannot have a partner in the list (by a
+   sweep over sizes), and lists with the same members become one.
 4. Only classes in a list get a signature, a parity bitmap of the set that
-   bounds the symmetric difference from below (the suffix filter). Of the pairs
-   of a list that pass, first a spanning forest is verified; what it connects
-   needs no further look. Then every passing pair between different components
-   is verified, once, whatever the number of lists it is in. A group of n near
-   copies thus costs about n verifications instead of n^2. Long lists are split
-   into squares of colours, so that no task gets one whole.
-
-Shingles are 64-bit hashes (48 bits of them are compared when a pair of sets is
-verified) and a class is known by the 64-bit digest of its set: a collision
-among them is the only way to a wrong answer.
+   bounds the symmetric difference from below (the suffix filter). First the
+   passing pairs of a spanning forest are verified, in each list or, of a long
+   one, in its parts and among one member of each part. Lists that are connected
+   now need no further look. In the others every passing pair between different
+   components is verified, in squares of parts, whatever the number of lists it
+   is in. A group of n near copies thus costs about n verifications.
+5. For the numbers of links, every pair of classes of a component is compared
+   once: components are split into squares of parts of bounded size, each of
+   which gets the sets, counts intersections by matrix products and tells each
+   class how many documents it links to there. No pair leaves a task.
+
+Shingles are 64-bit hashes. A class is known by 128 bits of its set: a 64-bit
+digest names it, a second one tells apart sets that share the first (then the
+name is changed).
 
 Defined results: a document without words (or with null text) has no shingles,
-a null class and component of its own (its doc_id); one with fewer words than
-a shingle takes has one; a null doc_id never names a component that has others;
-repeated rows each get a result. Other columns do not matter.
+a null class and component of its own (its doc_id), and no links; one with fewer
+words than a shingle takes has one; a null doc_id never names a component that
+has others; repeated rows each get a result and link to each other. Other columns
+do not matter.
 
 Scale: texts are scanned three times and never shuffled. Shuffled are about 16 %
 of the shingles at 85 % (as prefix entries), then only what belongs to classes
-with a candidate. Broadcast are two tables of fixed size: the sketch and a
-bitmap of listed classes, which prunes the third scan and is exact or not
-without effect on the result.
+with a candidate. Tables are joined by class, one row each; documents get their
+class's result by a join that broadcasts the labels of the largest classes (at
+most ``HOT_LABELS``) and shuffles the rest. Broadcast are two more tables of
+bounded size: the sketch and a bitmap of listed classes, which prunes the third
+scan and is exact or not without effect on the result.
 """
 
 from __future__ import annotations
@@ -53,9 +61,12 @@ from skewroute.llm.common import WORD, fresh, materialize
 from skewroute.llm.components import components
 from skewroute.llm.textkernels import mix64, shingles, text_blocks, words
 
-SKETCH_BITS = 19
+SKETCH_BITS = 19, 23  # least and most; in between about twice the number of documents
+MAP_BITS = 24, 28
 CHUNK = 2048
 SPLIT = 1024  # members of a list that one task compares with as many others
+SQUARE_SHINGLES = 1 << 20  # shingles of the sets that one task compares with as many others
+HOT_LABELS = 50_000
 MAX_SIGNATURE_BITS = 1 << 16
 
 
@@ -73,12 +84,12 @@ def shingle_sets(column: pa.Array, n: int) -> Iterator[tuple[int, np.ndarray, np
         yield first, np.bincount(doc[keep], minlength=len(made)).astype(np.int64), s[keep]
 
 
-def digests(sizes: np.ndarray, sets: np.ndarray) -> np.ndarray:
+def digests(sizes: np.ndarray, sets: np.ndarray, salt: int = 0xD6E8FEB86659FD93) -> np.ndarray:
     """A 64-bit digest of each set; 0 for the empty one."""
-    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(sets ^ np.uint64(0xD6E8FEB86659FD93)), dtype=np.uint64)])
+    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(sets ^ np.uint64(salt)), dtype=np.uint64)])
     end = np.cumsum(sizes)
     d = mix64(total[end] - total[end - sizes] + sizes.astype(np.uint64))
-    return np.where(sizes > 0, d | np.uint64(1), np.uint64(0))
+    return np.where(sizes > 0, np.maximum(d, np.uint64(1)), np.uint64(0))
 
 
 def prefix_length(n: np.ndarray, percent: int) -> np.ndarray:
@@ -101,19 +112,6 @@ def signature(s: np.ndarray) -> bytes:
     return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
 
 
-def packed_set(s: np.ndarray) -> bytes:
-    """The low 48 bits of each hash; a pair of sets rarely has two that agree in them by chance."""
-    return np.ascontiguousarray(s.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6]).tobytes()
-
-
-def unpacked_set(b) -> np.ndarray:
-    """A packed set as numbers."""
-    raw = np.frombuffer(b, dtype=np.uint8).reshape(-1, 6)
-    wide = np.zeros((len(raw), 8), np.uint8)
-    wide[:, :6] = raw
-    return wide.view("<u8").ravel()
-
-
 def shared_size(a: np.ndarray, b: np.ndarray) -> int:
     """Numbers that two sets have in common."""
     both = np.concatenate([a, b])
@@ -131,40 +129,48 @@ def folded(sig: bytes, size: int) -> np.ndarray:
 
 # ---------------------------------------------------------------- passes over texts
 
-def count_sketch(texts: DataFrame, n: int) -> np.ndarray:
+def bits_for(n: int, extra: int, span: tuple[int, int]) -> int:
+    return max(span[0], min(span[1], int(n).bit_length() + extra))
+
+
+def count_sketch(texts: DataFrame, n: int, bits: int) -> np.ndarray:
     """Shingle occurrences by the hash's top bits, over all texts."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(1 << SKETCH_BITS, np.int64)
+        total = np.zeros(1 << bits, np.int64)
         for b in batches:
             for _, c, h in words(b.column(1), lower=True):
                 s, _ = shingles(h, c, n)
-                total += np.bincount((s >> np.uint64(64 - SKETCH_BITS)).astype(np.int64), minlength=len(total))
+                np.add.at(total, (s >> np.uint64(64 - bits)).astype(np.int64), 1)
         yield blocks(np.minimum(total, 2**32 - 1).astype(np.uint32))
 
     parts = texts.mapInArrow(count, "block int, v binary")
     found = merged(parts, np.uint32, np.int64, np.add, 64)
-    return found if len(found) else np.zeros(1 << SKETCH_BITS, np.int64)
+    return found if len(found) else np.zeros(1 << bits, np.int64)
 
 
 def describe(texts: DataFrame, sketch: np.ndarray, n: int, percent: int) -> DataFrame:
-    """(id, tag, cls, n, prefix) of rows (id, text, tag): the prefix is given once a task for each class."""
+    """(id, tag, cls, other, n, prefix) of rows (id, text, tag): the prefix is given once a task for each class.
+
+    ``cls`` and ``other`` are two digests of the set.
+    """
     counts = texts.sparkSession.sparkContext.broadcast(np.minimum(sketch, 2**32 - 1).astype(np.uint32))
+    bits = len(sketch).bit_length() - 1
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rare, seen = counts.value, set()
         for b in batches:
             for part in text_blocks(b, 1):
-                sizes, cls, prefix, lengths = [], [], [], []
+                sizes, cls, other, prefix, lengths = [], [], [], [], []
                 for _, size, sets in shingle_sets(part.column(1), n):
-                    d = digests(size, sets)
+                    d, d2 = digests(size, sets), digests(size, sets, 0x2545F4914F6CDD1D)
                     doc = np.repeat(np.arange(len(size)), size)
-                    often = rare[(sets >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)]
+                    often = rare[(sets >> np.uint64(64 - bits)).astype(np.int64)]
                     order = np.lexsort((sets, often, doc))
                     ranked = sets[order]
                     first = np.cumsum(size) - size
                     take = np.where(size > 0, prefix_length(size, percent), 0)
-                    for i, c in enumerate(d.tolist()):
+                    for i, c in enumerate(zip(d.tolist(), d2.tolist(), strict=True)):
                         if c in seen:
                             take[i] = 0
                         seen.add(c)
@@ -173,67 +179,103 @@ def describe(texts: DataFrame, sketch: np.ndarray, n: int, percent: int) -> Data
                     lengths.append(take)
                     sizes.append(size)
                     cls.append(d)
+                    other.append(d2)
                 cut = np.concatenate([[0], np.cumsum(np.concatenate(lengths))]) if lengths else np.zeros(1)
                 flat = np.concatenate(prefix).view(np.int64) if prefix else np.zeros(0, np.int64)
                 yield pa.RecordBatch.from_arrays([
-                    part.column(0), part.column(2), pa.array(np.concatenate(cls).view(np.int64)), pa.array(np.concatenate(sizes)),
+                    part.column(0), part.column(2), pa.array(np.concatenate(cls).view(np.int64)), pa.array(np.concatenate(other).view(np.int64)), pa.array(np.concatenate(sizes)),
                     pa.ListArray.from_arrays(pa.array(cut.astype(np.int32)), pa.array(flat)),
-                ], ["id", "tag", "cls", "n", "prefix"])
+                ], ["id", "tag", "cls", "other", "n", "prefix"])
 
-    return texts.mapInArrow(run, "id bigint, tag bigint, cls bigint, n bigint, prefix array<bigint>")
+    return texts.mapInArrow(run, "id bigint, tag bigint, cls bigint, other bigint, n bigint, prefix array<bigint>")
+
+
+def shared_names(told: DataFrame) -> list[int]:
+    """The ``cls`` that two different sets have (as good as always none)."""
+    return [r["cls"] for r in told.groupBy("cls").agg(F.min("other").alias("low"), F.max("other").alias("high")).where("low <> high").select("cls").collect()]
+
+
+def told_apart(rows: DataFrame, shared: list[int]) -> DataFrame:
+    """Rows with ``cls`` changed where two sets share it; ``cls`` then names a set by 128 bits."""
+    return rows.withColumn("cls", F.when(F.col("cls").isin(shared), F.xxhash64("cls", "other")).otherwise(F.col("cls"))) if shared else rows
 
 
 def listed_sets(texts: DataFrame, bitmap: Bitmap, n: int) -> DataFrame:
-    """(cls, n, sig, members) of the texts whose id's bit is set, each class once."""
+    """(cls, other, n, sig, members) of the texts whose id's bit is set, each class once."""
     wanted = texts.sparkSession.sparkContext.broadcast(bitmap)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: set[int] = set()
+        seen: set[tuple[int, int]] = set()
         for b in batches:
             for part in text_blocks(b, 1):
                 mine = wanted.value.has(np.asarray(pa.compute.fill_null(part.column(0), NO_ID)))
                 out: list[tuple] = []
                 for _, size, sets in shingle_sets(part.column(1).filter(pa.array(mine)), n):
-                    d = digests(size, sets)
+                    d, d2 = digests(size, sets).view(np.int64).tolist(), digests(size, sets, 0x2545F4914F6CDD1D).view(np.int64).tolist()
                     end = np.cumsum(size)
                     for i in np.flatnonzero(size > 0):
-                        if (c := int(d[i])) not in seen:
+                        if (c := (d[i], d2[i])) not in seen:
                             seen.add(c)
                             s = sets[end[i] - size[i] : end[i]]
-                            out.append((d[i : i + 1].view(np.int64)[0], size[i], signature(s), packed_set(s)))
+                            out.append((*c, size[i], signature(s), s.tobytes()))
                 if out:
-                    c, m, g, s = zip(*out, strict=True)
-                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()), pa.array(m, pa.int64()), pa.array(g, pa.binary()), pa.array(s, pa.binary())], ["cls", "n", "sig", "members"])
+                    c, o, m, g, s = zip(*out, strict=True)
+                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()), pa.array(o, pa.int64()), pa.array(m, pa.int64()), pa.array(g, pa.binary()), pa.array(s, pa.binary())], ["cls", "other", "n", "sig", "members"])
 
-    rows = texts.mapInArrow(run, "cls bigint, n bigint, sig binary, members binary")
-    return rows.groupBy("cls").agg(F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("members").alias("members"))
+    rows = texts.mapInArrow(run, "cls bigint, other bigint, n bigint, sig binary, members binary")
+    return rows.groupBy("cls", "other").agg(F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("members").alias("members"))
 
 
 # ---------------------------------------------------------------- lists
 
-def useful(n: np.ndarray, pos: np.ndarray, percent: int) -> np.ndarray:
-    """Members of one list that pass the length and positional filters with some other member."""
-    out = np.zeros(len(n), bool)
-    for lo in range(0, len(n), CHUNK):
-        a, p = n[lo : lo + CHUNK, None], pos[lo : lo + CHUNK, None]
-        # As first common shingle it leaves 1 + min(rest) to share; a later one is another list's.
-        ok = 1 + np.minimum(a - p, n[None] - pos[None]) - 1 >= least_overlap(a, n[None], percent)
-        ok &= 100 * np.minimum(a, n[None]) >= percent * np.maximum(a, n[None])
-        ok[np.arange(ok.shape[0]), lo + np.arange(ok.shape[0])] = False
-        out[lo : lo + CHUNK] = ok.any(1)
+def _range_max(x: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+    """The largest of x[lo:hi] for each pair of bounds; -1 for empty ranges."""
+    out = np.full(len(lo), -1, np.int64)
+    width, level = 1, x
+    while len(level):
+        now = (hi - lo >= width) & (hi - lo < 2 * width)
+        out[now] = np.maximum(level[lo[now]], level[hi[now] - width])
+        level = np.maximum(level[:-width], level[width:]) if len(level) > width else level[:0]
+        width *= 2
     return out
 
 
+def useful(n: np.ndarray, pos: np.ndarray, percent: int) -> np.ndarray:
+    """Members of one list that pass the length and positional filters with some other member.
+
+    As first common shingle it leaves the rest of both to share. Sets of sizes a
+    and b thus need a + b <= s(rest) for both, so b is in a range of sizes that a
+    and its position tell, and b's own reach is at least a: a sweep over the
+    distinct sizes with the furthest reach of each.
+    """
+    reach = (n - pos) * (100 + percent) // percent - n
+    order = np.lexsort((reach, n))
+    sizes, first, count = np.unique(n[order], return_index=True, return_counts=True)
+    last = first + count - 1
+    best = reach[order][last]
+    mine = np.searchsorted(sizes, n)
+    lo = np.searchsorted(sizes, -(-percent * n // 100))
+    hi = np.searchsorted(sizes, np.minimum(100 * n // percent, reach), side="right")
+    others = np.maximum(_range_max(best, np.minimum(lo, mine), np.minimum(mine, np.maximum(hi, lo))), _range_max(best, np.maximum(mine + 1, lo), np.maximum(hi, np.maximum(mine + 1, lo))))
+    # Among members of its own size, the furthest reach of another one.
+    second = np.where(count > 1, reach[order][np.maximum(last - 1, 0)], -1)
+    top = np.zeros(len(n), bool)
+    top[order[last]] = True
+    own = np.where(top, second[mine], best[mine])
+    inside = (mine >= lo) & (mine < hi)
+    return np.maximum(others, np.where(inside, own, -1)) >= n
+
+
 def _group_edges(key: np.ndarray) -> np.ndarray:
     return np.concatenate([[0], np.flatnonzero(key[1:] != key[:-1]) + 1, [len(key)]])
 
 
-def lists_of(sorted_rows: DataFrame, percent: int) -> DataFrame:
-    """(list, cls) from rows (tok, cls, n, pos) sorted by token: lists of two or more, equal ones merged."""
+def lists_of(sorted_rows: DataFrame, percent: int, split: int) -> DataFrame:
+    """(list, cls, c) from rows (tok, cls, n, pos) sorted by token: lists of two or more, equal ones merged, and how many parts each has."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
-        rest: list[np.ndarray] | None = None
+        held: list[list[np.ndarray]] = []  # of the last token, which may go on
 
         def emit(tok, cls, n, pos) -> Iterator[pa.RecordBatch]:
             new = np.ones(len(tok), bool)
@@ -241,7 +283,7 @@ def lists_of(sorted_rows: DataFrame, percent: int) -> DataFrame:
             tok, cls, n, pos = tok[new], cls[new], n[new], pos[new]
             cut = _group_edges(tok)
             many = np.flatnonzero(np.diff(cut) > 1)
-            keys, members = [], []
+            keys, members, parts = [], [], []
             for g in many:
                 lo, hi = cut[g], cut[g + 1]
                 ok = useful(n[lo:hi], pos[lo:hi], percent)
@@ -252,34 +294,47 @@ def lists_of(sorted_rows: DataFrame, percent: int) -> DataFrame:
                         seen.add(k)
                         keys.append(np.full(len(m), k))
                         members.append(m)
+                        parts.append(np.full(len(m), -(-len(m) // split)))
             if keys:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys)), pa.array(np.concatenate(members))], ["list", "cls"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x).astype(np.int64)) for x in (keys, members, parts)], ["list", "cls", "c"])
 
         for b in batches:
+            if not b.num_rows:
+                continue
             cols = [np.asarray(c) for c in b.columns]
-            if rest is not None:
-                cols = [np.concatenate(x) for x in zip(rest, cols, strict=True)]
-            if not len(cols[0]):
+            if held and cols[0][-1] == held[0][0][-1]:
+                held.append(cols)
                 continue
-            open_from = int(np.searchsorted(cols[0], cols[0][-1]))  # the last token may go on
-            yield from emit(*(c[:open_from] for c in cols))
-            rest = [c[open_from:] for c in cols]
-        if rest is not None and len(rest[0]):
-            yield from emit(*rest)
+            open_from = int(np.searchsorted(cols[0], cols[0][-1]))
+            held.append([c[:open_from] for c in cols])
+            yield from emit(*(np.concatenate(x) for x in zip(*held, strict=True)))
+            held = [[c[open_from:] for c in cols]]
+        if held:
+            yield from emit(*(np.concatenate(x) for x in zip(*held, strict=True)))
+
+    return sorted_rows.mapInArrow(run, "list bigint, cls bigint, c bigint").distinct()
+
+
+def _colored(lists: DataFrame) -> DataFrame:
+    return lists.withColumn("color", F.pmod(F.xxhash64("cls"), F.col("c")))
+
 
-    return sorted_rows.mapInArrow(run, "list bigint, cls bigint").distinct()
+def in_parts(lists: DataFrame) -> DataFrame:
+    """(list, lo, hi, color, cls): each part of a list for itself, and one member of each part of a long list together."""
+    rows = _colored(lists)
+    heads = rows.where("c > 1").groupBy("list", "color").agg(F.min("cls").alias("cls"))
+    none = F.lit(-1).cast("long")
+    return rows.select("list", F.col("color").alias("lo"), F.col("color").alias("hi"), "color", "cls").union(heads.select("list", none, none, none, "cls"))
 
 
-def spread(lists: DataFrame, split: int = SPLIT) -> DataFrame:
-    """(list, lo, hi, color, cls): long lists as squares of colours, so that no task gets a whole one.
+def in_squares(rows: DataFrame) -> DataFrame:
+    """Rows (key, cls, c, ...) with (lo, hi, color): squares of parts, in one of which each two members meet.
 
-    A list of m members has c = ceil(m / split) colours; a member goes to the c
-    squares of its colour, and each pair of members meets in one square.
+    A list of c parts has c squares for each of them; a member goes to those of its color.
     """
-    size = lists.groupBy("list").agg(F.ceil(F.count(F.lit(1)) / split).alias("c"))
-    rows = lists.join(size, "list").withColumn("color", F.pmod(F.xxhash64("cls"), F.col("c")))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("c") - 1)))
-    return rows.select("list", F.least("color", "other").alias("lo"), F.greatest("color", "other").alias("hi"), "color", "cls")
+    rows = _colored(rows)
+    rows = rows.withColumn("other_part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("c") - 1)))
+    return rows.withColumns({"lo": F.least("color", "other_part"), "hi": F.greatest("color", "other_part")}).drop("other_part", "c")
 
 
 def passing(n1, s1, n2, s2, percent: int) -> np.ndarray:
@@ -353,60 +408,32 @@ def candidate_pairs(members: DataFrame, percent: int, by_component: bool) -> Dat
                     here = np.concatenate([cls[x], cls[y]])
                     yield from ((int(here[u]), int(here[v])) for u, v in forest(square))
 
-    def squares(t: pa.Table) -> np.ndarray:
-        k = [np.asarray(t.column(c)) for c in ("list", "lo", "hi")]
-        new = np.zeros(len(k[0]), np.int64)
-        for x in k:
-            new[1:] |= x[1:] != x[:-1]
-        return np.cumsum(new)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        done: set[tuple[int, int]] = set()
-        held: list[pa.RecordBatch] = []
-
-        def work(t: pa.Table) -> Iterator[pa.RecordBatch]:
-            key = squares(t)
-            color = np.asarray(t.column("color"))
-            cls, n = np.asarray(t.column("cls")), np.asarray(t.column("n"))
-            sigs = t.column("sig").to_pylist()
-            root = np.asarray(t.column("root")) if by_component else None
-            found: list[tuple[int, int]] = []
-            cut = _group_edges(key)
-            for lo, hi in zip(cut[:-1], cut[1:], strict=True):
-                for a, b in pairs(cls[lo:hi], n[lo:hi], sigs[lo:hi], None if root is None else root[lo:hi], color[lo:hi]):
-                    p = (a, b) if a < b else (b, a)
-                    if p not in done:
-                        done.add(p)
-                        found.append(p)
-            if found:
-                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int64()), pa.array([x[1] for x in found], pa.int64())], ["a", "b"])
-
-        for b in batches:
-            if not b.num_rows:
-                continue
-            held.append(b)
-            t = pa.Table.from_batches(held)
-            last = int(_group_edges(squares(t))[-2])  # the last square may go on
-            if last:
-                yield from work(t.slice(0, last))
-                held = t.slice(last).combine_chunks().to_batches()
-        if held:
-            yield from work(pa.Table.from_batches(held))
-
+    done: set[tuple[int, int]] = set()  # of a task
+
+    def work(t: pa.Table) -> pa.RecordBatch:
+        color = np.asarray(t.column("color"))
+        cls, n = np.asarray(t.column("cls")), np.asarray(t.column("n"))
+        sigs = t.column("sig").to_pylist()
+        root = np.asarray(t.column("root")) if by_component else None
+        found: list[tuple[int, int]] = []
+        cut = _group_edges(_square_numbers(t, "list"))
+        for lo, hi in zip(cut[:-1], cut[1:], strict=True):
+            for a, b in pairs(cls[lo:hi], n[lo:hi], sigs[lo:hi], None if root is None else root[lo:hi], color[lo:hi]):
+                p = (a, b) if a < b else (b, a)
+                if p not in done:
+                    done.add(p)
+                    found.append(p)
+        return pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int64()), pa.array([x[1] for x in found], pa.int64())], ["a", "b"])
+
+    run = _whole_squares(work, "list")
     return members.mapInArrow(run, "a bigint, b bigint").distinct()
 
 
-def verified(pairs: DataFrame, sets: DataFrame, percent: int, few: bool = False) -> DataFrame:
-    """Those pairs (u, v) whose sets really link. With ``few`` pairs, a bitmap first drops the sets of other classes."""
-    if few:
+def verified(pairs: DataFrame, sets: DataFrame, percent: int, bits: int = 0) -> DataFrame:
+    """Those pairs (u, v) whose sets really link. Given ``bits``, the pairs are taken to be few: a bitmap first drops the sets of other classes."""
+    if bits:
         pairs = materialize(pairs, "jaccard-pairs")
-        wanted = pairs.sparkSession.sparkContext.broadcast(key_bitmap(pairs.select("a").union(pairs.select("b"))))
-
-        def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                yield b.filter(pa.array(wanted.value.has(np.asarray(b.column(0)))))
-
-        sets = materialize(sets.select("cls", "members").mapInArrow(listed, "cls bigint, members binary"), "jaccard-few")
+        sets = materialize(_with_bits(sets.select("cls", "members"), key_bitmap(pairs.select("a").union(pairs.select("b")), bits)), "jaccard-few")
     left = sets.select(F.col("cls").alias("a"), F.col("members").alias("x"))
     right = sets.select(F.col("cls").alias("b"), F.col("members").alias("y"))
 
@@ -414,7 +441,7 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int, few: bool = False)
         for b in batches:
             keep = []
             for x, y in zip(b.column(2), b.column(3), strict=True):
-                p, q = (unpacked_set(v.as_buffer()) for v in (x, y))
+                p, q = (np.frombuffer(v.as_buffer(), np.uint64) for v in (x, y))
                 shared = shared_size(p, q)
                 keep.append(100 * shared >= percent * (len(p) + len(q) - shared))
             mask = pa.array(keep, pa.bool_())
@@ -423,46 +450,177 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int, few: bool = False)
     return pairs.join(right, "b").join(left, "a").select("a", "b", "x", "y").mapInArrow(run, "u bigint, v bigint")
 
 
-def _classified(docs: DataFrame, id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
-    """(id, tag, cls, n, root, class_id, component_id) of each row; root names its component, tag its text."""
+# ---------------------------------------------------------------- links
+
+def intersections(sets: list[np.ndarray], lo: int) -> np.ndarray:
+    """Sizes of the intersections of the first ``lo`` sets with the others (with each other, if there are no others)."""
+    size = np.array([len(x) for x in sets])
+    both = np.concatenate(sets)
+    who = np.repeat(np.arange(len(sets)), size)
+    order = np.argsort(both, kind="stable")
+    both, who = both[order], who[order]
+    new = np.ones(len(both), bool)
+    new[1:] = both[1:] != both[:-1]
+    count = np.diff(np.append(np.flatnonzero(new), len(both)))
+    keep = np.repeat(count > 1, count)  # a shingle of one set alone is in no intersection
+    who, column = who[keep], (np.cumsum(new) - 1)[keep]
+    column = np.unique(column, return_inverse=True)[1]
+    alone = lo == len(sets)
+    out = np.zeros((lo, lo if alone else len(sets) - lo), np.float32)
+    width = max(64, (1 << 22) // len(sets))
+    edges = np.searchsorted(column, np.arange(0, (column[-1] if len(column) else -1) + width + 1, width))
+    for a, b, base in zip(edges[:-1], edges[1:], range(0, len(edges) * width, width), strict=False):
+        if b > a:
+            m = np.zeros((len(sets), width), np.float32)
+            m[who[a:b], column[a:b] - base] = 1
+            out += m[:lo] @ (m if alone else m[lo:]).T
+    return out.astype(np.int64)
+
+
+def links_of(squares: DataFrame, percent: int) -> DataFrame:
+    """(cls, links) from rows (root, lo, hi, color, cls, n, weight, members) sorted by square: documents that each class links to there."""
+
+    def count(color: np.ndarray, n: np.ndarray, weight: np.ndarray, sets: list[np.ndarray]) -> np.ndarray:
+        order = np.argsort(color, kind="stable")
+        lo = int((color == color[order[0]]).sum())
+        shared = intersections([sets[i] for i in order], lo)
+        a, b = n[order[:lo]], n[order[lo:]] if lo < len(n) else n[order]
+        linked = 100 * shared >= percent * (a[:, None] + b[None] - shared)
+        out = np.zeros(len(n), np.int64)
+        if lo == len(n):
+            np.fill_diagonal(linked, False)
+            out[order] = linked @ weight[order]
+        else:
+            out[order[:lo]], out[order[lo:]] = linked @ weight[order[lo:]], weight[order[:lo]] @ linked
+        return out
+
+    def work(t: pa.Table) -> pa.RecordBatch:
+        color, n, weight = (np.asarray(t.column(c)) for c in ("color", "n", "weight"))
+        sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in t.column("members")]
+        cut = _group_edges(_square_numbers(t, "root"))
+        found = np.concatenate([count(color[lo:hi], n[lo:hi], weight[lo:hi], sets[lo:hi]) for lo, hi in zip(cut[:-1], cut[1:], strict=True)])
+        some = np.flatnonzero(found)
+        return pa.RecordBatch.from_arrays([t.column("cls").combine_chunks().take(pa.array(some)), pa.array(found[some])], ["cls", "links"])
+
+    return squares.mapInArrow(_whole_squares(work, "root"), "cls bigint, links bigint").groupBy("cls").agg(F.sum("links").alias("links"))
+
+
+def _square_numbers(t: pa.Table, key: str) -> np.ndarray:
+    k = [np.asarray(t.column(c)) for c in (key, "lo", "hi")]
+    new = np.zeros(len(k[0]), np.int64)
+    for x in k:
+        new[1:] |= x[1:] != x[:-1]
+    return np.cumsum(new)
+
+
+def _whole_squares(work, key: str):
+    """A function over sorted batches that calls ``work`` with tables of whole squares, a few megabytes at a time."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for b in batches:
+            if not b.num_rows:
+                continue
+            held.append(b)
+            t = pa.Table.from_batches(held)
+            last = int(_group_edges(_square_numbers(t, key))[-2])  # the last square may go on
+            if last:
+                yield work(t.slice(0, last).combine_chunks())
+                held = t.slice(last).combine_chunks().to_batches()
+        if held:
+            yield work(pa.Table.from_batches(held).combine_chunks())
+
+    return run
+
+
+def join_labels(rows: DataFrame, labels: DataFrame, key: str, weight: str) -> DataFrame:
+    """Rows with the labels (one row a key) of their key, where there are any.
+
+    ``weight`` tells how many rows a key has: those with more than one in
+    ``HOT_LABELS`` of all, hence at most so many keys, are broadcast, others shuffled.
+    """
+    bound = max(1, (labels.agg(F.sum(weight)).first()[0] or 0) // HOT_LABELS)
+    hot = F.broadcast(labels.where(F.col(weight) > bound))
+    return rows.join(hot, key).unionByName(rows.join(hot.select(key), key, "left_anti").join(labels.where(F.col(weight) <= bound), key))
+
+
+# ---------------------------------------------------------------- the join
+
+def _classified(docs: DataFrame, id_col: str, text_col: str, words: int, percent: int, links: bool = False) -> DataFrame:
+    """(id, tag, cls, n, root, class_id, component_id, n_links) of each row; root names its component, tag its text."""
     text = F.col(text_col).cast("string")
     texts = docs.select(F.col(id_col).cast("long").alias("id"), text.alias("text"), F.xxhash64(text).alias("tag"))
     plain = texts.select("id", "text")
-    sketch = count_sketch(plain, words)
+    total = docs.count()
+    sketch = count_sketch(plain, words, bits_for(total, 1, SKETCH_BITS))
+    bits = bits_for(total, 4, MAP_BITS)
     told = materialize(describe(texts, sketch, words, percent), "jaccard-docs")
-    light = told.select("id", "tag", "cls", "n")
-    entries = told.select("cls", "n", F.posexplode("prefix").alias("pos", "tok")).select("tok", "cls", "n", "pos")
-    entries = entries.repartition("tok").sortWithinPartitions("tok", "cls")
-    lists = materialize(lists_of(entries, percent), "jaccard-lists")
+    shared = shared_names(told)
+    told = told_apart(told, shared)
+    entries = told.select("cls", "n", F.posexplode("prefix").alias("pos", "tok")).select("tok", "cls", "n", F.col("pos").cast("long").alias("pos"))
+    lists = materialize(lists_of(entries.repartition("tok").sortWithinPartitions("tok", "cls"), percent, SPLIT), "jaccard-lists")
+    classes = told.where("n > 0").groupBy("cls").agg(F.first("n").alias("n"), F.min("id").alias("class_id"), F.count(F.lit(1)).alias("weight"))
+    classes = materialize(classes, "jaccard-classes")
     # One row of each listed class gives its set.
-    owners = light.join(lists.select("cls").distinct(), "cls").groupBy("cls").agg(F.min("id").alias("id"))
-    sets = materialize(listed_sets(plain, key_bitmap(owners.select("id")), words), "jaccard-sets")
-    members = spread(lists).join(sets.select("cls", "n", "sig"), "cls")
+    owners = classes.join(lists.select("cls").distinct(), "cls", "left_semi").select("class_id")
+    sets = told_apart(listed_sets(plain, key_bitmap(owners, bits), words), shared)
+    sets = materialize(sets.select("cls", "n", "sig", "members"), "jaccard-sets")
+    signed = sets.select("cls", "n", "sig")
 
     def sorted_members(df: DataFrame) -> DataFrame:
-        return df.repartition("list", "lo", "hi").sortWithinPartitions("list", "lo", "hi", "n", "cls")
-
-    first = candidate_pairs(sorted_members(members.select("list", "lo", "hi", "color", "cls", "n", "sig")), percent, by_component=False)
-    links = materialize(verified(first, sets, percent), "jaccard-links")
-    roots = materialize(components(links), "jaccard-roots")
-    labelled = members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
-    second = candidate_pairs(sorted_members(labelled.select("list", "lo", "hi", "color", "cls", "n", "sig", "root")), percent, by_component=True)
-    more = materialize(verified(second, sets, percent, few=True), "jaccard-links")
+        return df.join(signed, "cls").repartition("list", "lo", "hi").sortWithinPartitions("list", "lo", "hi", "n", "cls")
+
+    first = candidate_pairs(sorted_members(in_parts(lists)), percent, by_component=False)
+    edges = materialize(verified(first, sets, percent), "jaccard-links")
+    roots = materialize(components(edges), "jaccard-roots")
+    labelled = lists.join(roots.withColumnRenamed("node", "cls"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
+    labelled = materialize(labelled, "jaccard-labelled")
+    mixed = labelled.groupBy("list").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low <> high").select("list")
+    open_lists = _with_bits(labelled.select("list", "cls", "c", "root"), key_bitmap(mixed, bits))
+    second = candidate_pairs(sorted_members(in_squares(open_lists)), percent, by_component=True)
+    more = materialize(verified(second, sets, percent, bits), "jaccard-links")
     if more.limit(1).count():
-        roots = materialize(components(links.union(more)), "jaccard-roots")
-    named = light.join(roots.withColumnRenamed("node", "cls"), "cls", "left")
-    named = named.withColumn("root", F.when(F.col("n") > 0, F.coalesce("root", "cls")))
-    per = materialize(named.where("n > 0").groupBy("root", "cls").agg(F.min("id").alias("class_id")), "jaccard-classes")
-    whole = per.groupBy("root").agg(F.min("class_id").alias("component_id"))
-    label = per.join(whole, "root").select("cls", "root", "class_id", "component_id")
-    return light.join(label, "cls", "left")
+        roots = materialize(components(edges.union(more)), "jaccard-roots")
+    per = classes.join(roots.withColumnRenamed("node", "cls"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
+    per = materialize(per, "jaccard-classes")
+    whole = per.groupBy("root").agg(F.min("class_id").alias("component_id"), F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("shingles"))
+    label = materialize(join_labels(per, materialize(whole, "jaccard-components"), "root", "kinds"), "jaccard-labels")
+    if links:
+        part = F.greatest(F.ceil(F.col("shingles") / SQUARE_SHINGLES), F.ceil(F.col("kinds") / SPLIT)).cast("long")
+        squares = in_squares(label.where("kinds > 1").select("root", "cls", "weight", part.alias("c")))
+        squares = squares.join(sets.select("cls", "n", "members"), "cls").select("root", "lo", "hi", "color", "cls", "n", "weight", "members")
+        squares = squares.repartition("root", "lo", "hi").sortWithinPartitions("root", "lo", "hi", "cls")
+        others = materialize(links_of(squares, percent), "jaccard-counts")
+        label = label.join(others, "cls", "left")
+    n_links = (F.col("weight") - 1 + F.coalesce("links", F.lit(0))) if links else F.lit(None).cast("long")
+    label = label.select("cls", "root", "class_id", "component_id", "weight", n_links.alias("n_links"))
+    light = told.select("id", "tag", "cls", "n")
+    out = ["id", "tag", "cls", "n", "root", "class_id", "component_id", "n_links"]
+    none = F.lit(None).cast("long")
+    empty = light.where("n = 0").select("id", "tag", "cls", "n", none.alias("root"), F.col("id").alias("class_id"), F.col("id").alias("component_id"), F.lit(0).cast("long").alias("n_links"))
+    return join_labels(light.where("n > 0"), label, "cls", "weight").select(*out).unionByName(empty)
+
+
+def _with_bits(rows: DataFrame, bitmap: Bitmap) -> DataFrame:
+    """Rows whose first column's bit is set."""
+    wanted = rows.sparkSession.sparkContext.broadcast(bitmap)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield b.filter(pa.array(wanted.value.has(np.asarray(b.column(0)))))
+
+    return rows.mapInArrow(run, rows.schema)
 
 
 def jaccard_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85) -> DataFrame:
-    """(doc_id, n_shingles, component_id, class_id) of every row of ``docs``."""
-    own = _classified(docs, id_col, text_col, words, percent)
-    pick = lambda c: F.when(F.col("n") > 0, F.col(c)).otherwise(F.col("id"))
-    return own.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), pick("component_id").alias("component_id"), pick("class_id").alias("class_id"))
+    """(doc_id, n_shingles, component_id, class_id, n_links) of every row of ``docs``; n_links counts the rows it links to."""
+    own = _classified(docs, id_col, text_col, words, percent, links=True)
+    return own.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), "component_id", "class_id", "n_links")
+
+
+def linked_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85) -> DataFrame:
+    """(doc_id, class_id, component_id) alone, without the pass that counts links."""
+    return _classified(docs, id_col, text_col, words, percent).select(F.col("id").alias("doc_id"), "class_id", "component_id")
 
 
 def keep_one(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = 5, percent: int = 80) -> DataFrame:

@@ -383,26 +383,33 @@ def brute_components(rows, n, percent):
             x = at[x]
         return x
 
+    links = [0] * len(sets)
     for a in range(len(sets)):
         for b in range(a):
             x, y = sets[a][1], sets[b][1]
             if x and y and 100 * len(x & y) >= percent * len(x | y):
                 at[find(a)] = find(b)
+                links[a] += 1
+                links[b] += 1
     least = defaultdict(list)
     for j, (i, _) in enumerate(sets):
         least[find(j)].append(i)
-    return Counter((i, len(s), min((x for x in least[find(j)] if x is not None), default=None)) for j, (i, s) in enumerate(sets))
+    return Counter((i, len(s), min((x for x in least[find(j)] if x is not None), default=None), links[j]) for j, (i, s) in enumerate(sets))
+
+
+JOINED = ("doc_id", "n_shingles", "component_id", "n_links")
 
 
 def test_jaccard_classes(docs, none):
-    got = Counter(tuple(r)[:3] for r in jaccard.jaccard_classes(clash(docs), words=4, percent=85).collect())
+    got = Counter(tuple(r) for r in jaccard.jaccard_classes(clash(docs), words=4, percent=85).select(*JOINED).collect())
     assert got == brute_components(awkward(), 4, 85)
     assert jaccard.jaccard_classes(none).count() == 0
 
 
 @pytest.mark.parametrize(("seed", "split"), [(1, 1024), (2, 1024), (3, 7)])
 def test_jaccard_chains_and_clouds(spark, monkeypatch, seed, split):
-    monkeypatch.setattr(jaccard.spread, "__defaults__", (split,))
+    monkeypatch.setattr(jaccard, "SPLIT", split)
+    monkeypatch.setattr(jaccard, "SQUARE_SHINGLES", 60 * split)
     rng = random.Random(seed)
     base = prose(rng, 90).split()
     rows = []
@@ -413,7 +420,42 @@ def test_jaccard_chains_and_clouds(spark, monkeypatch, seed, split):
         rows.append((i, " ".join(w)))
     rows += [(100 + i, prose(rng, 60)) for i in range(20)]
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    got = Counter(tuple(r)[:3] for r in jaccard.jaccard_classes(df, words=4, percent=85).collect())
+    got = Counter(tuple(r) for r in jaccard.jaccard_classes(df, words=4, percent=85).select(*JOINED).collect())
+    assert got == brute_components(rows, 4, 85)
+
+
+@pytest.mark.parametrize("percent", [50, 80, 85, 100])
+def test_useful_members_of_a_list(percent):
+    """The sweep over sizes against all pairs; a million members in bounded time."""
+    rng = np.random.default_rng(percent)
+    for _ in range(300):
+        m = rng.integers(1, 30)
+        n = rng.integers(1, rng.integers(2, 60), m)
+        pos = (rng.random(m) * jaccard.prefix_length(n, percent)).astype(np.int64)
+        want = [
+            any(i != j and min(n[i] - pos[i], n[j] - pos[j]) >= jaccard.least_overlap(n[i], n[j], percent) and 100 * min(n[i], n[j]) >= percent * max(n[i], n[j]) for j in range(m))
+            for i in range(m)
+        ]
+        assert jaccard.useful(n, pos, percent).tolist() == want
+    n = rng.integers(100, 3000, 1_000_000)
+    t = time.process_time()
+    jaccard.useful(n, (rng.random(len(n)) * jaccard.prefix_length(n, percent)).astype(np.int64), percent)
+    assert time.process_time() - t < 10
+
+
+def test_classes_are_told_apart_by_128_bits(spark, monkeypatch):
+    """With a digest of two bits most sets share their name, and nothing changes."""
+    whole = jaccard.digests
+
+    def weak(sizes, sets, salt=0xD6E8FEB86659FD93):
+        d = whole(sizes, sets, salt)
+        return np.where(sizes > 0, d % np.uint64(4) + np.uint64(1), np.uint64(0)) if salt == 0xD6E8FEB86659FD93 else d
+
+    monkeypatch.setattr(jaccard, "digests", weak)
+    rng = random.Random(6)
+    base = [prose(rng, 60) for _ in range(12)]
+    rows = [(i, t) for i, t in enumerate(base + base[:4] + [t + " more" for t in base[:6]])]
+    got = Counter(tuple(r) for r in jaccard.jaccard_classes(spark.createDataFrame(rows, "doc_id long, text string"), words=4, percent=85).select(*JOINED).collect())
     assert got == brute_components(rows, 4, 85)
 
 
