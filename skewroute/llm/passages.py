@@ -6,13 +6,21 @@ earlier: in a document of smaller id, or earlier in the same document.
 1. Each window of ``length`` bytes has an anchor, the ``K``-byte string in it
    with the smallest hash (leftmost on ties), so equal windows have equal
    anchors at equal places. Consecutive windows with one anchor form an extent.
-2. One shuffle of (anchor, digest of the extent, place) rows. An extent equal to
-   an earlier one of its anchor is a repeat as a whole. Only anchors with more
-   than one kind of extent need their bytes compared, once for each kind.
-3. A second scan sends these extents' bytes to their anchor's task. Tasks build
-   run-length indexes (``rindex``) of about ``CHUNK`` bytes in place order, stream
-   the extents through them for their matching statistics, and mark windows
-   whose match of ``length`` bytes begins earlier.
+2. Extents equal to an earlier one (by 128 bits: the anchor's hash and their own)
+   are repeats as a whole. Tasks find those among ``REDUCED`` bytes of texts at a
+   time and send on the first place of each kind alone, so that a passage that
+   many documents share is a few rows; one shuffle of (anchor, digest, place) rows
+   finds the others. Only anchors with more than one kind of extent need their
+   bytes compared, once for each kind.
+3. A second scan sends these extents' bytes to their anchor's task. There they
+   come in place order, some ``CHUNK`` bytes of anchors at a time, and are told
+   apart by halves: the first half of each anchor's extents goes into a run-length
+   index (``rindex``), the second is streamed through it, and a window whose
+   matching statistic reaches ``length`` is a repeat. Then the halves of both
+   halves, those of all anchors in one index, which leaves out windows that are
+   repeats already: a window that is left and matches anything can only match
+   the half beside its own, for what any other half shares with it is marked in
+   one of them.
 4. Marks are gathered by document, joined with the texts and cut out.
 
 Defined results: a null text is empty; texts shorter than ``length`` stay; null
@@ -22,8 +30,8 @@ that is given more than once. Other columns do not matter.
 
 Scale: copies of passages, however many, meet as digests of fixed size in sorted
 streams that hold one row; an anchor with more than ``HOT`` kinds of extents is
-split by the digests of its single windows. What is broadcast has a fixed size
-(bitmaps of the places and hot anchors).
+split by 128-bit digests of its single windows. What is broadcast has a bounded
+size (bitmaps of the places and hot anchors).
 """
 
 from __future__ import annotations
@@ -45,7 +53,8 @@ from skewroute.llm.textkernels import BLOCK, _pieces, buffers, byte_codes, mix64
 K = 32
 CHUNK = 400_000
 HOT = 20_000
-PLACE_BITS = 26
+REDUCED = 16 << 20
+PLACE_BITS = 26, 29  # least and most; in between some hundred times the number of documents
 _POSITION = 21
 _KEY = "a bigint, e bigint, id bigint, sub bigint, start int, n int"
 
@@ -100,30 +109,64 @@ def _extents(data: np.ndarray, at: np.ndarray, length: int, k: int = K):
     return text, start, count, h[place], digest
 
 
-def _short(h: np.ndarray) -> np.ndarray:
-    """48 bits of a hash: both parts of a row's key together have 96."""
-    return (h >> np.uint64(16)).astype(np.int64)
-
-
 def _places(ids: np.ndarray, sub: np.ndarray, start: np.ndarray) -> np.ndarray:
     return (mix64(ids.view(np.uint64)) + mix64(sub.view(np.uint64) + np.uint64(1)) + start.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)).view(np.int64)
 
 
+def _first_of_each(a: np.ndarray, e: np.ndarray, ids: np.ndarray, sub: np.ndarray, start: np.ndarray) -> np.ndarray:
+    """Which extents are not equal to one of an earlier place among these."""
+    key = mix64(a ^ mix64(e))
+    order = np.argsort(key)
+    same = key[order][1:] == key[order][:-1]
+    group = np.zeros(len(key), bool)
+    group[:-1] |= same
+    group[1:] |= same
+    many = order[group]
+    many = many[np.lexsort((start[many], sub[many], ids[many], e[many], a[many]))]
+    again = many[1:][(a[many][1:] == a[many][:-1]) & (e[many][1:] == e[many][:-1])]
+    first = np.ones(len(key), bool)
+    first[again] = False
+    return first
+
+
 def extent_rows(texts: DataFrame, length: int) -> DataFrame:
-    """A row for each extent of each text (id, sub, text)."""
+    """A row for each kind of extent in a run of texts (id, sub, text), and one for each stretch of repeats.
+
+    Stretches have their bytes as a negative ``n``, and a key of their own that deals them evenly.
+    """
+
+    def reduced(held: list[tuple[np.ndarray, ...]]) -> pa.RecordBatch:
+        a, e, ids, sub, start, count = (np.concatenate(x) for x in zip(*held, strict=True))
+        first = _first_of_each(a, e, ids, sub, start)
+        # Stretches of repeats that follow each other in a text are one; extents come in order.
+        again = np.flatnonzero(~first)
+        new = np.ones(len(again), bool)
+        new[1:] = (np.diff(again) != 1) | (start[again][1:] != start[again][:-1] + count[again][:-1]) | (ids[again][1:] != ids[again][:-1]) | (sub[again][1:] != sub[again][:-1])
+        head, tail = again[new], again[np.append(new[1:], True)] if len(again) else again
+        size = start[tail] + count[tail] - 1 + length - start[head]
+        spread = _places(ids[head], sub[head], start[head])
+        both = [
+            np.concatenate([a[first].view(np.int64), spread]), np.concatenate([e[first].view(np.int64), np.zeros(len(head), np.int64)]), np.concatenate([ids[first], ids[head]]), np.concatenate([sub[first], sub[head]]),
+            np.concatenate([start[first], start[head]]).astype(np.int32), np.concatenate([count[first], -size]).astype(np.int32),
+        ]
+        return pa.RecordBatch.from_arrays([pa.array(x) for x in both], ["a", "e", "id", "sub", "start", "n"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[np.ndarray, ...]] = []
+        size = 0
         for b in batches:
             data, at = buffers(b.column(2))
             ids, sub = np.asarray(b.column(0)), np.asarray(b.column(1))
             for first, part, skipped in _segments(data, at, length):
                 if (found := _extents(data, part, length)) is not None:
                     text, start, count, anchor, digest = found
-                    local = start - (part - part[0])[text] + skipped
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(_short(anchor)), pa.array(_short(digest)), pa.array(ids[first + text]), pa.array(sub[first + text]), pa.array(local.astype(np.int32)), pa.array(count.astype(np.int32))],
-                        ["a", "e", "id", "sub", "start", "n"],
-                    )
+                    held.append((anchor, digest, ids[first + text], sub[first + text], start - (part - part[0])[text] + skipped, count))
+                    size += int(part[-1] - part[0])
+                    if size >= REDUCED:
+                        yield reduced(held)
+                        held, size = [], 0
+        if held:
+            yield reduced(held)
 
     return texts.mapInArrow(run, _KEY)
 
@@ -148,6 +191,12 @@ def repeats_and_needs(rows: DataFrame, length: int, hot: int = HOT) -> DataFrame
             if not b.num_rows:
                 continue
             a, e, ids, sub, start, n = (np.asarray(c) for c in b.columns)
+            told = np.flatnonzero(n < 0)
+            if len(told):
+                yield _told(MARK, ids[told], sub[told], start[told], start[told] - n[told], a[told])
+                a, e, ids, sub, start, n = (x[n > 0] for x in (a, e, ids, sub, start, n))
+                if not len(a):
+                    continue
             same_a = np.empty(len(a), bool)
             same_a[1:] = a[1:] == a[:-1]
             same_a[0] = last is not None and last[0] == a[0]
@@ -197,7 +246,10 @@ def repeats_and_needs(rows: DataFrame, length: int, hot: int = HOT) -> DataFrame
 
 
 def needed_bytes(texts: DataFrame, places: Bitmap, hot: Bitmap, length: int) -> DataFrame:
-    """(key, one, id, sub, start, bytes): extents at the wanted places, those of hot anchors window by window."""
+    """(key, also, one, id, sub, start, bytes): extents at the wanted places, those of hot anchors window by window.
+
+    A window's key is 128 bits of its content: ``key`` and ``also``.
+    """
     sc = texts.sparkSession.sparkContext
     wanted, split = sc.broadcast(places), sc.broadcast(hot)
 
@@ -211,7 +263,7 @@ def needed_bytes(texts: DataFrame, places: Bitmap, hot: Bitmap, length: int) ->
                 text, start, count, anchor, _ = found
                 local = start - (part - part[0])[text] + skipped
                 mine = wanted.value.has(_places(ids[first + text], sub[first + text], local))
-                whole = text[mine], start[mine], count[mine], _short(anchor[mine]), local[mine]
+                whole = text[mine], start[mine], count[mine], anchor[mine].view(np.int64), local[mine]
                 for lo in range(0, len(whole[0]), 2000):
                     yield sent(data[part[0] : part[-1]], ids, sub, first, *(x[lo : lo + 2000] for x in whole))
 
@@ -226,16 +278,53 @@ def needed_bytes(texts: DataFrame, places: Bitmap, hot: Bitmap, length: int) ->
         size = count - 1 + length
         cut = np.concatenate([[0], np.cumsum(size)])
         flat = buf[np.repeat(start - cut[:-1], size) + np.arange(cut[-1])]
+        also = np.zeros(len(size), np.int64)
         for i in np.flatnonzero(single):
-            key[i] = int.from_bytes(hashlib.blake2b(flat[cut[i] : cut[i + 1]].tobytes(), digest_size=8).digest(), "little", signed=True)
+            key[i], also[i] = np.frombuffer(hashlib.blake2b(flat[cut[i] : cut[i + 1]].tobytes(), digest_size=16).digest(), np.int64)
         strings = pa.Array.from_buffers(pa.binary(), len(size), [None, pa.py_buffer(cut.astype(np.int32)), pa.py_buffer(flat)])
-        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(single), pa.array(ids[first + text]), pa.array(sub[first + text]), pa.array(local.astype(np.int32)), strings], ["key", "one", "id", "sub", "start", "bytes"])
+        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(also), pa.array(single), pa.array(ids[first + text]), pa.array(sub[first + text]), pa.array(local.astype(np.int32)), strings], ["key", "also", "one", "id", "sub", "start", "bytes"])
+
+    return texts.mapInArrow(run, "key bigint, also bigint, one boolean, id bigint, sub bigint, start int, bytes binary")
 
-    return texts.mapInArrow(run, "key bigint, one boolean, id bigint, sub bigint, start int, bytes binary")
+
+def earlier_matches(data: np.ndarray, sizes: np.ndarray, group: np.ndarray, length: int) -> np.ndarray:
+    """For each position of strings, whether its window of ``length`` bytes is in an earlier string of its group.
+
+    Groups are runs of strings, in the order that counts. Windows of different
+    groups are different, and so are those of one string.
+    """
+    out = np.zeros(len(data), bool)
+    first = np.concatenate([[0], np.flatnonzero(group[1:] != group[:-1]) + 1])
+    count = np.diff(np.append(first, len(group)))
+    ordinal = np.arange(len(group)) - np.repeat(first, count)
+    many = np.repeat(count, count)
+    begin = np.cumsum(sizes) - sizes
+    string = np.repeat(np.arange(len(sizes)), sizes)
+    window = np.arange(len(data)) - begin[string] <= sizes[string] - length
+
+    def stretches(mine: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(positions of their bytes, lengths, which of the positions begin a window) of the open windows of some strings."""
+        w = np.flatnonzero(window & ~out & mine[string])
+        new = np.ones(len(w), bool)
+        new[1:] = (np.diff(w) != 1) | (string[w][1:] != string[w][:-1])
+        lo = w[new]
+        size = np.diff(np.append(np.flatnonzero(new), len(w))) + length - 1
+        before = np.cumsum(size) - size
+        at = np.repeat(lo - before, size) + np.arange(size.sum())
+        return at, size, np.arange(len(at)) - np.repeat(before, size) <= np.repeat(size, size) - length
+
+    for bit in reversed(range(int(count.max(initial=1) - 1).bit_length())):
+        half = 1 << bit
+        left, left_size, _ = stretches((many > half) & (ordinal & half == 0))
+        right, right_size, opens = stretches((many > half) & (ordinal & half > 0))
+        if len(left) and len(right):
+            matched, _ = RunLengthIndex(data[left], left_size).matching_statistics(data[right], right_size)
+            out[right[opens & (matched >= length)]] = True
+    return out
 
 
 def marked(rows: DataFrame, length: int, chunk: int = CHUNK) -> DataFrame:
-    """Repeats (id, sub, start, stop) in extents sorted by (one, key, id, sub, start)."""
+    """Repeats (id, sub, start, stop) in extents sorted by (one, key, also, id, sub, start)."""
 
     def index(t: pa.Table) -> Iterator[pa.RecordBatch]:
         col = t.column("bytes").combine_chunks()
@@ -243,13 +332,12 @@ def marked(rows: DataFrame, length: int, chunk: int = CHUNK) -> DataFrame:
             col = pa.concat_arrays(col.chunks)
         data, at = buffers(col)
         sizes = np.diff(at)
-        found = RunLengthIndex(data[at[0] : at[-1]], sizes)
-        _, earlier = found.stream(length)
+        earlier = earlier_matches(data[at[0] : at[-1]], sizes, np.asarray(t.column("key")), length)
         edge = np.diff(np.concatenate([[0], earlier.astype(np.int8), [0]]))
         lo, hi = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
-        s = found.string[lo]
-        if len(s):
-            start = np.asarray(t.column("start"))[s] + found.offset[lo]
+        if len(lo):
+            s = np.searchsorted(at - at[0], lo, side="right") - 1  # the last windows of a string are too short to match, so no run crosses strings
+            start = np.asarray(t.column("start"))[s] + lo - (at - at[0])[s]
             yield pa.RecordBatch.from_arrays(
                 [pa.array(np.asarray(t.column("id"))[s]), pa.array(np.asarray(t.column("sub"))[s]), pa.array(start.astype(np.int32)), pa.array((start + hi - lo - 1 + length).astype(np.int32))], ["id", "sub", "start", "stop"]
             )
@@ -259,13 +347,13 @@ def marked(rows: DataFrame, length: int, chunk: int = CHUNK) -> DataFrame:
         size, last = 0, None
         for b in batches:
             one = np.asarray(b.column("one"))
-            if one.any():  # windows of hot anchors: equal keys are equal bytes
+            if one.any():  # windows of hot anchors: equal keys of 128 bits are equal bytes
                 w = b.filter(pa.array(one))
-                key = np.asarray(w.column("key"))
+                key, also = np.asarray(w.column("key")), np.asarray(w.column("also"))
                 same = np.empty(len(key), bool)
-                same[1:] = key[1:] == key[:-1]
-                same[0] = last == key[0]
-                last = key[-1]
+                same[1:] = (key[1:] == key[:-1]) & (also[1:] == also[:-1])
+                same[0] = last == (key[0], also[0])
+                last = (key[-1], also[-1])
                 w = w.filter(pa.array(same))
                 start = np.asarray(w.column("start"))
                 yield pa.RecordBatch.from_arrays([w.column("id"), w.column("sub"), w.column("start"), pa.array((start + length).astype(np.int32))], ["id", "sub", "start", "stop"])
@@ -321,9 +409,10 @@ def repeated_spans(texts: DataFrame, length: int = 100, hot: int = HOT, chunk: i
     told = materialize(repeats_and_needs(rows, length, hot), "passages-told")
 
     need = told.where(F.col("kind") == NEEDED).select("id", "sub", "start")
-    at = key_bitmap(need, PLACE_BITS, lambda b: _places(*(np.asarray(c) for c in b.columns)))
+    bits = max(PLACE_BITS[0], min(PLACE_BITS[1], texts.count().bit_length() + 8))
+    at = key_bitmap(need, bits, lambda b: _places(*(np.asarray(c) for c in b.columns)))
     split = key_bitmap(told.where(F.col("kind") == HOT_ANCHOR).select("a"), 20)
-    sent = needed_bytes(texts, at, split, length).repartition("key").sortWithinPartitions("one", "key", "id", "sub", "start")
+    sent = needed_bytes(texts, at, split, length).repartition("key", "also").sortWithinPartitions("one", "key", "also", "id", "sub", "start")
     return told.where(F.col("kind") == MARK).select("id", "sub", "start", "stop").union(marked(sent, length, chunk))
 
 

@@ -641,18 +641,51 @@ def test_run_length_index():
             p = s[i : i + rng.randint(1, 12)]
             want = [(k, o) for k, x in enumerate(strings) for o in range(len(x) - len(p) + 1) if x[o : o + len(p)] == p]
             assert ix.count(p) == len(want) and ix.locate(p) == want
-        for depth in (1, 3, 8, 20):
-            matched, earlier = ix.stream(depth)
-            places = [x[o : o + depth] for x in strings for o in range(len(x) + 1)]
-            often, seen = Counter(w for w in places if len(w) == depth), set()
-            for j, w in enumerate(places):
-                assert matched[j] == (len(w) == depth and often[w] > 1)
-                assert earlier[j] == (len(w) == depth and w in seen)
-                seen.add(w)
+        patterns = [bytes(rng.choice(base + b"z") for _ in range(rng.randint(0, 9))) + rng.choice(strings) for _ in range(4)]
+        length, place = ix.matching_statistics(np.frombuffer(b"".join(patterns), np.uint8), [len(x) for x in patterns])
+        j = 0
+        for p in patterns:
+            for i in range(len(p)):
+                want = max((n for n in range(len(p) - i + 1) if any(p[i : i + n] in x for x in strings)), default=0)
+                assert length[j] == want and (place[j] == -1) == (want == 0)
+                if want:
+                    k, o = ix.place(int(place[j]))
+                    assert strings[k][o : o + want] == p[i : i + want]
+                j += 1
     runs = RunLengthIndex(np.frombuffer(b"abcabcabc" * 50, np.uint8), [450]).runs
     assert runs < 20  # repetitive text, few runs
 
 
+@pytest.mark.parametrize("kinds", [2, 3, 5, 8, 33])
+def test_windows_of_earlier_strings(kinds):
+    rng = random.Random(kinds)
+    length = 12
+    strings, group = [], []
+    for g in range(6):
+        # As extents of one anchor: a marker within, and no window twice in one string.
+        sides = [bytes(rng.choice(b"ab") for _ in range(length - 4)) for _ in range(3)]
+        for _ in range(rng.randint(1, kinds)):
+            strings.append(rng.choice(sides)[rng.randint(0, 4) :] + b"#%03d" % g + rng.choice(sides)[: rng.randint(4, length - 4)])
+            group.append(g)
+    got = passages.earlier_matches(np.frombuffer(b"".join(strings), np.uint8), np.array([len(x) for x in strings]), np.array(group), length)
+    j, seen = 0, set()
+    for x in strings:
+        own = [x[i : i + length] for i in range(len(x))]
+        assert got[j : j + len(x)].tolist() == [len(w) == length and w in seen for w in own]
+        seen |= {w for w in own if len(w) == length}
+        j += len(x)
+
+
+def test_a_passage_that_very_many_share(spark):
+    """One passage in a third of 30,000 short texts, with different surroundings."""
+    rng = random.Random(3)
+    passage = prose(rng, 40)
+    rows = [(i, f"{prose(rng, 3)} {passage} {i}" if i % 3 else prose(rng, 20)) for i in range(30_000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(16)
+    got = {tuple(r) for r in passages.remove_repeats(df).collect()}
+    assert got == set(brute_removed(rows, 100))
+
+
 # ---------------------------------------------------------------- 9
 
 def test_arc_to_warc(spark):
