@@ -21,11 +21,12 @@ rows that share the smallest page_id of a payload are all responses; a null
 page_id never becomes the response of a payload that has ids; no rows give no
 records.
 
-Scale: archives hold about ``ARCHIVE_BYTES`` each (a table's mean record size
-sets the number of records); payload classes are counted with map-side
-combining over (digest, page_id) only. Texts are shuffled once, as compressed
-archive rows do not need to be: the decision rows, which are small, join the
-records by page_id.
+Scale: records are joined into parts of ``PART_BYTES`` (or one record more), and
+an archive is closed after ``PARTS`` of them, so its size is bounded by bytes
+however sizes are spread. Payload classes are counted with map-side combining
+over (digest, page_id) only; labels of very common payloads are broadcast, a
+bounded number. Payloads are shuffled once, to meet the decision rows, which are
+small, by page_id.
 """
 
 from __future__ import annotations
@@ -41,9 +42,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skewroute.llm.common import fresh_path, materialize
+from skewroute.llm.common import fresh_path, join_labels, materialize
 
-ARCHIVE_BYTES = 32_000_000
+PART_BYTES, PARTS = 8_000_000, 8  # a file holds at most PARTS parts
 #: Name of the gzip level in Hadoop's terms; most of the work is compression.
 ZLIB_LEVEL = "THREE"
 ARC_FIELDS = {1: "URL IP-address Archive-date Content-type Archive-length", 2: "URL IP-address Archive-date Content-type Result-code Checksum Location Offset Filename Archive-length"}
@@ -216,23 +217,29 @@ def _in_parts(rows: Iterator[dict], schema: pa.Schema, limit: int = 8_000_000, w
 def write_arc(pages: DataFrame, path: str, *, id_col="page_id", url_col="url", payload_col="html", version: int = 1) -> None:
     """ARC files (gzip) of a table of pages, each opened by a version block."""
     rows = pages.select(F.col(id_col).cast("long").alias("i"), F.col(url_col).cast("string").alias("u"), F.coalesce(F.col(payload_col).cast("string"), F.lit("")).alias("p"))
-    mean = rows.agg(F.avg(F.octet_length("p"))).first()[0] or 0
-    # Rows of a file: the version block and the records after it.
-    each = 1 + max(1, min(20_000, int(ARCHIVE_BYTES / (mean + 300))))
-    text = pa.schema([("value", pa.string())])
+    text, limit, parts = pa.schema([("value", pa.string())]), PART_BYTES, PARTS
+
+    def records(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pages = ((i, u, p) for b in batches for i, u, p in zip(*(c.to_pylist() for c in b.columns), strict=True))
+        for n, part in enumerate(_joined((arc_record(version, *page) for page in pages), "\n", limit)):
+            opening = arc_open(version) + "\n" if n % parts == 0 else ""
+            yield pa.RecordBatch.from_arrays([pa.array([opening + part])], schema=text)
+
+    out = rows.mapInArrow(records, "value string")
+    out.write.option("lineSep", "\n").option("maxRecordsPerFile", PARTS).option("compression", "gzip").option("zlib.compress.level", ZLIB_LEVEL).text(path)
 
-    def records(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        n = 0
-        for b in batches:
-            for i, u, p in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                if n % each == 0:
-                    yield {"value": arc_open(version)}
-                    n += 1
-                yield {"value": arc_record(version, i, u, p)}
-                n += 1
 
-    out = rows.mapInArrow(lambda it: _in_parts(records(it), text, weigh=lambda r: len(r["value"])), "value string")
-    out.write.option("lineSep", "\n").option("maxRecordsPerFile", each).option("compression", "gzip").option("zlib.compress.level", ZLIB_LEVEL).text(path)
+def _joined(records: Iterator, between, limit: int):
+    """Records in parts of ``limit`` bytes, or one record more."""
+    held, size = [], 0
+    for r in records:
+        held.append(r)
+        size += len(r)
+        if size >= limit:
+            yield between.join(held)
+            held, size = [], 0
+    if held:
+        yield between.join(held)
 
 
 def read_arc(spark: SparkSession, path: str, payload: bool = True) -> DataFrame:
@@ -251,30 +258,29 @@ def read_arc(spark: SparkSession, path: str, payload: bool = True) -> DataFrame:
 
 
 def payload_classes(records: DataFrame, least_bytes: int = 0) -> DataFrame:
-    """(payload_digest, payload_bytes, first_id): the response of each payload of at least ``least_bytes``."""
-    return records.where(F.col("payload_bytes") >= least_bytes).groupBy("payload_digest", "payload_bytes").agg(F.min("page_id").alias("first_id"))
+    """(payload_digest, payload_bytes, first_id, copies): the response of each payload of at least ``least_bytes``."""
+    return records.where(F.col("payload_bytes") >= least_bytes).groupBy("payload_digest", "payload_bytes").agg(F.min("page_id").alias("first_id"), F.count(F.lit(1)).alias("copies"))
 
 
 def arc_to_warc(spark: SparkSession, arc: str, warc: str, least_bytes: int = 0) -> None:
     """Convert all ARC files under ``arc`` to WARC files (gzip) under ``warc``."""
     records = read_arc(spark, arc)
     ids = materialize(read_arc(spark, arc, payload=False), "arc-ids")
-    first = payload_classes(ids, least_bytes)
-    # Only payloads that more than one id has need a decision; the rest are responses.
-    decided = ids.join(first, ["payload_digest", "payload_bytes"]).where(~F.col("page_id").eqNullSafe(F.col("first_id")))
+    # Only payloads that more than one page has need a decision; the rest are responses.
+    first = materialize(payload_classes(ids, least_bytes).where("copies > 1"), "arc-payloads")
+    decided = join_labels(ids, first, ["payload_digest", "payload_bytes"], "copies").where(~F.col("page_id").eqNullSafe(F.col("first_id")))
     decided = decided.select(F.col("page_id").alias("of_id"), F.col("payload_digest").alias("of_digest"), "first_id").distinct()
     joined = records.join(decided, F.col("page_id").eqNullSafe(F.col("of_id")) & (F.col("payload_digest") == F.col("of_digest")), "left")
     joined = joined.select(*[c.split()[0] for c in RECORDS.split(", ")], "first_id", F.col("of_digest").isNotNull().alias("revisit"))
 
+    limit = PART_BYTES
+
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            rows = (warc_record(r, r["first_id"], r["revisit"]) for r in b.to_pylist())
-            yield pa.RecordBatch.from_arrays([pa.array(list(rows), pa.binary())], ["value"])
+        for part in _joined((warc_record(r, r["first_id"], r["revisit"]) for b in batches for r in b.to_pylist()), WARC_END.encode(), limit):
+            yield pa.RecordBatch.from_arrays([pa.array([part], pa.binary())], ["value"])
 
     out = joined.mapInArrow(build, "value binary").select(F.col("value").cast("string"))
-    mean = ids.agg(F.avg("payload_bytes")).first()[0] or 0
-    each = max(1, min(20_000, int(ARCHIVE_BYTES / (mean + 600))))
-    out.write.option("lineSep", WARC_END).option("maxRecordsPerFile", each).option("compression", "gzip").option("zlib.compress.level", ZLIB_LEVEL).text(warc)
+    out.write.option("lineSep", WARC_END).option("maxRecordsPerFile", PARTS).option("compression", "gzip").option("zlib.compress.level", ZLIB_LEVEL).text(warc)
 
 
 def read_warc(spark: SparkSession, path: str) -> DataFrame:

@@ -62,6 +62,21 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Labels that a join may broadcast.
+HOT_LABELS = 50_000
+
+
+def join_labels(rows: DataFrame, labels: DataFrame, key: list[str], weight: str) -> DataFrame:
+    """Rows with the labels (one row a key) of their key, where there are any.
+
+    ``weight`` tells how many rows a key has: those with more than one in
+    ``HOT_LABELS`` of all, hence at most so many keys, are broadcast, others shuffled.
+    """
+    bound = max(1, (labels.agg(F.sum(weight)).first()[0] or 0) // HOT_LABELS)
+    hot = F.broadcast(labels.where(F.col(weight) > bound))
+    return rows.join(hot, key).unionByName(rows.join(hot.select(*key), key, "left_anti").join(labels.where(F.col(weight) <= bound), key))
+
+
 def fresh(df: DataFrame, *names: str) -> list[str]:
     """Column names that ``df`` does not have yet, made from ``names``."""
     taken = {c.lower() for c in df.columns}

@@ -4,7 +4,7 @@ A text's lines are cut where their content says so (``PIECES``: at a blank
 between letters of certain kinds or after a stop, some letters after the last
 cut), by one rule for texts of every length, and the pieces are hashed to
 64-bit digests: an edit changes the pieces around it and no others. A sketch has
-three tables of ``SLOTS`` cells; a digest is added to one cell of each: cells
+three tables of ``SLOTS`` cells (later ones of ``SMALL``); a digest is added to one cell of each: cells
 count digests, and xor digests and digests of digests. Sketches of two versions
 subtract cell by cell, which leaves only the pieces that differ, and peeling
 recovers these: a cell that holds one digest (its second hash agrees) gives it
@@ -45,13 +45,13 @@ from pyspark.sql import functions as F
 
 from skewroute.llm.common import materialize
 
-#: A piece ends after a stop, or where a word that ends in one half of the letters meets one that begins with the other; it holds 50 to 256 code points.
-PIECES = r"[^\n]{48,254}?(?:[.!?]|[BDFHJLNPRTVXZbdfhjlnprtvxz](?=[\x20][ACEGIKMOQSUWYacegikmoqsuwy]))[\x20]|[^\n]{1,256}"
-SLOTS = 8  # a power of two
+#: A piece ends after a stop, or where a word that ends in one half of the letters meets one that begins with the other; it holds 130 to 512 code points.
+PIECES = r"[^\n]{128,510}?(?:[.!?]|[BDFHJLNPRTVXZbdfhjlnprtvxz](?=[\x20][ACEGIKMOQSUWYacegikmoqsuwy]))[\x20]|[^\n]{1,512}"
+SLOTS, SMALL = 8, 4  # cells of a table in the first sketch and in later ones; powers of two
 TABLES = 3
 ROUNDS = 5
-LEVELS = 3
-LOAD = 8  # digests a sketch of the second try holds on average
+LEVELS = 6
+LOAD = 3  # digests a sketch of the second try holds on average
 BUCKET_ROWS = 256
 MAX_RANGES = 65_536
 SAMPLED = 16
@@ -69,10 +69,10 @@ def paragraph_digests(text: Column) -> Column:
     return F.array_distinct(F.transform(pieces, lambda p: F.xxhash64(p)))
 
 
-def _places() -> Column:
+def _places(slots: int) -> Column:
     """(mask, bits) of each cell, table after table: a digest is in the cell if its bits under the mask are these."""
-    width = (SLOTS - 1).bit_length()
-    pairs = [((SLOTS - 1) << t * width, s << t * width) for t in range(TABLES) for s in range(SLOTS)]
+    width = (slots - 1).bit_length()
+    pairs = [((slots - 1) << t * width, s << t * width) for t in range(TABLES) for s in range(slots)]
     return F.array(*[F.struct(F.lit(m).cast("long").alias("mask"), F.lit(v).cast("long").alias("bits")) for m, v in pairs])
 
 
@@ -84,11 +84,11 @@ def _xor(a: Column, b: Column) -> Column:
     return a.bitwiseXOR(b)
 
 
-def cells(digests: Column) -> Column:
+def cells(digests: Column, slots: int = SLOTS) -> Column:
     """Cells of the sketch of an array of digests."""
     zero = F.lit(0).cast("long")
     return F.transform(
-        _places(),
+        _places(slots),
         lambda place: _let(
             F.filter(digests, lambda x: _in(x, place)),
             lambda here: F.struct(F.size(here).alias("c"), F.aggregate(here, zero, _xor).alias("k"), F.aggregate(here, zero, lambda a, x: _xor(a, F.xxhash64(x))).alias("h")),
@@ -101,24 +101,23 @@ def less(a: Column, b: Column) -> Column:
     return F.zip_with(a, b, lambda x, y: F.struct((x["c"] - y["c"]).alias("c"), _xor(x["k"], y["k"]).alias("k"), _xor(x["h"], y["h"]).alias("h")))
 
 
-def peel(start: Column) -> Column:
+def peel(start: Column, slots: int = SLOTS) -> Column:
     """(plus, minus, clean): how many digests either side alone has, and whether nothing remains."""
-    places = _places()
+    places = _places(slots)
 
     def a_round(state: Column, _: Column) -> Column:
         pure = F.filter(state["cells"], lambda c: (F.abs(c["c"]) == 1) & (F.xxhash64(c["k"]) == c["h"]))
         found = F.array_distinct(F.transform(pure, lambda c: F.struct(c["c"].alias("c"), c["k"].alias("k"))))
 
         def without(found: Column) -> Column:
-            def cell(c: Column, i: Column) -> Column:
-                place = F.get(places, i)
+            def cell(c: Column, place: Column) -> Column:
                 mine = F.filter(found, lambda f: _in(f["k"], place))
                 take = lambda a, f: F.struct((a["c"] - f["c"]).alias("c"), _xor(a["k"], f["k"]).alias("k"), _xor(a["h"], F.xxhash64(f["k"])).alias("h"))
                 return F.when((c["c"] == 0) & (c["k"] == 0), c).otherwise(F.aggregate(mine, c, take))
 
             more = F.size(F.filter(found, lambda f: f["c"] == 1))
             return F.when(F.size(found) == 0, state).otherwise(
-                F.struct(F.transform(state["cells"], cell).alias("cells"), (state["plus"] + more).alias("plus"), (state["minus"] + F.size(found) - more).alias("minus"))
+                F.struct(F.zip_with(state["cells"], places, cell).alias("cells"), (state["plus"] + more).alias("plus"), (state["minus"] + F.size(found) - more).alias("minus"))
             )
 
         return _let(found, without)
@@ -128,65 +127,57 @@ def peel(start: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), F.lit(ROUNDS)), first, a_round, lambda s: F.struct(s["plus"].alias("plus"), s["minus"].alias("minus"), empty(s).alias("clean")))
 
 
-def _sum(x: Column, y: Column) -> Column:
-    return F.struct((x["plus"] + y["plus"]).alias("plus"), (x["minus"] + y["minus"]).alias("minus"))
+def _shifted(x: Column, bits: Column | int) -> Column:
+    return F.call_function("shiftrightunsigned", x, F.lit(bits) if isinstance(bits, int) else bits)
 
 
-def _shifted(x: Column, bits: int) -> Column:
-    return F.call_function("shiftrightunsigned", x, F.lit(bits))
+def _exact(pair: Column) -> Column:
+    """(plus, minus) of a pair of arrays by comparing them."""
+    return F.struct(F.size(F.array_except(pair["a"], pair["b"])).alias("plus"), F.size(F.array_except(pair["b"], pair["a"])).alias("minus"))
 
 
-_NONE = {"plus": 0, "minus": 0}
-
-
-def _zero() -> Column:
-    return F.struct(*[F.lit(v).alias(k) for k, v in _NONE.items()])
-
-
-def _exact(a: Column, b: Column) -> Column:
-    return F.struct(F.size(F.array_except(a, b)).alias("plus"), F.size(F.array_except(b, a)).alias("minus"))
-
-
-def _either(tried: Column, otherwise: Column) -> Column:
-    return _let(tried, lambda t: F.when(t["clean"], F.struct(t["plus"].alias("plus"), t["minus"].alias("minus"))).otherwise(otherwise))
-
-
-def _solve(a: Column, b: Column, level: int = 1) -> Column:
-    """(plus, minus) of two arrays of digests by one sketch, or by four where it can't be peeled."""
-    if level > LEVELS:
-        return _exact(a, b)
-
-    def quarter(acc: Column, g: Column) -> Column:
-        own = lambda xs: F.filter(xs, lambda x: _shifted(x, 62 - 2 * level).bitwiseAND(F.lit(3)) == g)
-        return _let(F.struct(own(a).alias("a"), own(b).alias("b")), lambda x: _sum(acc, _solve(x["a"], x["b"], level + 1)))
-
-    quarters = F.aggregate(F.sequence(F.lit(0), F.lit(3)), _zero(), quarter)
-    return _either(peel(less(_let(a, cells), _let(b, cells))), quarters)
+def _dealt(pair: Column, parts: Column, which: Callable[[Column], Column]) -> Column:
+    """A pair of arrays as an array of pairs, part by part."""
+    own = lambda xs, g: F.filter(xs, lambda x: which(x) == g)
+    return F.transform(F.sequence(F.lit(0).cast("long"), parts - 1), lambda g: F.struct(own(pair["a"], g).alias("a"), own(pair["b"], g).alias("b")))
 
 
 def difference(a: Column, b: Column, parts: Column) -> Column:
     """(plus, minus) of two arrays of digests by about that number of sketches.
 
-    Digests are dealt in two steps, so that the work grows with n^1.5 at most.
+    Digests are dealt in two steps, so that the work grows with n^1.5 at most. Pairs
+    of parts whose sketches can't be peeled are dealt to four for the next round.
     """
+    side = F.ceil(F.sqrt(parts)).cast("long")
+    modulo = lambda bits: lambda x: F.pmod(_shifted(x, bits), side)
+    whole = F.struct(a.alias("a"), b.alias("b"))
+    first = F.flatten(F.transform(_let(whole, lambda w: _dealt(w, side, modulo(12))), lambda p: _dealt(p, side, modulo(36))))
+    small = lambda xs: cells(xs, SMALL)
+    count = lambda xs, n: F.aggregate(xs, F.lit(0), lambda acc, x: acc + x[n])
 
-    def dealt(x: Column, bits: int, n: Column, body: Callable[[Column, Column, Column], Column], start: Column) -> Column:
-        def one(acc: Column, g: Column) -> Column:
-            own = lambda xs: F.filter(xs, lambda y: F.pmod(_shifted(y, bits), n) == g)
-            return _let(F.struct(own(x["a"]).alias("a"), own(x["b"]).alias("b")), lambda s: body(acc, s["a"], s["b"]))
+    def a_level(state: Column, level: Column) -> Column:
+        tried = F.transform(state["open"], lambda p: F.struct(p.alias("p"), peel(less(_let(p["a"], small), _let(p["b"], small)), SMALL).alias("t")))
+        quarter = lambda x: _shifted(x, F.lit(62) - 2 * level).bitwiseAND(F.lit(3).cast("long"))
 
-        return F.aggregate(F.sequence(F.lit(0).cast("long"), n - 1), start, one)
+        def after(tried: Column) -> Column:
+            good = F.transform(F.filter(tried, lambda x: x["t"]["clean"]), lambda x: x["t"])
+            rest = F.transform(F.filter(tried, lambda x: ~x["t"]["clean"]), lambda x: _dealt(x["p"], F.lit(4).cast("long"), quarter))
+            return _let(good, lambda g: F.struct(F.flatten(rest).alias("open"), (state["plus"] + count(g, "plus")).alias("plus"), (state["minus"] + count(g, "minus")).alias("minus")))
 
-    side = F.ceil(F.sqrt(parts)).cast("long")
-    whole = F.struct(a.alias("a"), b.alias("b"))
-    inner = lambda acc, p, q: dealt(F.struct(p.alias("a"), q.alias("b")), 36, side, lambda acc2, r, t: _sum(acc2, _solve(r, t)), acc)
-    return _let(whole, lambda w: dealt(w, 12, side, inner, _zero()))
+        return F.when(F.size(state["open"]) == 0, state).otherwise(_let(tried, after))
+
+    def finish(state: Column) -> Column:
+        left = F.transform(state["open"], _exact)
+        return F.struct((state["plus"] + count(left, "plus")).alias("plus"), (state["minus"] + count(left, "minus")).alias("minus"))
+
+    start = F.struct(first.alias("open"), F.lit(0).alias("plus"), F.lit(0).alias("minus"))
+    return F.aggregate(F.sequence(F.lit(1), F.lit(LEVELS)), start, a_level, finish)
 
 
 def likeness(a: Column, b: Column, cells_a: Column, cells_b: Column) -> Column:
     """Jaccard index of two arrays of digests with these sketches, from what peeling recovers."""
     enough = F.ceil((F.size(a) + F.size(b) + 1) / F.lit(LOAD))
-    apart = _either(peel(less(cells_a, cells_b)), difference(a, b, enough))
+    apart = _let(peel(less(cells_a, cells_b)), lambda t: F.when(t["clean"], F.struct(t["plus"].alias("plus"), t["minus"].alias("minus"))).otherwise(difference(a, b, enough)))
     of_all = lambda d: F.when(F.size(a) + d["minus"] == 0, F.lit(1.0)).otherwise((F.size(a) - d["plus"]) / (F.size(a) + d["minus"]))
     return _let(apart, of_all)
 
@@ -243,9 +234,11 @@ def edited_fingerprints(docs: DataFrame, bucket_rows: int = BUCKET_ROWS) -> Data
     rows = rows.select("id", n.cast("long").alias("n_chars"), paragraph_digests(F.col("text")).alias("own"), paragraph_digests(F.col("after")).alias("next"), edited.alias("edited"))
     rows = rows.withColumn("changed", paragraph_digests(F.col("edited")))
     rows = rows.withColumns({f"{c}_cells": cells(F.col(c)) for c in ("own", "next", "changed")})
+    # One expression for both likenesses.
+    sides = F.array(*[F.struct(F.col(c).alias("d"), F.col(f"{c}_cells").alias("c")) for c in ("changed", "next")])
+    rows = rows.withColumn("near", F.transform(sides, lambda x: likeness(F.col("own"), x["d"], F.col("own_cells"), x["c"])))
     return rows.select(
         F.col("id").alias("doc_id"), "n_chars", F.sha2("edited", 256).alias("edited_sha256"),
         fingerprint(F.col("own_cells")).alias("fingerprint"), fingerprint(F.col("changed_cells")).alias("edited_fingerprint"),
-        likeness(F.col("own"), F.col("changed"), F.col("own_cells"), F.col("changed_cells")).alias("near_edited"),
-        likeness(F.col("own"), F.col("next"), F.col("own_cells"), F.col("next_cells")).alias("near_next"),
+        F.col("near")[0].alias("near_edited"), F.col("near")[1].alias("near_next"),
     )

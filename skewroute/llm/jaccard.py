@@ -40,7 +40,7 @@ Scale: texts are scanned three times and never shuffled. Shuffled are about 16 %
 of the shingles at 85 % (as prefix entries), then only what belongs to classes
 with a candidate. Tables are joined by class, one row each; documents get their
 class's result by a join that broadcasts the labels of the largest classes (at
-most ``HOT_LABELS``) and shuffles the rest. Broadcast are two more tables of
+most ``common.HOT_LABELS``) and shuffles the rest. Broadcast are two more tables of
 bounded size: the sketch and a bitmap of listed classes, which prunes the third
 scan and is exact or not without effect on the result.
 """
@@ -57,7 +57,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from skewroute.llm.bitmaps import NO_ID, Bitmap, blocks, key_bitmap, merged
-from skewroute.llm.common import WORD, fresh, materialize
+from skewroute.llm.common import WORD, fresh, join_labels, materialize
 from skewroute.llm.components import components
 from skewroute.llm.textkernels import mix64, shingles, text_blocks, words
 
@@ -66,7 +66,6 @@ MAP_BITS = 24, 28
 CHUNK = 2048
 SPLIT = 1024  # members of a list that one task compares with as many others
 SQUARE_SHINGLES = 1 << 20  # shingles of the sets that one task compares with as many others
-HOT_LABELS = 50_000
 MAX_SIGNATURE_BITS = 1 << 16
 
 
@@ -533,17 +532,6 @@ def _whole_squares(work, key: str):
     return run
 
 
-def join_labels(rows: DataFrame, labels: DataFrame, key: str, weight: str) -> DataFrame:
-    """Rows with the labels (one row a key) of their key, where there are any.
-
-    ``weight`` tells how many rows a key has: those with more than one in
-    ``HOT_LABELS`` of all, hence at most so many keys, are broadcast, others shuffled.
-    """
-    bound = max(1, (labels.agg(F.sum(weight)).first()[0] or 0) // HOT_LABELS)
-    hot = F.broadcast(labels.where(F.col(weight) > bound))
-    return rows.join(hot, key).unionByName(rows.join(hot.select(key), key, "left_anti").join(labels.where(F.col(weight) <= bound), key))
-
-
 # ---------------------------------------------------------------- the join
 
 def _classified(docs: DataFrame, id_col: str, text_col: str, words: int, percent: int, links: bool = False) -> DataFrame:
@@ -584,7 +572,7 @@ def _classified(docs: DataFrame, id_col: str, text_col: str, words: int, percent
     per = classes.join(roots.withColumnRenamed("node", "cls"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
     per = materialize(per, "jaccard-classes")
     whole = per.groupBy("root").agg(F.min("class_id").alias("component_id"), F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("shingles"))
-    label = materialize(join_labels(per, materialize(whole, "jaccard-components"), "root", "kinds"), "jaccard-labels")
+    label = materialize(join_labels(per, materialize(whole, "jaccard-components"), ["root"], "kinds"), "jaccard-labels")
     if links:
         part = F.greatest(F.ceil(F.col("shingles") / SQUARE_SHINGLES), F.ceil(F.col("kinds") / SPLIT)).cast("long")
         squares = in_squares(label.where("kinds > 1").select("root", "cls", "weight", part.alias("c")))
@@ -598,7 +586,7 @@ def _classified(docs: DataFrame, id_col: str, text_col: str, words: int, percent
     out = ["id", "tag", "cls", "n", "root", "class_id", "component_id", "n_links"]
     none = F.lit(None).cast("long")
     empty = light.where("n = 0").select("id", "tag", "cls", "n", none.alias("root"), F.col("id").alias("class_id"), F.col("id").alias("component_id"), F.lit(0).cast("long").alias("n_links"))
-    return join_labels(light.where("n > 0"), label, "cls", "weight").select(*out).unionByName(empty)
+    return join_labels(light.where("n > 0"), label, ["cls"], "weight").select(*out).unionByName(empty)
 
 
 def _with_bits(rows: DataFrame, bitmap: Bitmap) -> DataFrame:
