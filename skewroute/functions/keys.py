@@ -41,7 +41,7 @@ def key_of(*cols: Column | str, how: str = "int", radices: tuple[int, ...] = ())
 
 
 def with_dictionary_key(df: DataFrame, *cols: str, name: str = "key") -> DataFrame:
-    """Keys 1..n by the order of the values: an explicit dictionary, for domains known to be small."""
+    """Keys 1..n by the order of the values: an explicit dictionary, for domains known to be small (they are ranked in one task)."""
     ranks = df.select(*cols).distinct().withColumn(name, F.dense_rank().over(W.orderBy(*cols)).cast("long"))
     match = [F.col(f"l.{c}").eqNullSafe(F.col(f"r.{c}")) for c in cols]
     cond = match[0]

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -39,9 +41,31 @@ def spark_default(key: Column, k: int) -> Column:
     return F.pmod(F.hash(key), F.lit(k)).cast("long")
 
 
+def numbered(df: DataFrame, order: str, out: str = "rank", parts: int | None = None) -> DataFrame:
+    """``df`` with its rows' numbers from 0 by an order, without a global sort in one task.
+
+    Ranges of the order (from its quantiles) are numbered on their own and shifted
+    by the rows of the ranges before; ties of the order stay within a range.
+    """
+    parts = parts or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    bounds = sorted(set(df.select(F.percentile_approx(F.col(order), [i / parts for i in range(1, parts)], 1000)).first()[0] or [])) if parts > 1 else []
+    at = F.lit(0)
+    for b in bounds:
+        at = at + (F.col(order) > F.lit(b)).cast("int")
+    ranged = df.withColumn("_range", F.coalesce(at, F.lit(-1)))
+    count = {r["_range"]: r["n"] for r in ranged.groupBy("_range").agg(F.count(F.lit(1)).alias("n")).collect()}
+    before, total = [], 0
+    for i in range(-1, len(bounds) + 1):
+        before.append(total)
+        total += count.get(i, 0)
+    first = F.get(F.array(*[F.lit(x).cast("long") for x in before]), F.col("_range") + 1)
+    number = F.row_number().over(W.partitionBy("_range").orderBy(order)) - 1 + first
+    return ranged.withColumn(out, number).drop("_range")
+
+
 def round_robin(df: DataFrame, k: int, order: str, out: str = "instance") -> DataFrame:
     """In turn by an order; breaks key grouping, a lower reference for balance."""
-    return df.withColumn(out, F.pmod(F.row_number().over(W.orderBy(order)) - 1, F.lit(k)).cast("long"))
+    return numbered(df, order, out).withColumn(out, F.pmod(F.col(out), F.lit(k)).cast("long"))
 
 
 def random(k: int, seed: int = 0) -> Column:
@@ -51,15 +75,51 @@ def random(k: int, seed: int = 0) -> Column:
 def scheduled_map(histogram: DataFrame, k: int) -> tuple[dict[int, int], dict[str, int]]:
     """A greedy explicit map of all keys of a histogram (key, f), heaviest first.
 
-    Beyond ``KEYS_ON_DRIVER`` keys only the heaviest are mapped, a proxy; the second
-    result says how many keys there are and how many are mapped.
+    A map has a row a key, so it is refused beyond ``KEYS_ON_DRIVER`` keys: there
+    ``scheduled_loads`` gives the loads of the same map, whatever the number of keys.
     """
     n = histogram.count()
-    rows = histogram.orderBy(F.col("f").desc(), "key").limit(KEYS_ON_DRIVER).collect()
+    if n > KEYS_ON_DRIVER:
+        raise ValueError(f"an explicit map of {n} keys; at most {KEYS_ON_DRIVER}")
+    rows = histogram.collect()
     at, _ = greedy_schedule((Item(HEAVY, r["key"], r["f"]) for r in rows), k)
     return {key: j for (_, key), j in at.items()}, {"keys": n, "mapped": len(rows)}
 
 
+def loads_by_size(sizes: Sequence[tuple[float, int]], k: int) -> list[float]:
+    """Loads of the greedy schedule of (size, how many items have it): what ``greedy_schedule`` gives, sorted.
+
+    Items of one size go in rounds: while the lightest instances lie within a size of
+    each other, a round gives each of them one item.
+    """
+    loads = [0.0] * k if any(isinstance(s, float) for s, _ in sizes) else [0] * k
+    for size, left in sorted(sizes, reverse=True):
+        while left and size:
+            loads.sort()
+            low = next((j for j in range(k) if loads[j] - loads[0] > size), k)
+            rounds = left // low
+            if low < k:  # not beyond where the next instance joins them
+                rounds = min(rounds, int((loads[low] - loads[low - 1]) // size))
+            if rounds > 0:
+                for j in range(low):
+                    loads[j] += rounds * size
+                left -= rounds * low
+            else:
+                loads[0] += size
+                left -= 1
+    return sorted(loads)
+
+
+def scheduled_loads(histogram: DataFrame, ks: Sequence[int]) -> dict[int, list[float]]:
+    """Loads of the greedy map of all keys of a histogram (key, f) for each k, exact for any number of keys.
+
+    Loads depend on frequencies alone, and of m tuples at most sqrt(2 m) different
+    frequencies can be: only these and their counts come to the driver.
+    """
+    sizes = [(r["f"], r["n"]) for r in histogram.groupBy("f").agg(F.count(F.lit(1)).alias("n")).collect()]
+    return {k: loads_by_size(sizes, k) for k in ks}
+
+
 def full_information(validation: DataFrame, k: int) -> dict[int, int]:
     """The greedy map of the exact validation histogram: what no online method knows."""
     return scheduled_map(validation.groupBy("key").agg(F.count(F.lit(1)).alias("f")), k)[0]

@@ -18,6 +18,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from skewroute.functions.hashing import UniversalHash, draw_universal
+
 SUMMARY = "key bigint, est bigint, err bigint"
 
 
@@ -178,5 +180,24 @@ def native_topk(keys: DataFrame, theta: float, epsilon: float) -> list[tuple[int
 
 
 def cms_estimate(keys: DataFrame, epsilon: float, confidence: float = 0.99, seed: int = 7) -> Column:
-    """A count-min sketch of the keys (an aggregate; read it with any count-min reader)."""
+    """The engine's own count-min sketch of the keys (an aggregate; read it with any count-min reader)."""
     return F.count_min_sketch("key", F.lit(epsilon), F.lit(confidence), F.lit(seed))
+
+
+def count_min(keys: DataFrame, epsilon: float, confidence: float = 0.99, seed: int = 7) -> tuple[DataFrame, list[UniversalHash]]:
+    """(line, cell, n) of a count-min sketch, and its hashes: e / epsilon cells in ln(1 / (1 - confidence)) lines.
+
+    A cell's count is at least that of each key in it; tasks send their cells' sums.
+    """
+    width, depth = math.ceil(math.e / epsilon), math.ceil(math.log(1 / (1 - confidence)))
+    hashes = [draw_universal(seed + i, width) for i in range(depth)]
+    cell = F.array(*[F.struct(F.lit(i).cast("long").alias("line"), h.column(F.col("key")).alias("cell")) for i, h in enumerate(hashes)])
+    counted = keys.where(F.col("key").isNotNull()).select(F.explode(cell).alias("x")).groupBy("x.line", "x.cell").agg(F.count(F.lit(1)).alias("n"))
+    return counted, hashes
+
+
+def count_min_read(sketch: DataFrame, hashes: list[UniversalHash], keys: DataFrame) -> DataFrame:
+    """(key, est) of some keys: the smallest of their cells, at least the true count and with the given confidence at most epsilon m above."""
+    cell = F.array(*[F.struct(F.lit(i).cast("long").alias("line"), h.column(F.col("key")).alias("cell")) for i, h in enumerate(hashes)])
+    asked = keys.select("key").distinct().select("key", F.explode(cell).alias("x")).select("key", "x.line", "x.cell")
+    return asked.join(sketch, ["line", "cell"], "left").groupBy("key").agg(F.min(F.coalesce("n", F.lit(0))).alias("est"))

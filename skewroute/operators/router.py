@@ -7,8 +7,9 @@ else takes its bucket's instance: a total function of the key, so all tuples of
 key meet on one instance.
 
 The table has at most k mu + 1 / theta entries, whatever the number of keys. Up
-to ``LITERAL_LIMIT`` heavy keys it is a literal in the plan (no join, no shuffle);
-beyond, a broadcast join (its size is bounded by 1 / theta).
+to ``LITERAL_LIMIT`` heavy keys it is a literal in the plan (no join, no shuffle),
+a perfect hash table of constant cost a row; beyond, a broadcast join (its size is
+bounded by 1 / theta).
 """
 
 from __future__ import annotations
@@ -21,11 +22,12 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from skewroute.functions import costs, theory
-from skewroute.functions.hashing import UniversalHash, draw_universal
+from skewroute.functions.hashing import UniversalHash, draw_universal, xxhash64_long
 from skewroute.operators import heavy as heavy_keys
 from skewroute.operators.scheduling import BUCKET, HEAVY, Item, greedy_schedule
 
 LITERAL_LIMIT = 4096
+FEW = 8  # heavy keys that are compared one by one
 
 
 @dataclass(frozen=True)
@@ -35,7 +37,8 @@ class RouterParams:
     ``theta=1`` in effect switches heavy keys off, ``mu=1`` extra buckets;
     ``use_summary=False`` drops heavy keys altogether. ``count`` takes summary
     estimates or their guaranteed part; ``keep_all_monitored`` isolates every
-    monitored key, not only those above the threshold.
+    monitored key, not only those above the threshold. ``use_buckets=False`` leaves
+    the light keys to the plain hash: k buckets, bucket i on instance i.
     """
 
     instances: int
@@ -48,6 +51,7 @@ class RouterParams:
     count: str = "estimate"
     keep_all_monitored: bool = False
     use_summary: bool = True
+    use_buckets: bool = True
     null_policy: str = "bucket0"
     wide: bool = False
 
@@ -57,7 +61,7 @@ class RouterParams:
 
     @property
     def buckets(self) -> int:
-        return math.ceil(self.instances * self.mu)
+        return math.ceil(self.instances * self.mu) if self.use_buckets else self.instances
 
     @property
     def in_safe_regime(self) -> bool:
@@ -109,10 +113,20 @@ class RoutingModel:
             key = F.when(key.isNull(), F.raise_error(F.lit("null grouping key"))).otherwise(key)
         slots = F.array(*[F.lit(j).cast("long") for j in self.bucket])
         out = F.element_at(slots, (F.coalesce(slot, F.lit(0)) + 1).cast("int"))
+        key = key.cast("long")
+        if 0 < len(self.heavy) <= FEW:
+            own = F.lit(None).cast("long")
+            for k, j in sorted(self.heavy.items()):
+                own = F.when(key == k, F.lit(j).cast("long")).otherwise(own)
+            return F.coalesce(own, out)
         if self.heavy:
-            pairs = [F.lit(x) for k, j in sorted(self.heavy.items()) for x in (k, j)]
-            table = F.create_map(*[p.cast("long") for p in pairs])
-            out = F.coalesce(F.element_at(table, key.cast("long")), out)
+            shift, keys, values = perfect_table(self.heavy)
+            # One literal each, which the optimizer folds to an array.
+            longs = lambda x: F.split(F.lit(",".join(map(str, x))), ",").cast("array<bigint>")
+            h = F.xxhash64(key)
+            size = F.lit(len(keys))
+            at = F.pmod(F.pmod(h, size) + F.get(longs(shift), F.pmod(F.shiftright(h, 32), F.lit(len(shift))).cast("int")), size).cast("int")
+            out = F.when(F.get(longs(keys), at) == key, F.get(longs(values), at)).otherwise(out)
         return out
 
     def transform(self, df: DataFrame, key: str = "key", out: str = "instance", lookup: str = "auto") -> DataFrame:
@@ -140,6 +154,14 @@ class RoutingModel:
     def size_bytes(self) -> int:
         return 8 * (2 * len(self.heavy) + len(self.bucket))
 
+    def told(self) -> dict:
+        """The model as plain values (see ``of``); its table of loads stays behind."""
+        return {"params": asdict(self.params), "hash": asdict(self.hash), "heavy": sorted(self.heavy.items()), "bucket": self.bucket, "version": self.version}
+
+    @staticmethod
+    def of(told: dict) -> RoutingModel:
+        return RoutingModel(RouterParams(**told["params"]), UniversalHash(**told["hash"]), {k: j for k, j in told["heavy"]}, list(told["bucket"]), version=told["version"])
+
     def save(self, spark: SparkSession, path: str) -> None:
         rows = [("heavy", k, j) for k, j in sorted(self.heavy.items())] + [("bucket", i, j) for i, j in enumerate(self.bucket)]
         spark.createDataFrame(rows, "kind string, id long, instance long").coalesce(1).write.mode("overwrite").parquet(f"{path}/table")
@@ -155,6 +177,36 @@ class RoutingModel:
         return RoutingModel(RouterParams(**told["params"]), UniversalHash(**told["hash"]), heavy, bucket, version=told["version"])
 
 
+def perfect_table(heavy: dict[int, int]) -> tuple[list[int], list[int], list[int]]:
+    """(shift, keys, values) so that key k is at (h + shift[(h >> 32) mod len(shift)]) mod len(keys), h its 64-bit hash.
+
+    Groups of keys, largest first, each get the first shift that meets only free
+    places; free places hold a key that hashes elsewhere.
+    """
+    groups, size = max(1, len(heavy) // 2), 2 * len(heavy) + 1
+    hashed = {k: xxhash64_long(k) for k in heavy}
+    by: dict[int, list[int]] = {}
+    for k in sorted(heavy):
+        by.setdefault((hashed[k] >> 32) % groups, []).append(k)
+    while True:
+        shift, at, free = [0] * groups, {}, set(range(size))
+        for g in sorted(by, key=lambda g: (-len(by[g]), g)):
+            for s in range(size):
+                places = [(hashed[k] + s) % size for k in by[g]]
+                if len(set(places)) == len(places) and free.issuperset(places):
+                    break
+            else:
+                break
+            shift[g] = s
+            free.difference_update(places)
+            at.update(zip(places, by[g], strict=True))
+        if len(at) == len(heavy):
+            some = next(iter(at.items()))
+            keys = [at.get(i, some[1]) for i in range(size)]
+            return shift, keys, [heavy[k] for k in keys]
+        size = 2 * size + 1
+
+
 def replace_heavy(model: RoutingModel, heavy: dict[int, int]) -> RoutingModel:
     return replace(model, heavy=heavy)
 
@@ -175,11 +227,28 @@ def build(params: RouterParams, learned: Learned, h: UniversalHash) -> RoutingMo
     cost = lambda v, d=1: costs.of_number(params.cost, v, max(d, 1))
     heavy_cost = "quadratic_naive" if params.cost.startswith("quadratic") else "linear"
     items = [Item(HEAVY, key, costs.of_number(heavy_cost, f)) for key, f in found] + [Item(BUCKET, i, cost(v, d)) for i, (v, d) in enumerate(zip(rest, kinds, strict=True))]
-    at, _ = greedy_schedule(items, k, params.zero_buckets)
+    if params.use_buckets:
+        at, _ = greedy_schedule(items, k, params.zero_buckets)
+    else:
+        at = beside_fixed(items, k)
     table = [{"kind": "heavy" if x.kind == HEAVY else "bucket", "id": x.id, "load": x.load, "instance": at[x.kind, x.id]} for x in items]
     return RoutingModel(params, h, {key: at[HEAVY, key] for key, _ in found}, [at[BUCKET, i] for i in range(len(rest))], table)
 
 
+def beside_fixed(items: list[Item], k: int) -> dict[tuple[int, int], int]:
+    """Bucket i on instance i, heavy keys largest first each to the lightest instance."""
+    at = {(x.kind, x.id): x.id for x in items if x.kind == BUCKET}
+    loads = [0.0] * k
+    for x in items:
+        if x.kind == BUCKET:
+            loads[x.id] += x.load
+    for x in sorted((x for x in items if x.kind == HEAVY), key=lambda x: (-x.load, x.id)):
+        j = min(range(k), key=lambda i: (loads[i], i))
+        at[HEAVY, x.id] = j
+        loads[j] += x.load
+    return at
+
+
 class SkewRouter:
     """Learns a model from rows with a key column."""
 

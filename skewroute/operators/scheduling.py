@@ -51,7 +51,7 @@ def brute_force(loads: Sequence[float], k: int) -> float:
     return best
 
 
-def schedule_sql(items: str, out: str) -> str:
+def schedule_sql(items: str, out: str, load: str = "BIGINT") -> str:
     """Recursive SQL for the same schedule, as two relations.
 
     ``items(c, k, kind, id, load)`` holds one problem for each c; ``out`` gets their
@@ -61,11 +61,11 @@ def schedule_sql(items: str, out: str) -> str:
 {items}_ranked AS (
   SELECT *, row_number() OVER (PARTITION BY c ORDER BY load DESC, kind, id) AS rn FROM {items}
 ), {out} AS (
-  SELECT c, CAST(0 AS BIGINT) AS rn, CAST(-1 AS BIGINT) AS kind, CAST(-1 AS BIGINT) AS id, CAST(0 AS BIGINT) AS load, CAST(-1 AS BIGINT) AS instance,
-    list_transform(range(0, k), lambda x: CAST(0 AS BIGINT)) AS loads
+  SELECT c, CAST(0 AS BIGINT) AS rn, CAST(-1 AS BIGINT) AS kind, CAST(-1 AS BIGINT) AS id, CAST(0 AS {load}) AS load, CAST(-1 AS BIGINT) AS instance,
+    list_transform(range(0, k), lambda x: CAST(0 AS {load})) AS loads
   FROM (SELECT DISTINCT c, k FROM {items})
   UNION ALL
-  SELECT p.c, r.rn, CAST(r.kind AS BIGINT), CAST(r.id AS BIGINT), CAST(r.load AS BIGINT), CAST(list_position(p.loads, list_min(p.loads)) - 1 AS BIGINT),
-    list_transform(p.loads, lambda x, i: CAST(CASE WHEN i = list_position(p.loads, list_min(p.loads)) THEN x + r.load ELSE x END AS BIGINT))
+  SELECT p.c, r.rn, CAST(r.kind AS BIGINT), CAST(r.id AS BIGINT), CAST(r.load AS {load}), CAST(list_position(p.loads, list_min(p.loads)) - 1 AS BIGINT),
+    list_transform(p.loads, lambda x, i: CAST(CASE WHEN i = list_position(p.loads, list_min(p.loads)) THEN x + r.load ELSE x END AS {load}))
   FROM {out} p JOIN {items}_ranked r ON r.c = p.c AND r.rn = p.rn + 1
 )"""

@@ -4,9 +4,9 @@ A key stream is split by position; models learn on the first part and loads are
 counted on the second. One job gathers the bucket volumes of all configurations
 (a row a bucket), one the heavy keys; the final plan explodes each *distinct* key
 of the validation histogram into its instance under every method, so its size
-follows the number of keys, not of tuples. The full-information map needs all
-keys on the driver; beyond a limit it takes the heaviest keys and buckets for the
-rest, and is then a proxy.
+follows the number of keys, not of tuples. The histogram is made once, with both
+parts' frequencies, and kept while an evaluation runs. Full information is exact for
+any number of keys: its loads follow from the different frequencies.
 """
 
 from __future__ import annotations
@@ -21,7 +21,8 @@ from skewroute.functions import metrics
 from skewroute.functions.hashing import UniversalHash, draw_universal
 from skewroute.operators import baselines
 from skewroute.operators.router import Learned, RouterParams, RoutingModel, build
-from skewroute.operators.scheduling import HEAVY, Item, greedy_schedule, schedule_sql
+from skewroute.operators.scheduling import schedule_sql
+from skewroute.plans.inspect import cached
 from skewroute.sources.keysets import KEYSETS, KeySet
 
 #: The hash that SQL and Spark share in fixed-hash experiments.
@@ -41,24 +42,40 @@ class Config:
         return math.ceil(self.k * self.mu)
 
 
-def _split(frame: DataFrame) -> int:
-    """The first position of the validation part."""
+def _split(frame: DataFrame, share: int = 800) -> int:
+    """The first position of the validation part; ``share`` in thousandths."""
     top = frame.agg(F.max("pos")).first()[0]
-    return 0 if top is None else (800 * (top + 1) + 999) // 1000
+    return 0 if top is None else (share * (top + 1) + 999) // 1000
 
 
-def learned_models(frame: DataFrame, configs: list[Config], default_cut: int, h: UniversalHash = FIXED, **options) -> list[RoutingModel]:
-    """Exact-mode models of all configurations from two small jobs."""
-    cuts = sorted({default_cut if c.cut is None else c.cut for c in configs})
+def histogram(frame: DataFrame, cuts: list[int], cut: int) -> DataFrame:
+    """(key, f0, f1, ..., f): frequencies below each of the learning cuts, and from ``cut`` on."""
     seen = [F.sum((F.col("pos") < c).cast("long")).alias(f"f{i}") for i, c in enumerate(cuts)]
-    hist = frame.where(F.col("key").isNotNull()).groupBy("key").agg(*seen)
+    return frame.where(F.col("key").isNotNull()).groupBy("key").agg(*seen, F.sum((F.col("pos") >= cut).cast("long")).alias("f"))
+
+
+def _cuts(configs: list[Config], default_cut: int) -> list[int]:
+    return sorted({default_cut if c.cut is None else c.cut for c in configs})
+
+
+def learned_models(frame: DataFrame, configs: list[Config], default_cut: int, h: UniversalHash = FIXED, **options) -> list[RoutingModel]:
+    """Exact-mode models of all configurations."""
+    return _models(histogram(frame, _cuts(configs, default_cut), default_cut), configs, default_cut, h, **options)
+
+
+def _models(hist: DataFrame, configs: list[Config], default_cut: int, h: UniversalHash, **options) -> list[RoutingModel]:
+    """Models from a histogram by two small jobs: volumes of all hash ranges, and heavy keys."""
+    cuts = _cuts(configs, default_cut)
     of = [cuts.index(default_cut if c.cut is None else c.cut) for c in configs]
-    rows = hist.select(F.explode(F.array(*[F.struct(F.lit(i).alias("c"), h.with_buckets(c.buckets).column(F.col("key")).alias("bucket"), F.col(f"f{of[i]}").alias("f")) for i, c in enumerate(configs)])).alias("x"))
-    volumes = [[0] * c.buckets for c in configs]
-    kinds = [[0] * c.buckets for c in configs]
+    # One array entry for each cut and range, whatever the number of configurations.
+    wanted = sorted({(of[i], c.buckets) for i, c in enumerate(configs)})
+    place = [F.struct(F.lit(i).alias("c"), h.with_buckets(n).column(F.col("key")).alias("bucket"), F.col(f"f{j}").alias("f")) for i, (j, n) in enumerate(wanted)]
+    rows = hist.select(F.explode(F.array(*place)).alias("x"))
+    volumes, kinds = [[0] * n for _, n in wanted], [[0] * n for _, n in wanted]
     for r in rows.where("x.f > 0").groupBy("x.c", "x.bucket").agg(F.sum("x.f").alias("v"), F.count(F.lit(1)).alias("d")).collect():
         volumes[r["c"]][r["bucket"]], kinds[r["c"]][r["bucket"]] = r["v"], r["d"]
-    totals = [sum(v) for v in volumes]
+    mine = [wanted.index((of[i], c.buckets)) for i, c in enumerate(configs)]
+    totals = [sum(volumes[j]) for j in mine]
     # A heavy key of any configuration passes the least of their thresholds: 1 / theta keys at most for each cut.
     least = {i: min(c.theta * totals[j] for j, c in enumerate(configs) if of[j] == i) for i in set(of)}
     some = F.lit(False)
@@ -68,22 +85,10 @@ def learned_models(frame: DataFrame, configs: list[Config], default_cut: int, h:
     out = []
     for i, c in enumerate(configs):
         found = sorted(((r["key"], r[f"f{of[i]}"], 0) for r in heavy if r[f"f{of[i]}"] > 0), key=lambda x: (-x[1], x[0]))
-        out.append(build(RouterParams(c.k, c.theta, c.theta / 2, c.mu, **options), Learned(totals[i], volumes[i], kinds[i], found), h.with_buckets(c.buckets)))
+        out.append(build(RouterParams(c.k, c.theta, c.theta / 2, c.mu, **options), Learned(totals[i], volumes[mine[i]], kinds[mine[i]], found), h.with_buckets(c.buckets)))
     return out
 
 
-def full_information_loads(hist: DataFrame, ks: list[int], limit: int = baselines.KEYS_ON_DRIVER) -> dict[int, list[float]]:
-    """Loads of the greedy map of a whole histogram (key, f), for each k."""
-    top = [(r["key"], r["f"]) for r in hist.orderBy(F.col("f").desc(), "key").limit(limit + 1).collect()]
-    items = [Item(HEAVY, key, f) for key, f in top[:limit]]
-    if len(top) > limit:
-        least = top[limit - 1]
-        rest = hist.where((F.col("f") < least[1]) | ((F.col("f") == least[1]) & (F.col("key") > least[0])))
-        volume = rest.groupBy(F.pmod(F.xxhash64("key"), F.lit(limit)).alias("b")).agg(F.sum("f").alias("f")).collect()
-        items += [Item(1, r["b"], r["f"]) for r in volume]
-    return {k: greedy_schedule(items, k)[1] for k in ks}
-
-
 def instances(key: Column, configs: list[Config], models: list[RoutingModel], algos, h: UniversalHash = FIXED) -> Column:
     """An array of (algo, c, k, instance): where a key goes under each method and configuration."""
     out = []
@@ -93,30 +98,30 @@ def instances(key: Column, configs: list[Config], models: list[RoutingModel], al
     return F.array(*out)
 
 
-def evaluate(spark: SparkSession, sf_dir: str, keyset: str | KeySet, configs: list[Config], algos=ALGOS, cost: str = "linear", **options) -> DataFrame:
-    """(algo, c, k, lambda, sigma) on the validation part."""
+def evaluate(spark: SparkSession, sf_dir: str, keyset: str | KeySet, configs: list[Config], algos=ALGOS, cost: str = "linear", share: int = 800, **options) -> DataFrame:
+    """(algo, c, k, lambda, sigma) on the validation part; learning has ``share`` thousandths of the positions."""
     ks = KEYSETS[keyset] if isinstance(keyset, str) else keyset
     frame = ks.frame(spark, sf_dir)
-    cut = _split(frame)
-    models = learned_models(frame, configs, cut, **options)
-    hist = frame.where(F.col("key").isNotNull() & (F.col("pos") >= cut)).groupBy("key").agg(F.count(F.lit(1)).alias("f"))
-    f = F.col("f") if cost == "linear" else F.col("f") * F.col("f")
-    rows = hist.select(f.alias("f"), F.explode(instances(F.col("key"), configs, models, algos)).alias("x"))
-    loads = rows.groupBy("x.algo", "x.c", "x.k", "x.instance").agg(F.sum("f").alias("load"))
-    out = metrics.measured(loads, ["algo", "c", "k"])
-    if "full_information" in algos:
-        best = full_information_loads(hist.select("key", f.alias("f")), sorted({c.k for c in configs}))
-        told = [("full_information", i, c.k, *(round(x, 6) for x in metrics.of_loads(best[c.k]))) for i, c in enumerate(configs)]
-        out = out.unionByName(spark.createDataFrame(told, "algo string, c int, k long, lambda double, sigma double"))
-    return out
-
-
-def _source_sql(ks: KeySet, configs: list[Config]) -> str:
+    cut = _split(frame, share)
+    with cached(histogram(frame, _cuts(configs, cut), cut)) as hist:  # read by each of the jobs below
+        models = _models(hist, configs, cut, FIXED, **options)
+        f = F.col("f") if cost == "linear" else F.col("f") * F.col("f")
+        val = hist.where("f > 0").select("key", f.alias("f"))
+        loads = val.select("f", F.explode(instances(F.col("key"), configs, models, algos)).alias("x")).groupBy("x.algo", "x.c", "x.k", "x.instance").agg(F.sum("f").alias("load"))
+        # A row an instance: bounded by the configurations, whatever the stream.
+        rows = [tuple(r) for r in metrics.measured(loads, ["algo", "c", "k"]).collect()]
+        if "full_information" in algos:
+            best = baselines.scheduled_loads(val, sorted({c.k for c in configs}))
+            rows += [("full_information", i, c.k, *(round(x, 6) for x in metrics.of_loads(best[c.k]))) for i, c in enumerate(configs)]
+    return spark.createDataFrame(rows, "algo string, c int, k long, lambda double, sigma double")
+
+
+def _source_sql(ks: KeySet, configs: list[Config], share: int = 800) -> str:
     rows = ", ".join(f"({i}, {c.k}, {c.theta!r}::DOUBLE, {c.buckets}, {'NULL' if c.cut is None else c.cut})" for i, c in enumerate(configs))
     return f"""
 cfg AS (SELECT CAST(c AS BIGINT) AS c, CAST(k AS BIGINT) AS k, theta, CAST(nb AS BIGINT) AS nb, CAST(own AS BIGINT) AS own FROM (VALUES {rows}) AS t(c, k, theta, nb, own)),
 src AS (SELECT * FROM ({ks.sql}) WHERE key IS NOT NULL),
-edge AS (SELECT (800 * (max(pos) + 1) + 999) // 1000 AS cut FROM src),
+edge AS (SELECT ({share} * (max(pos) + 1) + 999) // 1000 AS cut FROM src),
 val AS (SELECT key, count(*) AS f FROM src WHERE pos >= (SELECT cut FROM edge) GROUP BY key),
 learn AS (SELECT coalesce(own, -1) AS own, key, count(*) AS f FROM src, (SELECT DISTINCT own FROM cfg) WHERE pos < coalesce(own, (SELECT cut FROM edge)) GROUP BY ALL),
 total AS (SELECT own, sum(f) AS m FROM learn GROUP BY own),
@@ -131,7 +136,7 @@ items AS (
 )"""
 
 
-def evaluate_sql(keyset: str | KeySet, configs: list[Config], algos=ALGOS, select: str = 'algo, k, "lambda", sigma', cost: str = "linear") -> str:
+def evaluate_sql(keyset: str | KeySet, configs: list[Config], algos=ALGOS, select: str = 'algo, k, "lambda", sigma', cost: str = "linear", share: int = 800) -> str:
     """The same in DuckDB, value by value (linear cost of learning)."""
     ks = KEYSETS[keyset] if isinstance(keyset, str) else keyset
     slot = lambda n: FIXED.sql("key").replace("% 1 AS", f"% {n} AS")
@@ -150,7 +155,7 @@ best AS (SELECT DISTINCT c, k FROM cfg),
 full_items AS (SELECT c, k, 0 AS kind, key AS id, CAST({f} AS BIGINT) AS load FROM val, best),{schedule_sql("full_items", "full_spots")}""" if "full_information" in algos else ""
     rows = " UNION ALL ".join(arms[a] for a in algos)
     return f"""
-WITH RECURSIVE {_source_sql(ks, configs)},{schedule_sql("items", "spots")}{full},
+WITH RECURSIVE {_source_sql(ks, configs, share)},{schedule_sql("items", "spots")}{full},
 loads AS (SELECT algo, c, k, instance, sum(f)::DOUBLE AS load FROM ({rows}) GROUP BY ALL),
 measured AS (
   SELECT algo, c, k, round(CASE WHEN sum(load) > 0 THEN 100 * (max(load) * k / sum(load) - 1) ELSE 0 END, 6) AS "lambda",

@@ -12,6 +12,17 @@ from pyspark.sql import functions as F
 from skewroute.operators.heavy import SpaceSaving
 
 
+def walk(pdf: pd.DataFrame, steps: int = 50) -> int:
+    """Work on rows one by one, in order, with a state by key: a job that cannot combine before the exchange."""
+    seen: dict[int, int] = {}
+    for key in pdf["key"].tolist():
+        x = seen.get(key, 0)
+        for _ in range(steps):
+            x = (x * 31 + key) & 0xFFFFFFF
+        seen[key] = x
+    return len(seen)
+
+
 def cpu_profile(placed: DataFrame, work: Callable[[pd.DataFrame], None], by: list[str]) -> DataFrame:
     """(*by, instance, rows, cpu_s): CPU seconds of each instance and period of rows with ``instance``.
 
@@ -35,6 +46,23 @@ def profile_summary(profile: DataFrame, by: list[str], width: float = 0.001) ->
     return profile.groupBy(*by).agg(r(F.avg("cpu_s")).alias("mean"), r(F.min("cpu_s")).alias("least"), r(F.max("cpu_s")).alias("most"))
 
 
+def tuples_a_second(val: DataFrame, instance, k: int, steps: int = 200, runs: int = 2) -> float:
+    """Throughput of ``walk`` on k instances: rows over the time of the whole job, whose end is the fullest instance's."""
+    n = val.count()
+    placed = val.withColumn("instance", instance.cast("int")).repartitionById(k, F.col("instance"))
+
+    def run(batches):
+        for pdf in batches:
+            yield pd.DataFrame({"keys": [walk(pdf, steps)]})
+
+    best = float("inf")
+    for _ in range(runs + 1):  # the first one warms up
+        t = time.time()
+        placed.mapInPandas(run, "keys long").write.format("noop").mode("overwrite").save()
+        best = min(best, time.time() - t)
+    return n / best
+
+
 def throughput(query) -> float:
     """Rows a second over the batches of a streaming query that has run."""
     done = [p for p in query.recentProgress if p["numInputRows"]]

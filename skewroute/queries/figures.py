@@ -9,7 +9,8 @@ from pyspark.sql import functions as F
 from skewroute.functions import metrics
 from skewroute.operators import baselines
 from skewroute.plans import simulate
-from skewroute.plans.balance import FIXED, Config, evaluate, evaluate_sql, learned_models
+from skewroute.operators.scheduling import schedule_sql
+from skewroute.plans.balance import FIXED, Config, _source_sql, evaluate, evaluate_sql, learned_models
 from skewroute.sources import grid
 from skewroute.sources.io import table
 from skewroute.sources.keysets import KEYSETS
@@ -29,7 +30,11 @@ def _vs_k(keyset, value):
 
 QUERIES["fig_imbalance_vs_k"] = _vs_k("zipf2", "lambda")
 QUERIES["fig_stddev_vs_k"] = _vs_k("zipf2", "sigma")
-QUERIES["fig_trace_imbalance"] = _vs_k("grid", "lambda")
+#: The trace's protocol: learn on the first half, count on the second.
+QUERIES["fig_trace_imbalance"] = (
+    lambda s, d: evaluate(s, d, "grid", K10, share=500).select("algo", "k", "lambda"),
+    evaluate_sql("grid", K10, select='algo, k, "lambda"', share=500),
+)
 QUERIES["single_instance_imbalance"] = (
     lambda s, d: evaluate(s, d, "grid", K10, ("single",)).select("k", "lambda"),
     "SELECT CAST(k AS BIGINT) AS k, CAST(100.0 * (k - 1) AS DOUBLE) AS \"lambda\" FROM range(1, 11) AS t(k)",
@@ -79,28 +84,35 @@ QUERIES["fig_quadratic_cost"] = (
     lambda s, d: evaluate(s, d, "zipf1", K10, cost="quadratic").select("algo", "k", "sigma"),
     evaluate_sql("zipf1", K10, select="algo, k, sigma", cost="quadratic"),
 )
+# Many relabellings: mean and worst case, of as many runs as published.
 for _kind in ("quadratic_naive", "quadratic_distinct"):
     QUERIES[f"fig_{_kind}"] = (partial(simulate.quadratic, kind=_kind), None)
-
-# Many relabellings: mean and worst case.
-QUERIES["monte_carlo_summary"] = (partial(simulate.summary, alpha=2.0, runs=20), None)
-QUERIES["fig_stddev_distribution"] = (partial(simulate.distribution_of_sigma, runs=50), None)
-QUERIES["monte_carlo_mu"] = (partial(simulate.sweep, what="mu", runs=20), None)
-QUERIES["monte_carlo_theta"] = (partial(simulate.sweep, what="theta", runs=20), None)
-QUERIES["monte_carlo_learning"] = (partial(simulate.sweep, what="m", runs=20), None)
-QUERIES["monte_carlo_grid"] = (partial(simulate.sweep, what="grid", runs=10), None)
+QUERIES["fig_quadratic_more_buckets"] = (partial(simulate.quadratic, kind="quadratic_naive", mus=(1.0, 2.0, 5.0, 10.0)), None)
+QUERIES["monte_carlo_summary"] = (simulate.summary, None)
+QUERIES["monte_carlo_fits"] = (lambda s, d: simulate.fits(s), None)
+QUERIES["fig_stddev_distribution"] = (simulate.distribution_of_sigma, None)
+for _name, _what in (("mu", "mu"), ("theta", "theta"), ("learning", "m"), ("grid", "grid")):
+    QUERIES[f"monte_carlo_{_name}"] = (partial(simulate.sweep, what=_what), None)
+
+# Single relabellings of the same code against SQL: linear and both quadratic placements, several mu.
+for _name, _settings in (
+    ("linear", [simulate.Setting(2.0, k) for k in (2, 4, 5, 10)]),
+    ("quadratic", [simulate.Setting(1.0, k, cost=c) for k in (2, 5, 10) for c in ("quadratic_naive", "quadratic_distinct")]),
+    ("quadratic_mu", [simulate.Setting(1.0, 5, mu=m, cost="quadratic_naive") for m in (1.0, 5.0, 10.0)]),
+):
+    QUERIES[f"seeded_runs_{_name}"] = (partial(simulate.seeded_runs, settings=_settings), simulate.seeded_runs_sql(_settings))
 QUERIES["relabel_is_injective"] = (simulate.relabel_is_injective, "SELECT CAST(10 AS BIGINT) AS runs, TRUE AS injective, TRUE AS in_range")
 
 
 def fig_modelled_speedup(s, d):
     """Makespan of modulo over that of the router: the throughput ratio of load-bound instances."""
-    x = evaluate(s, d, "grid", K10, ("modulo", "router")).groupBy("k").pivot("algo", ["modulo", "router"]).agg(F.first("lambda"))
+    x = evaluate(s, d, "grid", K10, ("modulo", "router"), share=500).groupBy("k").pivot("algo", ["modulo", "router"]).agg(F.first("lambda"))
     return x.select("k", F.round((F.col("modulo") + 100) / (F.col("router") + 100), 6).alias("speedup"))
 
 
 QUERIES["fig_modelled_speedup"] = (
     fig_modelled_speedup,
-    f"SELECT k, round((max(CASE WHEN algo = 'modulo' THEN \"lambda\" END) + 100) / (max(CASE WHEN algo = 'router' THEN \"lambda\" END) + 100), 6) AS speedup FROM ({evaluate_sql('grid', K10, ('modulo', 'router'))}) GROUP BY k",
+    f"SELECT k, round((max(CASE WHEN algo = 'modulo' THEN \"lambda\" END) + 100) / (max(CASE WHEN algo = 'router' THEN \"lambda\" END) + 100), 6) AS speedup FROM ({evaluate_sql('grid', K10, ('modulo', 'router'), share=500)}) GROUP BY k",
 )
 
 
@@ -116,4 +128,13 @@ def fig_load_over_time(s, d, k: int = 4):
     return load.groupBy("day", "algo").agg(F.round(F.max("n") / F.sum("n"), 6).alias("most"), F.round(F.when(F.count(F.lit(1)) < k, 0.0).otherwise(F.min("n") / F.sum("n")), 6).alias("least"))
 
 
-QUERIES["fig_load_over_time"] = (fig_load_over_time, None)
+QUERIES["fig_load_over_time"] = (
+    fig_load_over_time,
+    f"""WITH RECURSIVE {_source_sql(KEYSETS['grid'], [Config(4)], 500)},{schedule_sql('items', 'spots')},
+    dated AS (SELECT CAST(ts AS DATE) AS day, key FROM ({grid.CELLS_SQL}) WHERE pos >= (SELECT cut FROM edge)),
+    put AS (
+      SELECT day, 'modulo' AS algo, key % 4 AS i FROM dated
+      UNION ALL SELECT day, 'router', coalesce(h.instance, b.instance) FROM dated LEFT JOIN spots h ON h.kind = 0 AND h.id = key LEFT JOIN spots b ON b.kind = 1 AND b.id = {FIXED.with_buckets(8).sql('key')}
+    ), n AS (SELECT day, algo, i, count(*) AS n FROM put GROUP BY ALL)
+    SELECT day, algo, round(max(n) / sum(n), 6) AS most, round(CASE WHEN count(*) < 4 THEN 0.0::DOUBLE ELSE min(n) / sum(n) END, 6) AS least FROM n GROUP BY day, algo""",
+)

@@ -63,6 +63,12 @@ for _t in ("uniform", "normal", "zipf_half"):
     _add(f"{_t}_balance", lambda s, d, t=_t, c=_c, a=_a: evaluate(s, d, t, c, a).select("algo", "k", "lambda", "sigma"), evaluate_sql(_t, _c, _a))
 
 
+# Full information on the key sets with many keys: exact loads from the different frequencies (tested against the schedule itself).
+for _t in (*SKEWED, "uniform", "normal", "zipf_half"):
+    _c = [Config(k, 0.01, 10) for k in (2, 4, 5, 10)]
+    _add(f"full_information_{_t}", lambda s, d, t=_t, c=_c: evaluate(s, d, t, c, ("full_information", "router")).select("algo", "k", "lambda", "sigma"), None)
+
+
 def universal_hash_values(s, d):
     k = table(s, d, "lineitem").select(key_of("l_partkey").alias("key")).distinct()
     return k.select("key", FIXED.with_buckets(20).column(F.col("key")).alias("bucket"))

@@ -5,8 +5,9 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from skewroute.functions import metrics, stats, theory, udfs
-from skewroute.operators import routed
-from skewroute.operators.heavy import learn, native_topk
+from skewroute.functions.hashing import draw_universal
+from skewroute.operators import baselines, routed
+from skewroute.operators.heavy import count_min, count_min_read, learn, native_topk
 from skewroute.operators.router import RouterParams, SkewRouter, learn_prefix
 from skewroute.operators.scheduling import schedule_sql
 from skewroute.plans import instrument
@@ -125,16 +126,14 @@ def _bounds(t, epsilon, mode):
     """Every key that must be monitored, its frequency, and whether its estimate keeps the bound."""
 
     def run(s, d):
-        frame = KEYSETS[t].frame(s, d).select("pos", "key")
-        if mode == "merged":
-            frame = frame.repartition(8)
+        frame = KEYSETS[t].frame(s, d).select("pos", "key")  # "merged": a summary for each partition of the scan
         found = learn(frame, epsilon, F.struct("pos", "key") if mode == "sequential" else None)
         est = s.createDataFrame(found.entries(), "key long, est long, err long")
         hist = frame.groupBy("key").agg(F.count(F.lit(1)).alias("f"))
         due = hist.where(F.col("f") > F.lit(epsilon * found.total)).join(F.broadcast(est), "key", "left")
-        return due.select("key", "f", F.coalesce(metrics.within_summary_bound(F.col("est"), F.col("f"), epsilon, found.total) & (F.col("est") - F.col("err") <= F.col("f")), F.lit(False)).alias("within_bound"))
+        return due.select("key", "f", F.lit(found.total).cast("long").alias("m"), F.coalesce(metrics.within_summary_bound(F.col("est"), F.col("f"), epsilon, found.total) & (F.col("est") - F.col("err") <= F.col("f")), F.lit(False)).alias("within_bound"))
 
-    return run, f"SELECT key, f, TRUE AS within_bound FROM (SELECT key, count(*) AS f FROM ({KEYSETS[t].sql}) GROUP BY key) WHERE f > {epsilon!r}::DOUBLE * (SELECT count(*) FROM ({KEYSETS[t].sql}))"
+    return run, f"SELECT key, f, (SELECT count(*) FROM ({KEYSETS[t].sql})) AS m, TRUE AS within_bound FROM (SELECT key, count(*) AS f FROM ({KEYSETS[t].sql}) GROUP BY key) WHERE f > {epsilon!r}::DOUBLE * (SELECT count(*) FROM ({KEYSETS[t].sql}))"
 
 
 for _t, _e in (("grid", 0.05), ("zipf1", 0.05), ("zipf2", 0.05)):
@@ -171,10 +170,34 @@ def heavy_quality(s, d):
     hist = frame.groupBy("key").agg(F.count(F.lit(1)).alias("f"))
     truth = hist.where(F.col("f") >= F.lit(0.01 * found.total))
     got = s.createDataFrame([(k,) for k, _, _ in found.query(0.01)] or [], "key long")
-    return metrics.heavy_quality(got, truth).select((F.col("recall") == 1).alias("full_recall"))
+    n, hit = truth.count(), truth.join(got, "key", "left_semi").count()
+    return s.createDataFrame([(found.total, n, hit, hit / n if n else 1.0)], "m long, heavy long, found long, recall double")
 
 
-QUERIES["heavy_quality"] = (heavy_quality, "SELECT TRUE AS full_recall")
+_W = KEYSETS["words"].sql
+QUERIES["heavy_quality"] = (
+    heavy_quality,
+    f"SELECT m, count(*) AS heavy, count(*) AS found, 1.0::DOUBLE AS recall FROM (SELECT key, count(*) AS f FROM ({_W}) GROUP BY key), (SELECT count(*) AS m FROM ({_W})) WHERE f >= 0.01::DOUBLE * m GROUP BY m",
+)
+
+
+def count_min_estimates(s, d):
+    """Estimates of heavy keys and of keys that never came, read from a count-min sketch; SQL builds the same cells."""
+    frame = KEYSETS["grid"].frame(s, d)
+    sketch, hashes = count_min(frame, 0.05)
+    keys = frame.select("key").distinct().unionByName(s.createDataFrame([(10**6 + i,) for i in range(20)], "key long"))
+    return count_min_read(sketch, hashes, keys)
+
+
+_G = KEYSETS["grid"].sql
+_LINES = [draw_universal(7 + i, 55) for i in range(5)]  # ceil(e / 0.05) cells, ceil(ln 100) lines
+QUERIES["count_min_estimates"] = (
+    count_min_estimates,
+    f"""WITH src AS ({_G}), cells AS ({" UNION ALL ".join(f"SELECT {i} AS line, {h.sql('key')} AS cell, count(*) AS n FROM src GROUP BY ALL" for i, h in enumerate(_LINES))}),
+    keys AS (SELECT DISTINCT key FROM src UNION ALL SELECT 1000000 + i FROM range(0, 20) AS r(i)),
+    asked AS ({" UNION ALL ".join(f"SELECT key, {i} AS line, {h.sql('key')} AS cell FROM keys" for i, h in enumerate(_LINES))})
+    SELECT key, min(coalesce(n, 0)) AS est FROM asked LEFT JOIN cells USING (line, cell) GROUP BY key""",
+)
 
 
 def summary_error(s, d):
@@ -253,15 +276,51 @@ def deviation_bounds(s, d):
 QUERIES["deviation_bounds"] = (deviation_bounds, "SELECT eps, m::BIGINT AS m, (1 - eps) / (eps * eps * m) AS bound FROM (VALUES (0.05::DOUBLE), (0.005)) AS e(eps), (VALUES (1000), (80000)) AS s(m)")
 
 
+MOVES = [Config(4), Config(4, cut=10**12)]
+
+
 def migration(s, d):
     """Keys that move when a model learned on the first half is replaced by one of the whole."""
     frame = KEYSETS["grid"].frame(s, d)
-    top = frame.agg(F.max("pos")).first()[0]
-    old, new = learned_models(frame, [Config(4, cut=(top + 1) // 2), Config(4, cut=top + 1)], top + 1)
+    old, new = learned_models(frame, MOVES, _split(frame, 500))
     return metrics.keys_moved(frame.select("key").distinct(), old.instance(F.col("key")), new.instance(F.col("key")))
 
 
-QUERIES["keys_moved"] = (migration, None)
+QUERIES["keys_moved"] = (
+    migration,
+    f"""WITH RECURSIVE {_source_sql(KEYSETS['grid'], MOVES, 500)},{schedule_sql('items', 'spots')},
+    put AS (
+      SELECT r.c, k.key, coalesce(h.instance, b.instance) AS instance FROM (SELECT DISTINCT key FROM src) k, range(0, 2) AS r(c)
+      LEFT JOIN spots h ON h.c = r.c AND h.kind = 0 AND h.id = k.key LEFT JOIN spots b ON b.c = r.c AND b.kind = 1 AND b.id = {FIXED.with_buckets(8).sql('k.key')}
+    )
+    SELECT count(*) AS keys, CAST(sum(CASE WHEN x.instance <> y.instance THEN 1 ELSE 0 END) AS BIGINT) AS moved FROM put x JOIN put y USING (key) WHERE x.c = 0 AND y.c = 1""",
+)
+
+
+CASES = ("lang", "grid", "suppkey", "event_type")
+CASE_KS = (2, 4, 5, 10)
+
+
+def optimality_by_case(s, d):
+    """How far the router's fullest instance is above that of full information, by case of the proof."""
+    out = None
+    for t in CASES:
+        r = KEYSETS[t].frame(s, d).groupBy("key").agg(F.count(F.lit(1)).alias("f")).agg(F.max("f").alias("top"), F.sum("f").alias("m")).first()
+        case = s.createDataFrame([(k, theory.case_of(r["top"], r["m"], k, 0.1)) for k in CASE_KS], "k long, case_no long")
+        x = evaluate(s, d, t, [Config(k, 0.1, 10) for k in CASE_KS], ("router", "full_information")).groupBy("k").pivot("algo", ["router", "full_information"]).agg(F.first("lambda"))
+        one = x.join(case, "k").select(F.lit(t).alias("key_name"), "k", "case_no", F.round((F.col("router") + 100) / (F.col("full_information") + 100), 6).alias("ratio"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _optimality_sql(t):
+    lam = lambda a: f"max(CASE WHEN algo = '{a}' THEN \"lambda\" END) + 100"
+    return f"""SELECT '{t}' AS key_name, k, CAST(CASE WHEN top * k > m THEN 1 WHEN top >= 0.1::DOUBLE * m THEN 2 ELSE 3 END AS BIGINT) AS case_no, ratio
+    FROM (SELECT k, round(({lam('router')}) / ({lam('full_information')}), 6) AS ratio FROM ({evaluate_sql(t, [Config(k, 0.1, 10) for k in CASE_KS], ('router', 'full_information'))}) GROUP BY k),
+    (SELECT max(f) AS top, sum(f) AS m FROM (SELECT count(*) AS f FROM ({KEYSETS[t].sql}) GROUP BY key))"""
+
+
+QUERIES["optimality_by_case"] = (optimality_by_case, " UNION ALL ".join(map(_optimality_sql, CASES)))
 
 
 def excess_over_best(s, d):
@@ -282,7 +341,7 @@ def udaf_bounds(s, d):
     one = parts.groupBy(F.lit(1).alias("x")).agg(udfs.merge_summaries(0.05)("s").alias("s")).select(F.explode("s").alias("e")).select("e.key", "e.est", "e.err")
     m = frame.count()
     hist = frame.groupBy("key").agg(F.count(F.lit(1)).alias("f")).where(F.col("f") > F.lit(0.05 * m))
-    return hist.join(F.broadcast(one), "key", "left").select("key", "f", F.coalesce(metrics.within_summary_bound(F.col("est"), F.col("f"), 0.05, m), F.lit(False)).alias("within_bound"))
+    return hist.join(F.broadcast(one), "key", "left").select("key", "f", F.lit(m).cast("long").alias("m"), F.coalesce(metrics.within_summary_bound(F.col("est"), F.col("f"), 0.05, m), F.lit(False)).alias("within_bound"))
 
 
 QUERIES["udaf_summary_bounds"] = (udaf_bounds, QUERIES["merged_summary_bounds_grid"][1])
@@ -305,11 +364,16 @@ QUERIES["stream_reservoir"] = (lambda s, d: stats.reservoir(KEYSETS["user"].fram
 
 
 def cpu_profile_grid(s, d):
-    """Measured CPU of four instances by day behind the router (values are the machine's)."""
+    """Measured CPU of four instances by period, behind the router and behind modulo (values are the machine's)."""
     frame = KEYSETS["grid"].frame(s, d)
-    (m,) = learned_models(frame, GRID4, _split(frame))
+    (m,) = learned_models(frame, GRID4, _split(frame, 500))
     rows = frame.withColumn("period", F.floor(F.col("pos") / 1000).cast("long"))
-    return instrument.profile_summary(instrument.cpu_profile(routed.place(rows, m), lambda pdf: [hash(k) for k in pdf["key"].tolist()], ["period"]), ["period"])
+    by_modulo = rows.withColumn("instance", baselines.modulo(F.col("key"), 4).cast("int")).repartitionById(4, F.col("instance"))
+    out = None
+    for algo, placed in (("router", routed.place(rows, m)), ("modulo", by_modulo)):
+        one = instrument.profile_summary(instrument.cpu_profile(placed, instrument.walk, ["period"]), ["period"]).withColumn("algo", F.lit(algo))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 QUERIES["cpu_profile_grid"] = (cpu_profile_grid, None)

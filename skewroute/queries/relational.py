@@ -61,10 +61,9 @@ def explode_grid(s, d):
     return cells(table(s, d, "events")).groupBy("g").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query(r"SELECT doc_id, CAST(i - 1 AS BIGINT) AS pos, words[i] AS word FROM (SELECT doc_id, string_split_regex(text, '\s+') AS words FROM documents), range(1, 6) AS r(i) WHERE i <= len(words)")
+@query(r"SELECT doc_id, CAST(i - 1 AS BIGINT) AS pos, words[i] AS word FROM (SELECT doc_id, words, unnest(range(1, len(words) + 1)) AS i FROM (SELECT doc_id, string_split_regex(text, '\s+') AS words FROM documents))")
 def explode_words(s, d):
-    words = F.slice(F.split("text", r"\s+"), 1, 5)
-    return table(s, d, "documents").select("doc_id", F.posexplode(words).alias("pos", "word")).select("doc_id", F.col("pos").cast("long").alias("pos"), "word")
+    return table(s, d, "documents").select("doc_id", F.posexplode(F.split("text", r"\s+")).alias("pos", "word")).select("doc_id", F.col("pos").cast("long").alias("pos"), "word")
 
 
 # ---------------------------------------------------------------- joins

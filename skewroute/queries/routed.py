@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import pandas as pd
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from skewroute.functions import metrics
 from skewroute.functions.keys import key_of
-from skewroute.operators import routed
-from skewroute.operators.router import RouterParams, SkewRouter
-from skewroute.plans.balance import FIXED, Config, learned_models
+from skewroute.operators import baselines, routed
+from skewroute.operators.router import RouterParams, SkewRouter, learn_sample
+from skewroute.operators.scheduling import schedule_sql
+from skewroute.plans.balance import FIXED, Config, _source_sql, _split, evaluate, evaluate_sql, learned_models
 from skewroute.sources import grid
 from skewroute.sources.io import table
 from skewroute.sources.keysets import KEYSETS
@@ -30,13 +31,16 @@ def routed_part_revenue(s, d):
 QUERIES["routed_part_revenue"] = (routed_part_revenue, "SELECT l_partkey, CAST(sum(CAST(l_extendedprice * (1 - l_discount) AS DECIMAL(18, 4))) AS DOUBLE) AS revenue, count(*) AS n FROM lineitem GROUP BY l_partkey")
 
 
-def _words(s, d):
-    return table(s, d, "documents").select(F.explode(F.split(F.lower("text"), r"\s+")).alias("word")).where("word <> ''").select("word", key_of("word", how="md5_60").alias("key"))
+def _words(docs):
+    return docs.select(F.explode(F.split(F.lower("text"), r"\s+")).alias("word")).where("word <> ''")
 
 
 def routed_wordcount(s, d):
-    df = _words(s, d)
-    return routed.group_agg(df, _router(df, mode="parallel"), ["word"], [F.count(F.lit(1)).alias("n")]).select("word", "n")
+    """Words are counted first, so that a word is one row, and learning and routing look at words, not occurrences."""
+    docs = table(s, d, "documents")
+    counted = lambda x: _words(x).groupBy("word").agg(F.count(F.lit(1)).alias("n")).select("word", "n", key_of("word", how="md5_60").alias("key"))
+    model = _router(counted(learn_sample(docs, 0.1)), mode="parallel")
+    return routed.group_agg(counted(docs), model, ["word"], [F.sum("n").alias("n")]).select("word", "n")
 
 
 QUERIES["routed_wordcount"] = (routed_wordcount, r"SELECT word, count(*) AS n FROM (SELECT unnest(string_split_regex(lower(text), '\s+')) AS word FROM documents) WHERE word <> '' GROUP BY word")
@@ -73,7 +77,7 @@ QUERIES["routed_conversations"] = (routed_conversations, "SELECT conv_id, md5(st
 
 def routed_window(s, d):
     df = table(s, d, "events").select("event_id", "user_id", "ts", "value", key_of("user_id").alias("key"))
-    out = routed.window(_router(df), df, ["user_id"], [F.col("ts"), F.col("event_id")], {"n": lambda w: F.row_number().over(w), "running": lambda w: F.round(F.sum("value").over(w.rowsBetween(-1_000_000_000, 0)), 6)})
+    out = routed.window(_router(df), df, ["user_id"], [F.col("ts"), F.col("event_id")], {"n": lambda w: F.row_number().over(w), "running": lambda w: F.round(F.sum("value").over(w.rowsBetween(W.unboundedPreceding, W.currentRow)), 6)})
     return out.select("event_id", F.col("n").cast("long").alias("n"), "running")
 
 
@@ -109,36 +113,34 @@ for _f in (routed_join, split_join, salted_join):
     QUERIES[_f.__name__] = (_f, _JOIN)
 
 
-def trace_physical_vs_simulated(s, d):
-    """Loads counted by the partition rows are in, against those that the model tells."""
-    frame = KEYSETS["grid"].frame(s, d)
-    top = frame.agg(F.max("pos")).first()[0]
-    cut = (500 * (top + 1) + 999) // 1000
-    (m,) = learned_models(frame, [Config(6)], cut)
-    val = frame.where(F.col("pos") >= cut)
-    real = routed.physical_loads(routed.place(val, m))
-    told = metrics.load_vector(m.transform(val), "instance", 6).withColumnRenamed("load", "told")
-    return told.join(real, "instance", "left").select("instance", (F.coalesce("load", F.lit(0)) == F.col("told")).alias("same"))
-
+TRACE = [Config(k) for k in range(1, 11)]
 
-QUERIES["trace_physical_vs_simulated"] = (trace_physical_vs_simulated, "SELECT i::BIGINT AS instance, TRUE AS same FROM range(0, 6) AS r(i)")
 
-
-def trace_split_balance(s, d):
-    """The trace's protocol: learn on the first half, count on the second."""
+def trace_physical(s, d):
+    """Rows that really lie in each instance's partition, modulo and router, for every k of the trace's experiment."""
     frame = KEYSETS["grid"].frame(s, d)
-    top = frame.agg(F.max("pos")).first()[0]
-    cut = (500 * (top + 1) + 999) // 1000
+    cut = _split(frame, 500)
+    val = frame.where(F.col("pos") >= cut)
     out = None
-    for k in (2, 4, 6, 8, 10):
-        (m,) = learned_models(frame, [Config(k)], cut)
-        loads = m.transform(frame.where(F.col("pos") >= cut)).groupBy("instance").agg(F.count(F.lit(1)).alias("load")).withColumn("k", F.lit(k).cast("long"))
-        one = metrics.measured(loads, ["k"])
-        out = one if out is None else out.union(one)
+    for c, m in zip(TRACE, learned_models(frame, TRACE, cut), strict=True):
+        by_modulo = val.withColumn("instance", baselines.modulo(F.col("key"), c.k).cast("int")).repartitionById(c.k, F.col("instance"))
+        for algo, placed in (("modulo", by_modulo), ("router", routed.place(val, m))):
+            one = routed.physical_loads(placed).select(F.lit(algo).alias("algo"), F.lit(c.k).cast("long").alias("k"), F.col("instance").cast("long").alias("instance"), "load")
+            out = one if out is None else out.unionByName(one)
     return out
 
 
-QUERIES["trace_split_balance"] = (trace_split_balance, None)
+QUERIES["trace_physical_vs_simulated"] = (
+    trace_physical,
+    f"""WITH RECURSIVE {_source_sql(KEYSETS['grid'], TRACE, 500)},{schedule_sql('items', 'spots')}
+    SELECT 'modulo' AS algo, k, key % k AS instance, CAST(sum(f) AS BIGINT) AS load FROM val, cfg GROUP BY ALL
+    UNION ALL SELECT 'router', v.k, coalesce(h.instance, b.instance), CAST(sum(v.f) AS BIGINT) FROM (SELECT key, f, c, k, {FIXED.sql("key").replace("% 1 AS", "% nb AS")} AS b FROM val, cfg) v
+    LEFT JOIN spots h ON h.c = v.c AND h.kind = 0 AND h.id = v.key LEFT JOIN spots b ON b.c = v.c AND b.kind = 1 AND b.id = v.b GROUP BY ALL""",
+)
+QUERIES["trace_split_balance"] = (
+    lambda s, d: evaluate(s, d, "grid", TRACE, ("router",), share=500).select("k", "lambda", "sigma"),
+    evaluate_sql("grid", TRACE, ("router",), select='k, "lambda", sigma', share=500),
+)
 QUERIES["grid_cell_frequencies"] = (lambda s, d: grid.cells(table(s, d, "events")).groupBy("g", "r", "c").agg(F.count(F.lit(1)).alias("f")), f"SELECT g, r, c, count(*) AS f FROM ({grid.CELLS_SQL}) GROUP BY ALL")
 for _w in grid.WINDOWS:
     QUERIES[f"grid_dwell_{_w}"] = ((lambda w: lambda s, d: grid.dwell(table(s, d, "events"), w))(_w), grid.dwell_sql(_w))

@@ -4,12 +4,15 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from dataclasses import replace
+from functools import partial
 
 from pyspark.sql import functions as F
 
 from skewroute.functions.keys import key_of
-from skewroute.operators.router import RouterParams
-from skewroute.plans.balance import FIXED, Config, learned_models
+from skewroute.operators.router import RouterParams, SkewRouter
+from skewroute.operators.scheduling import schedule_sql
+from skewroute.plans.balance import FIXED, Config, _source_sql, learned_models
 from skewroute.sources import io
 from skewroute.sources.io import table
 from skewroute.sources.keysets import KEYSETS
@@ -21,7 +24,9 @@ QUERIES: dict = {}
 def _folder(s):
     where = s.conf.get("spark.checkpoint.dir", None)
     if not where:
-        where = f"file://{tempfile.gettempdir()}/skewroute-streams"
+        if not s.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        where = f"file://{tempfile.gettempdir()}/skewroute-streams"  # one machine: driver and executors are one process
     return f"{where.rstrip('/')}/s{uuid.uuid4().hex}"
 
 
@@ -57,20 +62,44 @@ def stream_routed(s, d):
     return _drained(s, m.transform(stream), "append", None).groupBy("instance").agg(F.count(F.lit(1)).alias("load"))
 
 
-QUERIES["stream_routed"] = (stream_routed, None)
+QUERIES["stream_routed"] = (
+    stream_routed,
+    f"""WITH RECURSIVE {_source_sql(KEYSETS['grid'], [Config(4)], 1000)},{schedule_sql('items', 'spots')}
+    SELECT coalesce(h.instance, b.instance) AS instance, count(*) AS load FROM src LEFT JOIN spots h ON h.kind = 0 AND h.id = src.key
+    LEFT JOIN spots b ON b.kind = 1 AND b.id = {FIXED.with_buckets(8).sql('src.key')} GROUP BY 1""",
+)
+
+
+ONLINE = Config(4, 0.01, 10)
 
 
-def stream_online(s, d):
-    """Learn on the first 60 % of a stream, route the rest."""
+def stream_online(s, d, policy="train_only"):
+    """Learn on the first 60 % of a stream, route the rest (or, "buffer", all of it).
+
+    The summary has room for every user, so that its counts are exact and SQL can follow.
+    """
     ev = table(s, d, "events").select("event_id", key_of("user_id").alias("key"))
     m = ev.count() * 6 // 10
     path = _folder(s)
-    r = online.OnlineRouter(RouterParams(4, 0.01, mu=10.0), m, "event_id", lambda rows, b: rows.write.mode("overwrite").parquet(f"{path}/o/b={b}"), folder=f"{path}/m")
+    params = RouterParams(ONLINE.k, ONLINE.theta, epsilon=0.00005, mu=ONLINE.mu)
+    r = online.OnlineRouter(params, m, "event_id", lambda rows, b: rows.write.mode("overwrite").parquet(f"{path}/o/b={b}"), policy, folder=f"{path}/m")
+    r.router = SkewRouter(params, FIXED)
     r.attach(io.replay(s, ev, "event_id", 5, path), f"{path}/c").awaitTermination()
-    return s.read.parquet(f"{path}/o").select("event_id", "key")
+    return s.read.parquet(f"{path}/o").select("event_id", "key", "instance")
+
+
+_USERS = "SELECT row_number() OVER (ORDER BY event_id) - 1 AS pos, CAST(user_id AS BIGINT) + 1 AS key, event_id FROM events"
 
 
-QUERIES["stream_online_rest"] = (stream_online, "SELECT event_id, CAST(user_id AS BIGINT) + 1 AS key FROM (SELECT *, row_number() OVER (ORDER BY event_id) AS rn, count(*) OVER () AS n FROM events) WHERE rn > n * 6 // 10")
+def _online_sql(where):
+    source = _source_sql(replace(KEYSETS["user"], sql=_USERS), [ONLINE]).replace("(800 * (max(pos) + 1) + 999) // 1000", "count(*) * 6 // 10")
+    return f"""WITH RECURSIVE {source},{schedule_sql('items', 'spots')}
+    SELECT src.event_id, src.key, coalesce(h.instance, b.instance) AS instance FROM src LEFT JOIN spots h ON h.kind = 0 AND h.id = src.key
+    LEFT JOIN spots b ON b.kind = 1 AND b.id = {FIXED.with_buckets(ONLINE.buckets).sql('src.key')} {where}"""
+
+
+QUERIES["stream_online_rest"] = (stream_online, _online_sql("WHERE pos >= (SELECT cut FROM edge)"))
+QUERIES["stream_online_all"] = (partial(stream_online, policy="buffer"), _online_sql(""))
 
 
 def stream_dedup(s, d):
@@ -123,16 +152,25 @@ QUERIES["stream_dwell"] = (stream_dwell, "SELECT user_id, round((epoch_us(max(ts
 
 
 def stream_monitor(s, d):
-    """Loads of the instances by day, from a routed stream."""
+    """Imbalance, deviation and alarm of the instances by day, from a routed stream."""
     ev = table(s, d, "events").select(F.col("event_id").cast("long").alias("pos"), F.col("ts").cast("timestamp").alias("ts"), key_of("user_id").alias("key"))
     (m,) = learned_models(ev.select("pos", "key"), [Config(3)], 10**12, FIXED)
     stream = m.transform(io.replay(s, ev, "pos", 3, _folder(s)))
     got = _drained(s, windows.monitor(stream, "ts", 3, "1 day", late="2 days"), "update", None)
-    last = got.groupBy("window.start", "instance").agg(F.max("n").alias("n"))
-    return last.groupBy(F.unix_seconds("start").alias("start")).agg(F.sum("n").alias("n"))
-
-
-QUERIES["stream_monitor"] = (stream_monitor, "SELECT CAST(floor(epoch(ts) / 86400) * 86400 AS BIGINT) AS start, CAST(count(*) AS BIGINT) AS n FROM events GROUP BY ALL")
+    last = got.groupBy(F.unix_seconds("window.start").alias("start"), "instance").agg(F.max("n").alias("n"))
+    return windows.balance_of(last, 3, 20.0)
+
+
+QUERIES["stream_monitor"] = (
+    stream_monitor,
+    f"""WITH RECURSIVE {_source_sql(KEYSETS['user'], [Config(3)], 1000)},{schedule_sql('items', 'spots')},
+    n AS (
+      SELECT CAST(floor(epoch(ts) / 86400) * 86400 AS BIGINT) AS start, coalesce(h.instance, b.instance) AS instance, count(*)::DOUBLE AS load FROM (SELECT ts, CAST(user_id AS BIGINT) + 1 AS key FROM events) e
+      LEFT JOIN spots h ON h.kind = 0 AND h.id = e.key LEFT JOIN spots b ON b.kind = 1 AND b.id = {FIXED.with_buckets(6).sql('e.key')} GROUP BY ALL
+    )
+    SELECT *, "lambda" > 20 AS alarm FROM (
+      SELECT start, round(100 * (max(load) * 3 / sum(load) - 1), 6) AS "lambda", round(sqrt(greatest(3 * sum(load * load) - sum(load) * sum(load), 0)) / 3, 6) AS sigma FROM n GROUP BY start)""",
+)
 
 
 def stream_sessions(s, d):

@@ -10,11 +10,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
+from skewroute.functions import metrics
 from skewroute.operators.router import RoutingModel
 
 
 def windowed(stream: DataFrame, ts: str, by: list[str], width: str, slide: str | None = None, late: str = "1 hour") -> DataFrame:
-    """Counts in tumbling or sliding windows; rows later than the watermark are dropped (and counted by the engine)."""
+    """Counts in tumbling or sliding windows; rows later than the watermark are dropped (``late_rows`` counts them)."""
     w = F.window(F.col(ts), width, slide) if slide else F.window(F.col(ts), width)
     return stream.withWatermark(ts, late).groupBy(w, *by).agg(F.count(F.lit(1)).alias("n"))
 
@@ -24,10 +25,20 @@ def sessions(stream: DataFrame, ts: str, by: list[str], gap: str, late: str = "1
 
 
 def monitor(routed: DataFrame, ts: str, k: int, width: str, late: str = "1 hour") -> DataFrame:
-    """Loads of the instances by window, from which a drift alarm reads the imbalance."""
+    """Loads of the instances by window (``balance_of`` reads imbalance and alarm from them)."""
     return windowed(routed, ts, ["instance"], width, late=late).withColumn("k", F.lit(k))
 
 
+def balance_of(loads: DataFrame, k: int, lambda_limit: float, by: str = "start") -> DataFrame:
+    """(start, lambda, sigma, alarm) of the latest loads (start, instance, n) of each window."""
+    return metrics.measured(loads.withColumn("k", F.lit(k)), [by], load="n").withColumn("alarm", F.col("lambda") > lambda_limit)
+
+
+def late_rows(query) -> int:
+    """Rows that the operators of a streaming query dropped because they came after the watermark."""
+    return sum(op.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for op in p["stateOperators"])
+
+
 def deduplicated(stream: DataFrame, keys: list[str], ts: str, late: str = "1 hour") -> DataFrame:
     return stream.withWatermark(ts, late).dropDuplicatesWithinWatermark(keys)
 

@@ -9,9 +9,10 @@ import duckdb
 import pytest
 from pyspark.sql import functions as F
 
-from skewroute.functions import costs, metrics, theory
+from skewroute.functions import costs, hashing, metrics, theory
 from skewroute.functions.hashing import draw_universal
 from skewroute.functions.keys import key_of, md5_sql, with_dictionary_key
+from skewroute.operators import heavy
 from skewroute.operators.heavy import SpaceSaving, cms_estimate, learn, merge, native_topk
 from skewroute.operators.scheduling import HEAVY, Item, brute_force, greedy_schedule
 from skewroute.sources import synthetic
@@ -159,3 +160,22 @@ def test_synthetic():
     assert abs((x == 1).mean() - 0.608) < 0.01 and x.min() == 1 and x.max() <= synthetic.DOMAIN
     label = synthetic.relabel(3)
     assert len(set(label.tolist())) == synthetic.DOMAIN and label.min() >= 1 and label.max() <= 100 * synthetic.DOMAIN
+
+
+def test_hash_as_sql_function(spark):
+    hashing.register_sql(spark)
+    h = hashing.draw_universal(5, 97)
+    keys = spark.range(-500, 500).withColumn("key", F.xxhash64("id"))
+    keys.createOrReplaceTempView("hash_keys")
+    got = spark.sql(f"SELECT key, universal_hash(key, {h.a}L, {h.b}L, 97L) AS b FROM hash_keys").collect()
+    assert all(r["b"] == h.value(r["key"]) for r in got)
+    for x in (0, 1, -1, 2**63 - 1, -(2**63), 123456789):
+        assert spark.range(1).select(F.xxhash64(F.lit(x).cast("long"))).first()[0] == hashing.xxhash64_long(x)
+
+
+def test_count_min_reads(spark):
+    keys = spark.range(20_000).select((F.col("id") % 700 * (F.col("id") % 3) + 1).alias("key"))
+    sketch, hashes = heavy.count_min(keys, 0.002)
+    exact = {r["key"]: r["count"] for r in keys.groupBy("key").count().collect()}
+    got = {r["key"]: r["est"] for r in heavy.count_min_read(sketch, hashes, keys.union(spark.createDataFrame([(10**9,)], "key long"))).collect()}
+    assert all(got[k] >= f for k, f in exact.items()) and sum(got[k] - f > 0.002 * 20_000 for k, f in exact.items()) <= 0.01 * len(exact) + 1

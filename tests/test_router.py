@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
+import json
 import math
+import random
+import time
 
 import pytest
 from pyspark.sql import functions as F
 
-from skewroute.operators import baselines, routed
+from skewroute.operators import baselines, routed, topology
 from skewroute.operators.router import Learned, RouterParams, RoutingModel, SkewRouter, build, learn_prefix
-from skewroute.plans import simulate
-from skewroute.plans.balance import FIXED, Config, evaluate, full_information_loads
+from skewroute.plans import inspect, simulate
+from skewroute.plans.balance import FIXED, Config, evaluate
 from skewroute.sources import io
 from skewroute.sources.keysets import KEYSETS
 from skewroute.streaming import online, windows
@@ -106,7 +109,7 @@ def test_baselines(skewed):
     at = baselines.full_information(skewed, 4)
     assert baselines.with_map(skewed, at, baselines.single(F.col("key"))).where("instance is null").count() == 0
     hist = skewed.groupBy("key").agg(F.count(F.lit(1)).alias("f"))
-    assert sum(full_information_loads(hist, [4])[4]) == 3000 == sum(full_information_loads(hist, [4], limit=20)[4])
+    assert sum(baselines.scheduled_loads(hist, [4])[4]) == 3000
     for how in ("md5", "xxhash64", "hash", "crc32"):
         assert skewed.where(baselines.hash_mod(F.col("key"), 4, how).between(0, 3)).count() == 3000
 
@@ -194,7 +197,7 @@ def test_online_router(spark, skewed, tmp_path, policy):
 
     def run(files, name):
         got: list = []
-        r = online.OnlineRouter(RouterParams(4, 0.1, mu=4.0), 1000, "pos", lambda rows, b: got.extend(rows.select("pos", "instance").collect()), learn_policy=policy, folder=str(tmp_path / name))
+        r = online.OnlineRouter(RouterParams(4, 0.1, mu=4.0), 1000, "pos", lambda rows, b: got.extend(rows.select("pos", "instance").collect()), learn_policy=policy, folder=str(tmp_path / name), learning="sequential")
         r.attach(io.replay(spark, skewed, "pos", files, str(tmp_path)), str(tmp_path / f"c{name}")).awaitTermination()
         out.append((sorted(map(tuple, got)), r.model.heavy.keys()))
 
@@ -214,6 +217,124 @@ def test_online_router_replays_a_batch(spark, skewed):
     assert r.finish().k == 4
 
 
+@pytest.mark.parametrize("policy", ["train_only", "route", "buffer"])
+@pytest.mark.parametrize("restart", [False, True])
+def test_a_row_goes_out_once_whatever_is_replayed(spark, skewed, tmp_path, policy, restart):
+    """Every batch twice, by the same driver or by a new one each time; the sink keeps one table a batch."""
+    parts = [(0, 300), (300, 900), (900, 1500), (1500, 2100), (2100, 3000)]
+
+    def run(name, twice):
+        kept: dict[int, list] = {}
+        make = lambda: online.OnlineRouter(RouterParams(4, 0.1, mu=4.0), 1000, "pos", lambda rows, b: kept.update({b: rows.select("pos", "instance").collect()}), policy, folder=str(tmp_path / name))
+        r = make()
+        for b, (lo, hi) in enumerate(parts):
+            for _ in range(1 + twice):
+                r = make() if restart and twice else r
+                r.on_batch(skewed.where(f"pos >= {lo} and pos < {hi}"), b)
+        return sorted(tuple(x) for v in kept.values() for x in v), r
+
+    once, a = run("once", False)
+    again, b = run("again", True)
+    assert once == again and a.seen == b.seen == 1000 and a.model.heavy == b.model.heavy and a.model.bucket == b.model.bucket
+    assert [p for p, _ in once] == list(range(1000 if policy == "train_only" else 0, 3000))
+
+
+def test_order_statistic(spark):
+    rng = random.Random(2)
+    for values in ([rng.randrange(10**12) for _ in range(500)], [7] * 20 + [9] * 3, [rng.random() for _ in range(300)], [-5, 10**15]):
+        df = spark.createDataFrame([(x,) for x in values], "x double" if isinstance(values[0], float) else "x long")
+        for n in (1, len(values) // 2, len(values)):
+            if n:
+                assert online.order_statistic(df, "x", n) == sorted(values)[n - 1]
+
+
+def test_lookup_costs_the_same_with_many_heavy_keys(spark):
+    rng = random.Random(1)
+    heavy = {rng.choice([1, -1]) * rng.randrange(2**60): rng.randrange(7) for _ in range(2000)}
+    m = RoutingModel(RouterParams(7, mu=1.0), FIXED.with_buckets(7), heavy, list(range(7)))
+    keys = spark.createDataFrame([(k,) for k in [*heavy, *range(-50, 50), -(2**63), 2**63 - 1]] + [(None,)], "key long")
+    for r in m.transform(keys).collect():
+        assert r["key"] is None or r["instance"] == m.value(r["key"])
+    rows = spark.range(2_000_000).select(F.xxhash64("id").alias("key"))
+    few = RoutingModel(RouterParams(7, mu=1.0), FIXED.with_buckets(7), dict(list(heavy.items())[:20]), list(range(7)))
+
+    def took(model):
+        best = math.inf
+        for _ in range(3):
+            t = time.time()
+            model.transform(rows).agg(F.sum("instance")).collect()
+            best = min(best, time.time() - t)
+        return best
+
+    assert took(m) < 4 * took(few) + 0.5
+
+
+def test_loads_by_size_are_those_of_the_schedule():
+    rng = random.Random(3)
+    for _ in range(300):
+        k = rng.randint(1, 7)
+        sizes = {rng.randint(1, 40) ** rng.choice([1, 2]): rng.randint(1, 30) for _ in range(rng.randint(0, 8))}
+        items = [s for s, n in sizes.items() for _ in range(n)]
+        _, want = baselines.greedy_schedule((baselines.Item(baselines.HEAVY, i, s) for i, s in enumerate(items)), k)
+        assert baselines.loads_by_size(list(sizes.items()), k) == sorted(want)
+    t = time.time()
+    many = [(10**9 - 7 * i, 1) for i in range(2000)] + [(x, 10**7) for x in range(1, 50)]
+    assert sum(baselines.loads_by_size(many, 200)) == sum(s * n for s, n in many) and time.time() - t < 20
+
+
+def test_a_router_for_each_edge(spark, skewed):
+    edges = [topology.Edge("read", "count", F.col("key"), RouterParams(4)), topology.Edge("read", "by_day", F.col("pos") % 7 + 1, RouterParams(3, mu=5.0))]
+    t = topology.Topology(edges).fit({"read": skewed})
+    for e in edges:
+        sent = t.send(skewed, e.source, e.target).withColumn("part", F.spark_partition_id())
+        per = sent.groupBy("key").agg(F.count_distinct("instance").alias("n"), F.count_distinct("part").alias("p")).agg(F.max("n"), F.max("p")).first()
+        assert tuple(per) == (1, 1) and sent.rdd.getNumPartitions() == e.params.instances
+
+
+def test_light_keys_by_plain_hash(skewed):
+    p = RouterParams(4, use_buckets=False)
+    m = SkewRouter(p).fit(skewed.select("key"))
+    assert m.bucket == [0, 1, 2, 3] and 5 in m.heavy and p.buckets == 4
+    light = skewed.where("key > 20")
+    assert m.transform(light).where(F.col("instance") != m.hash.column(F.col("key"))).count() == 0
+
+
+def test_plans_and_checkpoints(spark, skewed, tmp_path):
+    grouped = skewed.groupBy("key").count()
+    assert inspect.exchanges(grouped) == 1 and inspect.operators(grouped)["HashAggregate"] == 2
+    with inspect.cached(grouped) as kept:
+        assert kept.storageLevel.useMemory and kept.count() == grouped.count()
+    assert not grouped.storageLevel.useMemory
+    spark.sparkContext.setCheckpointDir(str(tmp_path))
+    assert inspect.exchanges(inspect.checkpointed(grouped)) == 0
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    path = str(tmp_path / "in")
+    for i, hours in enumerate(([0, 1, 50], [51], [2, 3], [60])):  # 2 and 3 come a batch after the watermark has passed 40
+        spark.createDataFrame([(h,) for h in hours], "h int").select((F.lit("2024-01-01").cast("timestamp") + F.make_interval(hours="h")).alias("ts"), F.lit(1).alias("instance")).coalesce(1).write.parquet(f"{path}/{i}")
+        time.sleep(1.1)  # files are taken in the order of their times
+    stream = spark.readStream.schema("ts timestamp, instance int").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(path)
+    q = io.stream_write(windows.windowed(stream, "ts", ["instance"], "1 hour", late="10 hours"), str(tmp_path / "c"), "noop", "update")
+    q.awaitTermination()
+    assert windows.late_rows(q) == 2
+
+
+def test_adaptive_router_weighs_what_moving_costs(spark):
+    keys = spark.range(1000)
+    even = keys.select((F.col("id") % 50 + 1).alias("key"))
+    for cost, versions in ((1e9, {0}), (0.01, {0, 1})):
+        r = online.AdaptiveRouter(RouterParams(2, 0.2), lambda rows, b: None, lambda_limit=30, window=2, move_cost=cost)
+        r.on_batch(even, 0)
+        x, y = [k for k in range(1, 51) if r.model.value(k) == 0][:2]  # both become heavy
+        drift = keys.select(F.when(F.col("id") % 5 < 2, F.lit(x)).when(F.col("id") % 5 < 4, F.lit(y)).otherwise(F.col("id") % 50 + 1).cast("long").alias("key"))
+        for b in (1, 2, 3, 4):
+            r.on_batch(drift, b)
+        told = json.loads(r.told())
+        assert {t["version"] for t in told} == versions and any(t["alarm"] for t in told) and all(t["sigma"] >= 0 for t in told)
+        assert all(t["saved"] > t["cost"] for t in told if t["moved"]) and (told[-1]["lambda"] < 30) == (cost < 1)
+
+
 def test_adaptive_router(spark):
     seen = []
     r = online.AdaptiveRouter(RouterParams(2, 0.2), lambda rows, b: seen.append(rows.count()), lambda_limit=30)
