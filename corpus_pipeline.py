@@ -8,6 +8,13 @@ reads it back from Parquet. All but the last keep the columns of ``documents``.
 3. ``personal_data``: identifiers, disguised ones too, are replaced by their kind.
 4. ``mixture``: each document is emitted as often as its source's weight asks.
 5. ``pieces``: texts become SentencePiece ids (and must decode to themselves).
+
+Defined results: a null text counts as empty; empty texts are never near-duplicates
+and come out of the mixture as often as their source's rate says. A null id,
+language, source or length is a value like others. Rows that repeat an id with the same text
+are near-duplicates of each other, with another text documents of their own. Further
+columns go through all stages but the last, whatever their names. Very long texts are
+taken whole. An empty table passes through, with the columns it had.
 """
 
 from __future__ import annotations
