@@ -51,7 +51,7 @@ from skewroute.llm.rindex import RunLengthIndex
 from skewroute.llm.textkernels import BLOCK, _pieces, buffers, byte_codes, mix64, powers
 
 K = 32
-CHUNK = 400_000
+CHUNK = 2_000_000
 HOT = 20_000
 REDUCED = 16 << 20
 PLACE_BITS = 26, 29  # least and most; in between some hundred times the number of documents
