@@ -32,6 +32,31 @@ def test_columns_and_sizes(stages):
     assert n[0] > n[1] >= n[2] == n[3] and n[4] == n[5]
 
 
+def test_awkward_rows_go_through(spark, tmp_path):
+    """Nulls in any column, empty and very long texts, repeated rows and ids, further columns with clashing names; then an empty table."""
+    schema = "doc_id long, text string, lang string, source string, n_chars long, spans string, kept int, root long, mix int, bucket int, label int"
+    some = spark.read.parquet(f"{SF}/documents.parquet").limit(60).collect()
+    more = ("s", 1, None, 3, 4, 5)
+    rows = [(r["doc_id"], r["text"], r["lang"], r["source"], r["n_chars"], *more) for r in some]
+    long_ = " ".join(f"word{i} and{i % 7}" for i in range(150_000))
+    rows += [(None, None, None, None, None, *more), (None, rows[0][1], None, None, None, *more), (9001, "", "en", "a", 0, *more), (9002, long_, "en", None, 1, *more), (9003, " \n\t", None, "a", None, *more)]
+    rows += [rows[3], rows[3], (rows[4][0], "another text under an id that is taken", "en", "a", 1, *more)]
+    docs = spark.createDataFrame(rows, schema).repartition(3)
+    before = {(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()}
+    for table in (docs, docs.limit(0)):
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            out = stage(spark, table, SF)
+            assert out.columns == table.columns, name
+            path = str(tmp_path / f"{name}-{id(table)}")
+            out.write.parquet(path)
+            table = spark.read.parquet(path)
+            if name == "near_duplicates":
+                kept = [(r["doc_id"], r["text"]) for r in table.select("doc_id", "text").collect()]
+                assert set(kept) <= before and len([x for x in kept if x[1] and x[1].strip()]) == len({x for x in kept if x[1] and x[1].strip()})
+        got = corpus_pipeline.STAGES[-1][1](spark, table, SF).collect()
+        assert len(got) == table.count() and all(r["round_trip"] for r in got)
+
+
 def test_quality_keeps_good(spark, stages):
     labels = spark.read.parquet(f"{SF}/labels.parquet")
     good = stages[0].join(labels.where("quality = 1"), "doc_id").select("doc_id")
