@@ -27,6 +27,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -56,13 +57,19 @@ def text_view(data: np.ndarray, at: np.ndarray) -> np.ndarray:
     rel = at - at[0]
     if len(buf) < 3:
         return np.zeros((n, DIM), np.float32)
-    tri = (buf[:-2] << 16) | (buf[1:-1] << 8) | buf[2:]
-    slot = ((tri * np.uint32(2654435761)) >> np.uint32(21)).astype(np.int64)  # 11 bits
-    text = np.repeat(np.arange(n), np.diff(rel))[: len(slot)]
-    inside = np.arange(len(slot)) + 2 < rel[text + 1]
-    counts = np.bincount(text[inside] * DIM + slot[inside], minlength=n * DIM).reshape(n, DIM)
-    share = counts / np.maximum(counts.sum(1, keepdims=True), 1)
-    return np.sqrt(share).astype(np.float32)
+    tri = buf[:-2] << np.uint32(16)
+    tri |= buf[1:-1] << np.uint32(8)
+    tri |= buf[2:]
+    tri *= np.uint32(2654435761)
+    tri >>= np.uint32(21)  # 11 bits
+    size = np.diff(rel)
+    slot = np.repeat(np.arange(n) * DIM, size)[: len(tri)] + tri
+    # The last two bytes of a text begin no trigram; they go to a place past the end.
+    last = np.concatenate([rel[1:] - 1, rel[1:][size > 1] - 2])
+    slot[last[(last >= 0) & (last < len(slot))]] = n * DIM
+    counts = np.bincount(slot, minlength=n * DIM + 1)[:-1].reshape(n, DIM).astype(np.float32)
+    counts *= (1 / np.maximum(size - 2, 1).astype(np.float32))[:, None]
+    return np.sqrt(counts, out=counts)
 
 
 _CLASSES = np.zeros(256, dtype=np.int64)  # 0 other ASCII sign
@@ -70,24 +77,32 @@ for _name, _codes in enumerate([range(97, 123), range(65, 91), range(48, 58), b"
     _CLASSES[list(_codes)] = _name
 
 
+@lru_cache(maxsize=100_000)
+def _slot(v: str | None) -> int:
+    return sum(b * (j + 1) * 7919 for j, b in enumerate((v or "\0").encode("utf-8", "replace"))) % SLOTS
+
+
 def page_view(data: np.ndarray, at: np.ndarray, lang: list, source: list) -> np.ndarray:
     """Hashed metadata and layout, a row a text."""
     n = len(at) - 1
     size = np.diff(at)
     buf, rel = data[at[0] : at[-1]], at - at[0]
-    text = np.repeat(np.arange(n), size)
-    shares = np.bincount(text * 9 + _CLASSES[buf], minlength=n * 9).reshape(n, 9) / np.maximum(size, 1)[:, None]
-    lines = np.bincount(text[buf == 10], minlength=n) + 1
-    gap = (buf == 32) | (buf == 10)
-    words = np.bincount(text[gap], minlength=n) + 1
+    kind = _CLASSES[buf]
+    counts = np.bincount(np.repeat(np.arange(n) * 9, size) + kind, minlength=n * 9).reshape(n, 9)
+
+    def per_text(mask: np.ndarray) -> np.ndarray:
+        total = np.concatenate([[0], np.cumsum(mask)])
+        return total[rel[1:]] - total[rel[:-1]]
+
+    shares = counts / np.maximum(size, 1)[:, None]
+    lines = counts[:, 5] + 1
+    words = per_text((buf == 32) | (buf == 10)) + 1
     same = np.zeros(len(buf), bool)
-    same[1:] = (buf[1:] == buf[:-1]) & (_CLASSES[buf[1:]] != 4)
-    repeated = np.bincount(text[same], minlength=n) / np.maximum(size, 1)
+    same[1:] = (buf[1:] == buf[:-1]) & (kind[1:] != 4)
+    repeated = per_text(same) / np.maximum(size, 1)
     out = np.zeros((n, 2 * SLOTS + LAYOUT), np.float32)
     for k, column in enumerate((lang, source)):
-        for i, v in enumerate(column):
-            h = sum(b * (j + 1) * 7919 for j, b in enumerate((v or "\0").encode("utf-8", "replace")))
-            out[i, k * SLOTS + h % SLOTS] = 1
+        out[np.arange(n), [k * SLOTS + _slot(v) for v in column]] = 1
     layout = np.column_stack([np.log1p(size) / 10, np.log1p(size / words), np.log1p(size / lines) / 5, repeated * 10, np.log1p(lines) / 5])
     out[:, 2 * SLOTS :] = np.concatenate([np.sqrt(shares), layout], axis=1)
     assert rel[-1] == len(buf)
