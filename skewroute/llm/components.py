@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewroute.llm.common import materialize
+from skewroute.llm.common import materialize, release
 
 
 def _to_minimum(edges: DataFrame) -> DataFrame:
@@ -36,5 +36,6 @@ def components(edges: DataFrame) -> DataFrame:
         # Towards the smaller side: every smaller neighbour of u, and u itself, get u's smallest.
         small = _to_minimum(large.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")))
         pairs = small.select(F.explode(F.array("u", "v")).alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        e = materialize(pairs, "graph")
+        old, e = e, materialize(pairs, "graph")
+        release(old)
     return e.select(F.col("u").alias("node"), F.col("v").alias("root")).union(e.select(F.col("v").alias("node"), F.col("v").alias("root"))).groupBy("node").agg(F.min("root").alias("root"))

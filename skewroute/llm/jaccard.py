@@ -57,13 +57,14 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from skewroute.llm.bitmaps import NO_ID, Bitmap, blocks, key_bitmap, merged
-from skewroute.llm.common import WORD, fresh, join_labels, materialize
+from skewroute.llm.common import WORD, fresh, join_labels, materialize, release
 from skewroute.llm.components import components
 from skewroute.llm.textkernels import mix64, shingles, text_blocks, words
 
 SKETCH_BITS = 19, 23  # least and most; in between about twice the number of documents
 MAP_BITS = 24, 28
 CHUNK = 2048
+FEW = 64
 SPLIT = 1024  # members of a list that one task compares with as many others
 SQUARE_SHINGLES = 1 << 20  # shingles of the sets that one task compares with as many others
 MAX_SIGNATURE_BITS = 1 << 16
@@ -140,7 +141,11 @@ def count_sketch(texts: DataFrame, n: int, bits: int) -> np.ndarray:
         for b in batches:
             for _, c, h in words(b.column(1), lower=True):
                 s, _ = shingles(h, c, n)
-                np.add.at(total, (s >> np.uint64(64 - bits)).astype(np.int64), 1)
+                slot = (s >> np.uint64(64 - bits)).astype(np.int64)
+                if len(total) <= 8 * len(slot):
+                    total += np.bincount(slot, minlength=len(total))
+                else:
+                    np.add.at(total, slot, 1)
         yield blocks(np.minimum(total, 2**32 - 1).astype(np.uint32))
 
     parts = texts.mapInArrow(count, "block int, v binary")
@@ -245,8 +250,13 @@ def useful(n: np.ndarray, pos: np.ndarray, percent: int) -> np.ndarray:
     As first common shingle it leaves the rest of both to share. Sets of sizes a
     and b thus need a + b <= s(rest) for both, so b is in a range of sizes that a
     and its position tell, and b's own reach is at least a: a sweep over the
-    distinct sizes with the furthest reach of each.
+    distinct sizes with the furthest reach of each. Short lists are compared whole.
     """
+    if len(n) <= FEW:
+        a, p = n[:, None], pos[:, None]
+        ok = (np.minimum(a - p, n - pos) >= least_overlap(a, n, percent)) & (100 * np.minimum(a, n) >= percent * np.maximum(a, n))
+        ok[np.arange(len(n)), np.arange(len(n))] = False
+        return ok.any(1)
     reach = (n - pos) * (100 + percent) // percent - n
     order = np.lexsort((reach, n))
     sizes, first, count = np.unique(n[order], return_index=True, return_counts=True)
@@ -580,6 +590,7 @@ def _classified(docs: DataFrame, id_col: str, text_col: str, words: int, percent
         squares = squares.repartition("root", "lo", "hi").sortWithinPartitions("root", "lo", "hi", "cls")
         others = materialize(links_of(squares, percent), "jaccard-counts")
         label = label.join(others, "cls", "left")
+    release(lists, labelled, sets)
     n_links = (F.col("weight") - 1 + F.coalesce("links", F.lit(0))) if links else F.lit(None).cast("long")
     label = label.select("cls", "root", "class_id", "component_id", "weight", n_links.alias("n_links"))
     light = told.select("id", "tag", "cls", "n")

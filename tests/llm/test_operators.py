@@ -425,10 +425,11 @@ def test_jaccard_chains_and_clouds(spark, monkeypatch, seed, split):
 
 
 @pytest.mark.parametrize("percent", [50, 80, 85, 100])
-def test_useful_members_of_a_list(percent):
+def test_useful_members_of_a_list(monkeypatch, percent):
     """The sweep over sizes against all pairs; a million members in bounded time."""
     rng = np.random.default_rng(percent)
-    for _ in range(300):
+    for few in range(300):
+        monkeypatch.setattr(jaccard, "FEW", 64 * (few % 2))
         m = rng.integers(1, 30)
         n = rng.integers(1, rng.integers(2, 60), m)
         pos = (rng.random(m) * jaccard.prefix_length(n, percent)).astype(np.int64)
