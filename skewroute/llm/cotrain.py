@@ -182,8 +182,9 @@ def shares_taken(counts: np.ndarray, part: float) -> np.ndarray:
 
 def finish(views: tuple[np.ndarray, np.ndarray], y: np.ndarray, models: list[Logistic], check: np.ndarray, told: list[dict]) -> CoTrained:
     """Calibrated on the rows ``check``, and weighed together."""
-    done = [_calibrated(models[i], views[i][check], y[check]) for i in (0, 1)]
-    logits = np.column_stack([np.clip(m.logit(v[check]), -12, 12) for m, v in zip(done, views, strict=True)])
+    views = [v[check].astype(np.float32) for v in views]
+    done = [_calibrated(models[i], views[i], y[check]) for i in (0, 1)]
+    logits = np.column_stack([np.clip(m.logit(v), -12, 12) for m, v in zip(done, views, strict=True)])
     mixed = fit(logits, y[check], steps=400, rate=0.05, penalty=1e-3, balanced=False)
     weight = np.maximum(mixed.weight, 0.02)
     return CoTrained(done[0], done[1], Logistic(weight, mixed.bias), told)
@@ -222,21 +223,24 @@ def fit_model(docs: DataFrame, labels: DataFrame, label_col: str = "quality", la
     sample = rows.join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "lang", "source", "y").mapInArrow(describe, "doc_id bigint, y int, t binary, p binary").collect()
     sample.sort(key=lambda r: (mix64(np.array([r["doc_id"]], np.int64).view(np.uint64))[0], bytes(r["t"])))
     y = np.array([r["y"] for r in sample], dtype=np.int64)
-    t = np.array([np.frombuffer(r["t"], np.float16) for r in sample], dtype=np.float32).reshape(-1, DIM)
-    p = np.array([np.frombuffer(r["p"], np.float32) for r in sample], dtype=np.float32).reshape(-1, 2 * SLOTS + LAYOUT)
+    # The text view stays in half precision, as it came: the driver's largest table.
+    t = np.frombuffer(b"".join(r["t"] for r in sample), np.float16).reshape(-1, DIM)
+    p = np.frombuffer(b"".join(r["p"] for r in sample), np.float32).reshape(-1, 2 * SLOTS + LAYOUT)
+    sample_ids = np.unique([r["doc_id"] for r in sample])
+    del sample
     if len(np.unique(y)) < 2:
         return None
     held = np.arange(len(y)) % 5 == 4
     if len(np.unique(y[held])) < 2 or len(np.unique(y[~held])) < 2:
         held[:] = False
     views, own = (t, p), ~held
-    models = [fit(v[own], y[own]) for v in views]
-    sample_ids = np.unique([r["doc_id"] for r in sample])
-    beside = docs.sparkSession.sparkContext.broadcast((sample_ids, t[own].astype(np.float16), p[own], y[own]))
+    models = [fit(v[own].astype(np.float32), y[own]) for v in views]
+    beside = docs.sparkSession.sparkContext.broadcast((sample_ids, t[own], p[own], y[own]))
     told = []
     for r in range(rounds):
         models, news = _exchange(rows, beside, models, (r + 1) / rounds)
         told.append({"round": r} | news)
+    beside.destroy()
     return finish(views, y, models, held if held.any() else np.ones(len(y), bool), told)
 
 
@@ -314,6 +318,8 @@ def _exchange(rows: DataFrame, beside, models: list[Logistic], part: float) -> t
         if len(mean) and mean[-1]:
             got[i] = int(mean[-1])
             out[i] = Logistic((mean[:-2] / mean[-1]).astype(np.float32), float(mean[-2] / mean[-1]))
+    now.destroy()
+    limits.destroy()
     return out, {"to_text": got[0], "to_page": got[1], "cells": cells}
 
 

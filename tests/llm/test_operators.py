@@ -495,6 +495,18 @@ def test_components(spark):
     assert components.components(spark.createDataFrame([], "u long, v long")).count() == 0
 
 
+@pytest.mark.parametrize("local", [40, 1000])
+def test_components_solved_by_tasks(spark, monkeypatch, local):
+    """Edges that one task holds need no rounds; more are solved in parts, then by rounds."""
+    edges = [(5 * i + k, 5 * i + 5 + k) for i in range(60) for k in (0, 1)] + [(7, 7)]
+    made, whole = [], components.materialize
+    monkeypatch.setattr(components, "materialize", lambda df, name: made.append(name) or whole(df, name))
+    monkeypatch.setattr(components, "LOCAL", local, raising=False)
+    got = {r["node"]: r["root"] for r in components.components(spark.createDataFrame(edges, "u long, v long")).collect()}
+    assert got == {5 * i + k: k for i in range(61) for k in (0, 1)}
+    assert (len(made) == 1) == (local == 1000)
+
+
 # ---------------------------------------------------------------- 6
 
 def test_pieces_round_trip_and_scan():
