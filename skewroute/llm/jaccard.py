@@ -15,12 +15,14 @@ pair is lost.
    positional filters drop members that cannot have a partner in the list (by a
    sweep over sizes), and lists with the same members become one.
 4. Only classes in a list get a signature, a parity bitmap of the set that
-   bounds the symmetric difference from below (the suffix filter). First the
+   bounds the symmetric difference from below (the suffix filter), and only those
+   of a pair that passes it get their whole set, from one more scan. First the
    passing pairs of a spanning forest are verified, in each list or, of a long
    one, in its parts and among one member of each part. Lists that are connected
    now need no further look. In the others every passing pair between different
    components is verified, in squares of parts, whatever the number of lists it
-   is in. A group of n near copies thus costs about n verifications.
+   is in; a scan for sets that are then still missing is made if there are any.
+   A group of n near copies thus costs about n verifications.
 5. For the numbers of links, every pair of classes of a component is compared
    once: components are split into squares of parts of bounded size, each of
    which gets the sets, counts intersections by matrix products and tells each
@@ -36,13 +38,15 @@ words than a shingle takes has one; a null doc_id never names a component that
 has others; repeated rows each get a result and link to each other. Other columns
 do not matter.
 
-Scale: texts are scanned three times and never shuffled. Shuffled are about 16 %
-of the shingles at 85 % (as prefix entries), then only what belongs to classes
-with a candidate. Tables are joined by class, one row each; documents get their
-class's result by a join that broadcasts the labels of the largest classes (at
-most ``common.HOT_LABELS``) and shuffles the rest. Broadcast are two more tables of
-bounded size: the sketch and a bitmap of listed classes, which prunes the third
-scan and is exact or not without effect on the result.
+Scale: texts are scanned four times (five, if the squares of long lists give pairs
+of further classes) and never shuffled. Shuffled are about 16 % of the shingles at
+85 % (as prefix entries), the signatures of listed classes (4 to 8 bits a shingle),
+then only the sets of classes with a candidate that passes. Tables are joined by
+class, one row each; documents get their class's result by a join that broadcasts
+the labels of the largest classes (at most ``common.HOT_LABELS``) and shuffles the
+rest. Broadcast are two more tables of bounded size: the sketch and a bitmap of the
+classes wanted, which prunes the later scans and is exact or not without effect on
+the result.
 """
 
 from __future__ import annotations
@@ -204,8 +208,8 @@ def told_apart(rows: DataFrame, shared: list[int]) -> DataFrame:
     return rows.withColumn("cls", F.when(F.col("cls").isin(shared), F.xxhash64("cls", "other")).otherwise(F.col("cls"))) if shared else rows
 
 
-def listed_sets(texts: DataFrame, bitmap: Bitmap, n: int) -> DataFrame:
-    """(cls, other, n, sig, members) of the texts whose id's bit is set, each class once."""
+def listed_sets(texts: DataFrame, bitmap: Bitmap, n: int, what: str) -> DataFrame:
+    """(cls, other, n, ``what``) of the texts whose id's bit is set, each class once: its signature ``sig`` or its set ``members``."""
     wanted = texts.sparkSession.sparkContext.broadcast(bitmap)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -221,13 +225,13 @@ def listed_sets(texts: DataFrame, bitmap: Bitmap, n: int) -> DataFrame:
                         if (c := (d[i], d2[i])) not in seen:
                             seen.add(c)
                             s = sets[end[i] - size[i] : end[i]]
-                            out.append((*c, size[i], signature(s), s.tobytes()))
+                            out.append((*c, size[i], signature(s) if what == "sig" else s.tobytes()))
                 if out:
-                    c, o, m, g, s = zip(*out, strict=True)
-                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()), pa.array(o, pa.int64()), pa.array(m, pa.int64()), pa.array(g, pa.binary()), pa.array(s, pa.binary())], ["cls", "other", "n", "sig", "members"])
+                    c, o, m, s = zip(*out, strict=True)
+                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()), pa.array(o, pa.int64()), pa.array(m, pa.int64()), pa.array(s, pa.binary())], ["cls", "other", "n", what])
 
-    rows = texts.mapInArrow(run, "cls bigint, other bigint, n bigint, sig binary, members binary")
-    return rows.groupBy("cls", "other").agg(F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("members").alias("members"))
+    rows = texts.mapInArrow(run, f"cls bigint, other bigint, n bigint, {what} binary")
+    return rows.groupBy("cls", "other").agg(F.first("n").alias("n"), F.first(what).alias(what))
 
 
 # ---------------------------------------------------------------- lists
@@ -438,11 +442,8 @@ def candidate_pairs(members: DataFrame, percent: int, by_component: bool) -> Dat
     return members.mapInArrow(run, "a bigint, b bigint").distinct()
 
 
-def verified(pairs: DataFrame, sets: DataFrame, percent: int, bits: int = 0) -> DataFrame:
-    """Those pairs (u, v) whose sets really link. Given ``bits``, the pairs are taken to be few: a bitmap first drops the sets of other classes."""
-    if bits:
-        pairs = materialize(pairs, "jaccard-pairs")
-        sets = materialize(_with_bits(sets.select("cls", "members"), key_bitmap(pairs.select("a").union(pairs.select("b")), bits)), "jaccard-few")
+def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Those pairs (u, v) whose sets really link."""
     left = sets.select(F.col("cls").alias("a"), F.col("members").alias("x"))
     right = sets.select(F.col("cls").alias("b"), F.col("members").alias("y"))
 
@@ -559,26 +560,42 @@ def _classified(docs: DataFrame, id_col: str, text_col: str, words: int, percent
     lists = materialize(lists_of(entries.repartition("tok").sortWithinPartitions("tok", "cls"), percent, SPLIT), "jaccard-lists")
     classes = told.where("n > 0").groupBy("cls").agg(F.first("n").alias("n"), F.min("id").alias("class_id"), F.count(F.lit(1)).alias("weight"))
     classes = materialize(classes, "jaccard-classes")
-    # One row of each listed class gives its set.
-    owners = classes.join(lists.select("cls").distinct(), "cls", "left_semi").select("class_id")
-    sets = told_apart(listed_sets(plain, key_bitmap(owners, bits), words), shared)
-    sets = materialize(sets.select("cls", "n", "sig", "members"), "jaccard-sets")
-    signed = sets.select("cls", "n", "sig")
+
+    def given(wanted: DataFrame, what: str) -> DataFrame:
+        """(cls, n, ``what``) of classes, from one row of each; of a few others, too."""
+        owners = classes.join(wanted.distinct(), "cls", "left_semi").select("class_id")
+        return told_apart(listed_sets(plain, key_bitmap(owners, bits), words, what), shared).select("cls", "n", what)
+
+    def ends(pairs: DataFrame) -> DataFrame:
+        return pairs.select(F.col("a").alias("cls")).union(pairs.select(F.col("b").alias("cls")))
+
+    signed = materialize(given(lists.select("cls"), "sig"), "jaccard-signatures")
 
     def sorted_members(df: DataFrame) -> DataFrame:
         return df.join(signed, "cls").repartition("list", "lo", "hi").sortWithinPartitions("list", "lo", "hi", "n", "cls")
 
-    first = candidate_pairs(sorted_members(in_parts(lists)), percent, by_component=False)
+    first = materialize(candidate_pairs(sorted_members(in_parts(lists)), percent, by_component=False), "jaccard-pairs")
+    sets = materialize(given(ends(first), "members"), "jaccard-sets")
     edges = materialize(verified(first, sets, percent), "jaccard-links")
     roots = materialize(components(edges), "jaccard-roots")
     labelled = lists.join(roots.withColumnRenamed("node", "cls"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
     labelled = materialize(labelled, "jaccard-labelled")
     mixed = labelled.groupBy("list").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low <> high").select("list")
     open_lists = _with_bits(labelled.select("list", "cls", "c", "root"), key_bitmap(mixed, bits))
-    second = candidate_pairs(sorted_members(in_squares(open_lists)), percent, by_component=True)
-    more = materialize(verified(second, sets, percent, bits), "jaccard-links")
-    if more.limit(1).count():
-        roots = materialize(components(edges.union(more)), "jaccard-roots")
+    second = materialize(candidate_pairs(sorted_members(in_squares(open_lists)), percent, by_component=True), "jaccard-pairs")
+    held = [lists, labelled, signed, first, second, sets]
+    if second.limit(1).count():
+        # Mostly none: a class with a passing pair in its part of a list has one among the first.
+        missing = materialize(ends(second).distinct().join(sets.select("cls"), "cls", "left_anti"), "jaccard-missing")
+        few = materialize(_with_bits(sets.select("cls", "members"), key_bitmap(ends(second), bits)), "jaccard-few")
+        held += [missing, few]
+        if missing.limit(1).count():
+            late = materialize(given(missing, "members").join(missing, "cls", "left_semi"), "jaccard-sets")
+            held.append(late)
+            sets, few = sets.union(late), few.union(late.select("cls", "members"))
+        more = materialize(verified(second, few, percent), "jaccard-links")
+        if more.limit(1).count():
+            roots = materialize(components(edges.union(more)), "jaccard-roots")
     per = classes.join(roots.withColumnRenamed("node", "cls"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
     per = materialize(per, "jaccard-classes")
     whole = per.groupBy("root").agg(F.min("class_id").alias("component_id"), F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("shingles"))
@@ -590,7 +607,7 @@ def _classified(docs: DataFrame, id_col: str, text_col: str, words: int, percent
         squares = squares.repartition("root", "lo", "hi").sortWithinPartitions("root", "lo", "hi", "cls")
         others = materialize(links_of(squares, percent), "jaccard-counts")
         label = label.join(others, "cls", "left")
-    release(lists, labelled, sets)
+    release(*held)
     n_links = (F.col("weight") - 1 + F.coalesce("links", F.lit(0))) if links else F.lit(None).cast("long")
     label = label.select("cls", "root", "class_id", "component_id", "weight", n_links.alias("n_links"))
     light = told.select("id", "tag", "cls", "n")

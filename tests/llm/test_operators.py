@@ -476,6 +476,38 @@ def test_keep_one(docs):
     assert kept.columns == clash(docs).columns
 
 
+def test_jaccard_sets_of_passing_pairs_alone(spark, monkeypatch):
+    """Classes that only share a list send signatures; whole sets go out for those of a pair that passes them."""
+    rng = random.Random(4)
+    line, near = prose(rng, 400).split(), prose(rng, 100).split()
+    rows = [(i, " ".join(line[i : i + 5])) for i in range(300)] + [(1000, " ".join(near)), (1001, " ".join([*near, "more"]))]
+    made, whole = Counter(), jaccard.materialize
+
+    def counted(df, name):
+        out = whole(df, name)
+        made[name] += out.count()
+        return out
+
+    monkeypatch.setattr(jaccard, "materialize", counted)
+    got = Counter(tuple(r) for r in jaccard.jaccard_classes(spark.createDataFrame(rows, "doc_id long, text string"), words=4, percent=85).select(*JOINED).collect())
+    assert got == brute_components(rows, 4, 85)
+    assert made["jaccard-lists"] > 100 and 2 <= made["jaccard-sets"] < 10  # some signatures of 64 bits agree by chance
+
+
+def test_jaccard_sets_that_only_squares_ask_for(spark, monkeypatch):
+    """Classes of one long list whose partners are in other parts of it get their sets in a later scan."""
+    monkeypatch.setattr(jaccard, "SPLIT", 2)
+    rng, rows, made, whole = random.Random(8), [], Counter(), jaccard.materialize
+    shared = prose(rng, 8)  # all texts share its shingles, which are rarer than the rest but for three
+    for g in range(10):
+        base = " ".join([prose(rng, 40)] * 30)
+        rows += [(2 * g, f"{base} {shared}"), (2 * g + 1, f"{shared} {base}")]
+    monkeypatch.setattr(jaccard, "materialize", lambda df, name: made.update([name]) or whole(df, name))
+    got = Counter(tuple(r) for r in jaccard.jaccard_classes(spark.createDataFrame(rows, "doc_id long, text string"), words=4, percent=85).select(*JOINED).collect())
+    assert got == brute_components(rows, 4, 85)
+    assert {r[3] for r in got} == {1} and made["jaccard-sets"] == 2
+
+
 def test_components(spark):
     rng = random.Random(9)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(180)] + [(1000 + i, 1001 + i) for i in range(40)]
