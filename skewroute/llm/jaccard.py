@@ -490,7 +490,9 @@ def intersections(sets: list[np.ndarray], lo: int) -> np.ndarray:
 def links_of(squares: DataFrame, percent: int) -> DataFrame:
     """(cls, links) from rows (root, lo, hi, color, cls, n, weight, members) sorted by square: documents that each class links to there."""
 
-    def count(color: np.ndarray, n: np.ndarray, weight: np.ndarray, sets: list[np.ndarray]) -> np.ndarray:
+    def count(across: bool, color: np.ndarray, n: np.ndarray, weight: np.ndarray, sets: list[np.ndarray]) -> np.ndarray:
+        if across and color.min() == color.max():  # the other part is empty
+            return np.zeros(len(n), np.int64)
         order = np.argsort(color, kind="stable")
         lo = int((color == color[order[0]]).sum())
         shared = intersections([sets[i] for i in order], lo)
@@ -505,10 +507,10 @@ def links_of(squares: DataFrame, percent: int) -> DataFrame:
         return out
 
     def work(t: pa.Table) -> pa.RecordBatch:
-        color, n, weight = (np.asarray(t.column(c)) for c in ("color", "n", "weight"))
+        color, n, weight, a, b = (np.asarray(t.column(c)) for c in ("color", "n", "weight", "lo", "hi"))
         sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in t.column("members")]
         cut = _group_edges(_square_numbers(t, "root"))
-        found = np.concatenate([count(color[lo:hi], n[lo:hi], weight[lo:hi], sets[lo:hi]) for lo, hi in zip(cut[:-1], cut[1:], strict=True)])
+        found = np.concatenate([count(bool(a[lo] != b[lo]), color[lo:hi], n[lo:hi], weight[lo:hi], sets[lo:hi]) for lo, hi in zip(cut[:-1], cut[1:], strict=True)])
         some = np.flatnonzero(found)
         return pa.RecordBatch.from_arrays([t.column("cls").combine_chunks().take(pa.array(some)), pa.array(found[some])], ["cls", "links"])
 

@@ -508,6 +508,17 @@ def test_jaccard_sets_that_only_squares_ask_for(spark, monkeypatch):
     assert {r[3] for r in got} == {1} and made["jaccard-sets"] == 2
 
 
+def test_jaccard_links_of_components_with_empty_parts(spark, monkeypatch):
+    """A square of two parts one of which is empty counts nothing again."""
+    monkeypatch.setattr(jaccard, "SPLIT", 2)
+    rng, rows = random.Random(8), []
+    for g in range(12):
+        base = prose(rng, 40).split()
+        rows += [(10 * g + i, " ".join([*base, *(f"{c}{g}" for c in "vwxyz"[:i])])) for i in range(5)]
+    got = Counter(tuple(r) for r in jaccard.jaccard_classes(spark.createDataFrame(rows, "doc_id long, text string"), words=4, percent=85).select(*JOINED).collect())
+    assert got == brute_components(rows, 4, 85)
+
+
 def test_components(spark):
     rng = random.Random(9)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(180)] + [(1000 + i, 1001 + i) for i in range(40)]
