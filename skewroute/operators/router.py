@@ -288,10 +288,17 @@ class SkewRouter:
 
 
 def learn_prefix(df: DataFrame, pos: str, share: float = 0.8) -> tuple[DataFrame, DataFrame]:
-    """(learning, validation) parts by a cutoff on an order column, which reaches the scan."""
+    """(learning, validation) parts by a cutoff on an order column, which reaches the scan.
+
+    The cutoff is worked out here, in whole numbers of any size: in the plan, a thousand
+    times a position leaves the column's type.
+    """
     top = df.agg(F.max(pos)).first()[0]
-    cut = F.lit(round(share * 1000)) * (F.lit(top) + 1)
-    return df.where(F.col(pos) * 1000 < cut), df.where(F.col(pos) * 1000 >= cut)
+    if top is None:
+        return df.where(F.lit(False)), df.where(F.lit(False))
+    thousandfold = round(share * 1000) * (top + 1)
+    cut = F.lit(-(-thousandfold // 1000) if isinstance(top, int) else thousandfold / 1000)
+    return df.where(F.col(pos) < cut), df.where(F.col(pos) >= cut)
 
 
 def learn_sample(df: DataFrame, fraction: float, seed: int = 0) -> DataFrame:

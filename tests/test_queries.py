@@ -42,3 +42,26 @@ def test_query(spark, con, name):
     assert sorted(names) == sorted(df.columns)
     order = [names.index(c) for c in df.columns]
     assert rows == sorted(repr(tuple(plain(r[i]) for i in order)) for r in got.fetchall())
+
+
+@pytest.fixture(scope="module")
+def far(spark, tmp_path_factory):
+    """Events whose ids reach 5,994,000, as those of a large table do."""
+    folder = str(tmp_path_factory.mktemp("far"))
+    duckdb.execute(f"COPY (SELECT * REPLACE (event_id * 6000 AS event_id) FROM read_parquet('{SF}/events.parquet')) TO '{folder}/events.parquet' (FORMAT parquet)")
+    return folder
+
+
+@pytest.mark.parametrize("name", ["summary_error"])
+def test_large_positions(spark, far, name):
+    fn, sql = ALL[name]
+    df = fn(spark, far)
+    rows = sorted(repr(tuple(map(plain, r))) for r in df.collect())
+    if sql is None:
+        assert len(rows) == 3 and df.where("mean_error BETWEEN 0 AND bound").count() == 3
+        return
+    with duckdb.connect() as c:
+        c.execute(f"CREATE VIEW events AS SELECT * FROM read_parquet('{far}/events.parquet')")
+        got = c.execute(sql)
+        order = [[d[0] for d in got.description].index(x) for x in df.columns]
+        assert rows == sorted(repr(tuple(plain(r[i]) for i in order)) for r in got.fetchall())
