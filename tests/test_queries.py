@@ -52,7 +52,7 @@ def far(spark, tmp_path_factory):
     return folder
 
 
-@pytest.mark.parametrize("name", ["summary_error", "explicit_map_loads"])
+@pytest.mark.parametrize("name", ["summary_error", "explicit_map_loads", "learning_modes"])
 def test_large_positions(spark, far, name):
     fn, sql = ALL[name]
     df = fn(spark, far)
