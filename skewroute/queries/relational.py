@@ -331,9 +331,13 @@ def fn_array(s, d):
 list_transform(embedding[1:3], lambda x: round(CAST(x AS DOUBLE) * 2, 6)) AS twice, len(list_filter(embedding, lambda x: x > 0.4)) > 0 AS big FROM embeddings""")
 def fn_array_hof(s, d):
     e = F.col("embedding")
+    hundredth = lambda x: F.floor(x.cast("float") * F.lit(100).cast("float")).cast("long")
+    double = lambda x: x.cast("double") * 2
+    rounded = lambda x: F.when(F.round(double(x), 6) == 0, double(x) * 0.0).otherwise(F.round(double(x), 6))  # noqa: E731  # a zero keeps its sign
     return table(s, d, "embeddings").select(
-        "vec_id", F.size(F.filter(e, lambda x: x > 0)).cast("long").alias("positive"), F.aggregate(e, F.lit(0).cast("long"), lambda a, x: a + F.floor(x.cast("float") * F.lit(100).cast("float")).cast("long")).alias("total"),
-        F.transform(F.slice(e, 1, 3), lambda x: F.round(x.cast("double") * 2, 6)).alias("twice"), F.exists(e, lambda x: x.cast("double") > 0.4).alias("big"),
+        "vec_id", F.size(F.filter(e, lambda x: x > 0)).cast("long").alias("positive"),
+        F.when(F.exists(e, lambda x: x.isNotNull()), F.aggregate(e, F.lit(0).cast("long"), lambda a, x: a + F.coalesce(hundredth(x), F.lit(0)))).alias("total"),
+        F.transform(F.slice(e, 1, 3), rounded).alias("twice"), (F.size(F.filter(e, lambda x: x > F.lit(0.4).cast("float"))) > 0).alias("big"),
     )
 
 

@@ -65,3 +65,20 @@ def test_large_positions(spark, far, name):
         got = c.execute(sql)
         order = [[d[0] for d in got.description].index(x) for x in df.columns]
         assert rows == sorted(repr(tuple(plain(r[i]) for i in order)) for r in got.fetchall())
+
+
+def test_array_functions_on_awkward_vectors(spark, tmp_path):
+    """Zeros with a sign, the float next to 0.4, nulls, short and empty lists."""
+    f = "embeddings.parquet"
+    vectors = [[-1e-7, 1e-7, -0.0], [0.4], [0.3, -0.4], [0.40000004], [0.0078125, -0.0078125, 0.1234565, 9.0], [None, 0.5], [None, -0.5], [None], [], None, [2.5e-7, -2.5e-7, -2.6e-7], [1e9, -1e9, 1e-40], [0.29, -0.57, 0.01]]
+    with duckdb.connect() as c:
+        c.execute("CREATE TABLE embeddings (vec_id BIGINT, embedding FLOAT[], label INTEGER)")
+        for i, v in enumerate(vectors):
+            c.execute("INSERT INTO embeddings VALUES (?, ?, 0)", [i, v])
+        c.execute(f"COPY embeddings TO '{tmp_path / f}' (FORMAT parquet)")
+        fn, sql = ALL["fn_array_hof"]
+        got = c.execute(sql)
+        names = [d[0] for d in got.description]
+        want = sorted(repr(tuple(map(plain, r))) for r in got.fetchall())
+    df = fn(spark, str(tmp_path))
+    assert df.columns == names and want == sorted(repr(tuple(map(plain, r))) for r in df.collect())
